@@ -21,11 +21,11 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
-from dirtyspj.llm.shared import checkpointed
+from dirtyspj.llm.shared import ascii_lower, checkpointed
 
 _U = np.uint64
 MIN_CHARS, MIN_DOCS = 20, 3
@@ -136,11 +136,12 @@ def _digest(line: bytes) -> bytes:
     return hashlib.md5(line.strip(STRIP).lower(), usedforsecurity=False).digest()
 
 
-def _drop(text: str, gone: list[bytes] | None, min_chars: int) -> tuple[int, str]:
-    gone = set(gone or ())
-    parts = text.encode().split(b"\n")
-    kept = [x for x in parts if not gone or len(x.strip(STRIP).decode()) < min_chars or _digest(x) not in gone]
-    return len(parts) - len(kept), b"\n".join(kept).decode()
+def _kept_lines(text: Column, gone: Column, min_chars: int) -> Column:
+    """The lines whose keys are not among the digests to drop."""
+    lines = F.split(text, "\n", -1)
+    key = lambda line: F.btrim(line, F.lit(STRIP.decode()))
+    kept = F.filter(lines, lambda line: (F.length(key(line)) < min_chars) | ~F.array_contains(gone, F.unhex(F.md5(ascii_lower(key(line)).cast("binary")))))
+    return F.when(gone.isNull(), lines).otherwise(kept)
 
 
 def dedup(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, keep_text: bool = True, id_col: str = "doc_id", text_col: str = "text", bits_per_doc: int = BITS_PER_DOC) -> DataFrame:
@@ -177,13 +178,8 @@ def dedup(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS,
     repeated = holders.groupBy("key").agg(F.count("*").alias("n"), F.max("id").alias("keeper")).where(F.col("n") >= min_docs)
     gone = holders.join(repeated, "key").where("id <> keeper").groupBy("id").agg(F.collect_set("key").alias("gone"))
 
-    @F.arrow_udf("struct<n_dropped:bigint,text:string,sha:string>")
-    def cut(texts: pa.Array, drop: pa.Array) -> pa.Array:
-        rows = [_drop(t, g, min_chars) for t, g in zip(texts.to_pylist(), drop.to_pylist(), strict=True)]
-        kept = [t for _, t in rows]
-        return pa.StructArray.from_arrays([pa.array([n for n, _ in rows], pa.int64()), pa.array(kept if keep_text else [None] * len(kept), pa.string()), pa.array([hashlib.sha256(t.encode()).hexdigest() for t in kept], pa.string())], ["n_dropped", "text", "sha"])
-
     out = [F.col("id").alias(id_col), "n_lines", "n_dropped", F.col("sha").alias("kept_sha256"), *([F.col("text").alias(text_col)] if keep_text else [])]
     finished = read.where("sha is not null").withColumn("n_dropped", F.lit(0).cast("bigint")).select(*out)
-    cutting = read.where("sha is null").select("id", "n_lines", "text").join(gone, "id", "left").select("id", "n_lines", cut("text", "gone").alias("r"))
-    return finished.unionByName(cutting.select("id", "n_lines", "r.*").select(*out))
+    cutting = read.where("sha is null").select("id", "n_lines", "text").join(gone, "id", "left").withColumn("kept", _kept_lines(F.col("text"), F.col("gone"), min_chars))
+    cut = cutting.select("id", "n_lines", (F.col("n_lines") - F.size("kept")).alias("n_dropped"), F.array_join("kept", "\n").alias("text")).withColumn("sha", F.sha2(F.col("text").cast("binary"), 256))
+    return finished.unionByName(cut.select(*out))
