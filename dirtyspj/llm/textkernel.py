@@ -106,8 +106,11 @@ def chunks(arr, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray
         lo = hi
 
 
-def runs(data: np.ndarray, off: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(starts, ends, first word of each text and the total) of maximal runs of a class of bytes within each text."""
+def runs(data: np.ndarray, off: np.ndarray, table: np.ndarray, cuts: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, ends, first word of each text and the total) of maximal runs of a class of bytes within each text.
+
+    cuts: places inside runs where a new run begins.
+    """
     inside = table[data]
     first, last = inside.copy(), inside.copy()
     if len(data):
@@ -118,6 +121,9 @@ def runs(data: np.ndarray, off: np.ndarray, table: np.ndarray) -> tuple[np.ndarr
         first[at] = inside[at]
         at = off[1:][some] - 1
         last[at] = inside[at]
+    if cuts is not None and len(cuts):
+        first[cuts] = True
+        last[cuts - 1] = True
     starts = np.flatnonzero(first)
     return starts, np.flatnonzero(last) + 1, np.searchsorted(starts, off)
 

@@ -21,7 +21,7 @@ import os
 import struct
 import uuid
 import zlib
-from itertools import accumulate
+from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
@@ -33,13 +33,30 @@ from dirtyspj.llm.shared import checkpointed
 
 _U = np.uint64
 END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 512, 1 << 17
-#: Distinct words whose ids a task remembers.
-MEMORY_WORDS = 1 << 19
+#: Distinct words whose ids a Python worker remembers, over all its tasks; of more, the half used last stays.
+MEMORY_WORDS = 1 << 20
 HEADER = struct.Struct("<4sIQQIQ")
 
 
+_LETTER = tk._class([*range(0x41, 0x5B), *range(0x61, 0x7B)])
+_MARK = tk._class(set(range(0x21, 0x7F)) - {*range(0x41, 0x5B), *range(0x61, 0x7B), ord("'")})
+#: Second bytes of the two-byte letters that begin with 0xC3; the others there are the signs of multiplication and division.
+_SECOND = tk._class(set(range(0x80, 0xC0)) - {0x97, 0xB7})
+
+
+def piece_cuts(data: np.ndarray, marks: np.ndarray = _MARK) -> np.ndarray:
+    """Places between a letter and an ASCII mark or digit. Apostrophes and other characters stay with their neighbours."""
+    letter, mark = _LETTER[data], marks[data]
+    accented = (data[:-1] == 0xC3) & _SECOND[data[1:]]
+    ends, begins = letter.copy(), letter.copy()
+    ends[1:] |= accented
+    begins[:-1] |= accented
+    return np.flatnonzero(ends[:-1] & mark[1:] | mark[:-1] & begins[1:]) + 1
+
+
 class WordEncoder:
-    """Ids of whole texts. Where white space only separates, each distinct word is tokenized once."""
+    """Ids of whole texts. Where white space only separates, each distinct word is tokenized once, cut
+    at punctuation and with A-Z as a-z where probes show that the tokenizer treats them so."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -49,15 +66,35 @@ class WordEncoder:
         probe = ["one", "two,", "'s", "3"]
         joined = self._ids([" ".join(probe), "\t\n".join(probe)])
         apart = [i for ids in self._ids(probe) for i in ids]
-        self.by_word = joined == [apart, apart]
+        added = "".join(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
+        self.special = tk._class({c for c in added.encode() if c < 0x80 and not chr(c).isalnum()})
+        plain = all(self.special[list(t.content.encode())].any() for t in self.tokenizer.get_added_tokens_decoder().values())
+        self.by_word = joined == [apart, apart] and not self.special[[0x20, *range(0x09, 0x0E)]].any()
+        marks = [chr(c) for c in range(0x21, 0x7F) if _MARK[c] and not self.special[c]]
+        sides = [self._ids([x])[0] for x in ("ab", "é")]
+        self.by_piece = plain and self.by_word and all(self._ids([f"ab{m}é", f"é{m}ab"]) == [sides[0] + alone + sides[1], sides[1] + alone + sides[0]] for m, alone in zip(marks, self._ids(marks), strict=True))
+        self.folds = plain and self._ids(["ABCxyzÉ"]) == self._ids(["abcxyzÉ"])
+        self.mark = _MARK & ~self.special
         self.forget()
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def forget(self) -> None:
-        self.known: dict[int, int] = {}
-        self.pool, self.begin = np.zeros(0, np.uint32), np.zeros(1, np.int64)
+        self.keys, self.entry = np.zeros(0, _U), np.zeros(0, np.int64)  # sorted hashes of words, and where their ids are
+        self.pool, self.begin, self.used, self.clock = np.zeros(0, np.uint32), np.zeros(1, np.int64), np.zeros(0, np.int64), 0
+
+    def _trim(self) -> None:
+        """Keeps the half of the words that were used last."""
+        live = np.sort(np.argsort(-self.used, kind="stable")[: MEMORY_WORDS // 2])
+        sizes = np.diff(self.begin)[live]
+        begin = np.concatenate([[0], np.cumsum(sizes)])
+        self.pool = self.pool[np.arange(begin[-1]) + np.repeat(self.begin[live] - begin[:-1], sizes)]
+        moved = np.full(len(self.used), -1)
+        moved[live] = np.arange(len(live))
+        self.begin, self.used = begin, self.used[live]
+        stays = moved[self.entry] >= 0
+        self.keys, self.entry = self.keys[stays], moved[self.entry[stays]]
 
     def encode(self, data: np.ndarray, off: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(all ids with the end id after each text, tokens of each text)."""
@@ -72,30 +109,47 @@ class WordEncoder:
         out[np.arange(len(flat)) + np.repeat(np.arange(n), counts)] = flat
         return out, counts + 1
 
+    def _hashes(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Of the words; words with characters of the tokenizer's own marks are told apart by case."""
+        hashes = tk.span_hashes(tk.prefix_sums(data, fold=self.folds), starts, ends)
+        special = self.special[data]
+        if self.folds and special.any():
+            marks = np.concatenate([[0], np.cumsum(special, dtype=np.int64)])
+            some = np.flatnonzero(marks[ends] > marks[starts])
+            hashes[some] = ~tk.span_hashes(tk.prefix_sums(data, fold=False), starts[some], ends[some])
+        return hashes
+
     def _by_word(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        starts, ends, first = tk.runs(data, off, tk.NONSPACE)
-        hashes = tk.span_hashes(tk.prefix_sums(data, fold=False), starts, ends)
-        distinct, where, which = np.unique(hashes, return_index=True, return_inverse=True)
-        if len(self.known) + len(distinct) > MEMORY_WORDS:
-            self.forget()
-        keys = distinct.tolist()
-        new = [k for k, h in enumerate(keys) if h not in self.known]
-        if new:
-            raw = data.tobytes()
-            at = where[new]
-            ids = self._ids([raw[s:e].decode() for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)])
-            base = len(self.begin) - 1
-            self.known.update((keys[k], base + j) for j, k in enumerate(new))
+        starts, ends, first = tk.runs(data, off, tk.NONSPACE, piece_cuts(data, self.mark) if self.by_piece else None)
+        distinct, where, which = np.unique(self._hashes(data, starts, ends), return_index=True, return_inverse=True)
+        if len(self.used) > MEMORY_WORDS:
+            self._trim()
+        at, there = tk.find(self.keys, distinct)
+        entry = np.where(there, self.entry[at] if len(self.entry) else 0, 0)
+        new = np.flatnonzero(~there)
+        if len(new):
+            raw, words = data.tobytes(), where[new]
+            ids = self._ids([raw[s:e].decode() for s, e in zip(starts[words].tolist(), ends[words].tolist(), strict=True)])
             sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-            self.pool = np.concatenate([self.pool, np.fromiter((i for x in ids for i in x), np.uint32, int(sizes.sum()))])
+            entry[new] = np.arange(len(self.used), len(self.used) + len(new))
+            self.pool = np.concatenate([self.pool, np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes.sum()))])
             self.begin = np.concatenate([self.begin, self.begin[-1] + np.cumsum(sizes)])
-        entry = np.fromiter((self.known[h] for h in keys), np.int64, len(keys))[which]
+            self.used = np.concatenate([self.used, np.zeros(len(new), np.int64)])
+            keys, entries = np.concatenate([self.keys, distinct[new]]), np.concatenate([self.entry, entry[new]])
+            order = np.argsort(keys)
+            self.keys, self.entry = keys[order], entries[order]
+        self.clock += 1
+        self.used[entry] = self.clock
+        entry = entry[which]
         sizes = self.begin[entry + 1] - self.begin[entry]
         done = np.concatenate([[0], np.cumsum(sizes)])
         flat = self.pool[np.arange(done[-1]) + np.repeat(self.begin[entry] - done[:-1], sizes)]
         return flat, done[first[1:]] - done[first[:-1]]
 
 
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
 def code_lengths(counts: dict[int, int], most: int = MAX_BITS) -> dict[int, int]:
     """Lengths of the best prefix code whose codes have at most ``most`` bits, by package-merge."""
     symbols = sorted((n, s) for s, n in counts.items() if n > 0)
@@ -178,7 +232,7 @@ def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col
     """(part, id, ids) in ascending order of id over the parts; ids as ``shrink`` packs them."""
 
     def run(batches):
-        encoder = WordEncoder(tokenizer_path)
+        encoder = _ENCODERS.get(tokenizer_path) or _ENCODERS.setdefault(tokenizer_path, WordEncoder(tokenizer_path))
         for batch in batches:
             for lo, hi, data, off in tk.chunks(batch.column(1)):
                 ids, counts = encoder.encode(data, off, end_id)
