@@ -191,6 +191,11 @@ RESULT = "struct<n_words:bigint,n_base:bigint,first_word:bigint,last_word:bigint
 _SCANNERS: dict[tuple, Scanner] = {}
 
 
+def scanner_for(rules: tuple[Signature, ...]) -> Scanner:
+    """One scanner for each Python worker and list of rules."""
+    return _SCANNERS.get(rules) or _SCANNERS.setdefault(rules, Scanner(list(rules)))
+
+
 def scan(docs: DataFrame, rules: list[Signature] | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_words, n_base, first_word, last_word, base_labels, labels, score, spans); spans are byte ranges of the method's kept detections."""
     rules = signatures() if rules is None else rules
@@ -198,7 +203,7 @@ def scan(docs: DataFrame, rules: list[Signature] | None = None, id_col: str = "d
 
     @F.arrow_udf(RESULT)
     def run(texts: pa.Array) -> pa.Array:
-        scanner = _SCANNERS.get(key) or _SCANNERS.setdefault(key, Scanner(list(key)))
+        scanner = scanner_for(key)
         rows = [r for _, _, data, off in tk.chunks(texts) for r in scanner.scan(data, off)]
         columns = list(zip(*rows, strict=True)) if rows else [[]] * 8
         spans = [[{"start": s, "end": e, "label": rule.label} for s, e, rule in kept] for kept in columns[7]]

@@ -150,6 +150,11 @@ class WordEncoder:
 _ENCODERS: dict[str, WordEncoder] = {}
 
 
+def encoder_for(path: str) -> WordEncoder:
+    """One encoder for each Python worker. A nested function would carry a copy of the table along."""
+    return _ENCODERS.get(path) or _ENCODERS.setdefault(path, WordEncoder(path))
+
+
 def code_lengths(counts: dict[int, int], most: int = MAX_BITS) -> dict[int, int]:
     """Lengths of the best prefix code whose codes have at most ``most`` bits, by package-merge."""
     symbols = sorted((n, s) for s, n in counts.items() if n > 0)
@@ -232,7 +237,7 @@ def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col
     """(part, id, ids) in ascending order of id over the parts; ids as ``shrink`` packs them."""
 
     def run(batches):
-        encoder = _ENCODERS.get(tokenizer_path) or _ENCODERS.setdefault(tokenizer_path, WordEncoder(tokenizer_path))
+        encoder = encoder_for(tokenizer_path)
         for batch in batches:
             for lo, hi, data, off in tk.chunks(batch.column(1)):
                 ids, counts = encoder.encode(data, off, end_id)
