@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
-from dirtyspj.llm.shared import checkpointed
+from dirtyspj.llm.shared import all_of, checkpointed, fresh
 
 _U = np.uint64
 WINDOW = 10
@@ -196,11 +196,11 @@ def mark(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, block: int =
         index = Index.of(windows, _frequencies(docs, text_col, windows.vocabulary()))
         if names:  # one block in memory at a time
             out = checkpointed(out)
-        names.append(f"__marks_{k}")
+        names.append(fresh(out, f"marks_{k}"))
         out = out.withColumn(names[-1], _marker(docs.sparkSession, index)(F.col(text_col)))
     if not names:
         empty = Index.of(Windows.of([], size), {})
-        names.append("__marks_0")
+        names.append(fresh(out, "marks_0"))
         out = out.withColumn(names[-1], _marker(docs.sparkSession, empty)(F.col(text_col)))
     return out, names
 
@@ -217,4 +217,4 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", **optio
     marked, names = mark(docs, benchmark, text_col=text_col, **options)
     for m in names:
         marked = marked.where(F.size(f"{m}.items") == 0)
-    return marked.select(*(F.col(f"`{c}`") for c in docs.columns))
+    return marked.select(*all_of(docs))

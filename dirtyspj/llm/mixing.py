@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from dirtyspj.llm.shared import checkpointed
+from dirtyspj.llm.shared import all_of, checkpointed, fresh
 
 ROUNDS, KEEP_SHARE, SEED, EXPONENT = 12, 0.5, 17, 0.5
 MARGINS = ("source", "lang", "topic")
@@ -125,6 +125,9 @@ def _same_cell(source: str, lang: str, kind: str) -> Column:
 def sample(docs: DataFrame, **options) -> DataFrame:
     """The documents that the mix keeps, with all their columns."""
     targets, keep_share, rounds, seed = (options.get(k, v) for k, v in (("targets", None), ("keep_share", KEEP_SHARE), ("rounds", ROUNDS), ("seed", SEED)))
-    marked = docs.withColumn("__kind", topic(F.col("text")))
-    joined = marked.join(fit(mark(docs), targets, keep_share, rounds), _same_cell("source", "lang", "__kind"))
-    return joined.where(uniform(F.col("doc_id"), seed) < F.col("__p")).select(*(F.col(f"`{c}`") for c in docs.columns))
+    kind, cell = fresh(docs, "kind"), fresh(docs, "cell")
+    fitted = fit(mark(docs), targets, keep_share, rounds)
+    few = fitted.select(F.struct(*fitted.columns).alias(cell))
+    same = [F.col(c).eqNullSafe(F.col(f"{cell}.__{m}")) for c, m in (("source", "source"), ("lang", "lang"), (kind, "topic"))]
+    joined = docs.withColumn(kind, topic(F.col("text"))).join(few, same[0] & same[1] & same[2])
+    return joined.where(uniform(F.col("doc_id"), seed) < F.col(f"{cell}.__p")).select(*all_of(docs))

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
-from dirtyspj.llm.shared import checkpointed, id_filter, maybe_in
+from dirtyspj.llm.shared import all_of, checkpointed, id_filter, maybe_in
 from dirtyspj.operators.components import components
 
 _U = np.uint64
@@ -213,10 +213,10 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE,
     if not more.isEmpty():
         roots = components(links.unionByName(more))
     named = exact.join(roots, exact["rep"] == roots["id"], "left").select("h1", "h2", F.coalesce("root", "rep").alias("class_id"))
-    return made.join(named, ["h1", "h2"], "left").select(F.col("id").alias(id_col), F.coalesce("class_id", "id").alias("class_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("class_id"), F.lit(True)))
+    return made.join(named, ["h1", "h2"], "left").select(F.col("id").alias(id_col), F.when(F.col("id").isNotNull(), F.coalesce("class_id", "id")).alias("class_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("class_id"), F.lit(True)))
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
     """The documents without all but the first of each class, with all their columns; rows that repeat a kept id stay once for each row."""
     gone = classes(docs, **options).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*(F.col(f"`{c}`") for c in docs.columns))
+    return docs.join(gone, "doc_id", "left_anti").select(*all_of(docs))

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from dirtyspj.llm import textkernel as tk
 from dirtyspj.operators.lineage import checkpointed
 
-__all__ = ["ascii_lower", "checkpointed", "held_out", "id_filter", "shuffle_width", "table"]
+__all__ = ["all_of", "ascii_lower", "checkpointed", "fresh", "held_out", "id_filter", "shuffle_width", "table"]
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -30,6 +30,19 @@ def held_out(doc_id: Column, fold: int, of: int = 5) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(of)) == fold, F.lit(False))
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that the frame doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def all_of(df: DataFrame) -> list[Column]:
+    """The frame's columns, whatever they are called."""
+    return [F.col("`" + c.replace("`", "``") + "`") for c in df.columns]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

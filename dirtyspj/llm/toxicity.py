@@ -10,7 +10,7 @@ text's length, give the score through a logistic curve fitted on the same rows.
 Only text is an input of the score. At most ``max_rows`` labelled rows are learned from, chosen by
 a hash of their id; the lexicon has at most ``max_entries`` entries, the best supported first.
 Null and empty texts score as a text without matches; rows with a null label teach nothing; with
-nothing to learn from, every text scores the prior. Repeated rows of a table are scored alike.
+no toxic rows to learn from, every text scores low. Repeated rows of a table are scored alike.
 """
 
 from __future__ import annotations
@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dirtyspj.llm.shared import all_of, fresh
+
 MAX_ROWS, MAX_ENTRIES = 20_000, 5_000
 PREFIX_LENGTHS = range(4, 9)
 #: Support among toxic rows: this many, and this share of them.
@@ -135,7 +137,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entr
         sizes = {r["toxic"]: r["count"] for r in rows.groupBy("toxic").count().collect()}
         n_toxic, n_clean = sizes.get(1, 0), sizes.get(0, 0)
         if not n_toxic:
-            return Lexicon(bias=-4.0 if n_clean else 0.0)
+            return Lexicon(bias=-4.0)
         support = max(MIN_SUPPORT, math.ceil(MIN_SHARE * n_toxic))
         layout = "entry string, toxic int, n bigint"
         frequent = rows.where("toxic = 1").mapInArrow(_count(lambda text, _: _entries(text)), layout).groupBy("entry").agg(F.sum("n").alias("n")).where(F.col("n") >= support)
@@ -207,4 +209,5 @@ def scorer(spark, lexicon: Lexicon):
 def reject(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **bounds) -> DataFrame:
     """The documents that score below the threshold, with all their columns."""
     score = scorer(docs.sparkSession, learn(docs, labels, **bounds))
-    return docs.withColumn("__toxicity", score(F.col("text"))).where(F.col("__toxicity") < threshold).select(*(F.col(f"`{c}`") for c in docs.columns))
+    name = fresh(docs, "toxicity")
+    return docs.withColumn(name, score(F.col("text"))).where(F.col(name) < threshold).select(*all_of(docs))
