@@ -38,6 +38,8 @@ _U = np.uint64
 SHINGLE, THRESHOLD = 5, 0.8
 #: 26 bands of 5 registers: a pair at 0.8 shares a bucket with a probability above 0.9999.
 BANDS, ROWS = 26, 5
+#: Bound of the filter of candidate ids, as a power of 2; a fuller one lets through texts that are not needed.
+MOST_FILTER_BITS = 30
 #: Leaders of a bucket, and how many ways there are to cut it into so many parts.
 LEADERS, CUTS = 4, 2
 
@@ -156,7 +158,8 @@ def candidates(reps: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFra
 
 def _bags(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
     """(id, bag) of the texts that a filter of the wanted ids lets through; a bag is sorted shingles, then their multiplicities."""
-    shared = docs.sparkSession.sparkContext.broadcast(id_filter(ids, "id"))
+    bits = min(MOST_FILTER_BITS, max(20, (16 * max(1, ids.count()) - 1).bit_length()))
+    shared = docs.sparkSession.sparkContext.broadcast(id_filter(ids, "id", 1 << bits))
 
     def run(batches):
         for batch in batches:
