@@ -32,7 +32,9 @@ def candidate_pairs(blocked: DataFrame, id_col: str, columns: list[str], grid_ca
     cells = F.when(F.col("parts") == 1, F.array(F.struct(F.lit(0).alias("i"), F.lit(0).alias("j")))).otherwise(
         F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda k: F.struct(F.least(F.col("part"), k).alias("i"), F.greatest(F.col("part"), k).alias("j")))
     )
-    dealt = members.withColumn("part", part).withColumn("cell", F.explode(cells)).drop("n", "parts")
+    width = int(blocked.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    # dealt out by number: few bytes make many pairs, and partitions coalesced by bytes would leave them to one task
+    dealt = members.withColumn("part", part).withColumn("cell", F.explode(cells)).drop("n", "parts").repartition(width, "block_id", "cell")
     left = _named(dealt, need, "l", "block_id", "cell", F.col("part").alias("lp"))
     right = _named(dealt, need, "r", "block_id", "cell", F.col("part").alias("rp"))
     ordered = (F.col(f"l_{id_col}") < F.col(f"r_{id_col}")) & ((F.col("cell.i") == F.col("cell.j")) | (F.col("lp") != F.col("rp")))

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from dirtyspj.functions.predicates import may
 from dirtyspj.model import EntitySet
-from dirtyspj.operators.joins import range_join
+from dirtyspj.operators.joins import range_join, theta_join
 
 
 def select_condition(es: EntitySet, attr: str, op: str, const, mode: str | None = None) -> Column:
@@ -57,8 +57,9 @@ def poly_join(left: DataFrame, right: DataFrame, left_attr: str, right_attr: str
         return range_join(one, other, ("a", "b"), ("c", "d")).select("l", "r")
     one, other = left.select(_item().alias("l"), F.col(f"set_{left_attr}").alias("x")), right.select(_item().alias("r"), F.col(f"set_{right_attr}").alias("y"))
     if exhaustive:
-        met = F.exists("x", lambda p: F.exists("y", lambda q: p["v"] == q["v"]))
-        return one.join(other, met).select("l", "r")
+        width = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        one, other = (side.select(k, F.transform(v, lambda e: e["v"]).alias(v)) for side, k, v in ((one, "l", "x"), (other, "r", "y")))
+        return theta_join(one.repartition(width), other, F.arrays_overlap("x", "y")).select("l", "r")
     one, other = one.select("l", F.explode("x").alias("x")), other.select("r", F.explode("y").alias("y"))
     same = F.col("x.h") == F.col("y.h")
     exact = F.col("x.v").isNull() | F.col("y.v").isNull() | (F.col("x.v") == F.col("y.v"))

@@ -90,8 +90,9 @@ class Run:
                     self.clean(o, large)
 
     def clean_all(self, o: str, as_is: bool = False) -> None:
+        """Objects of all blocks, written once as every alias and the answers read them."""
         es = self.sets[o]
-        self.objects[o] = unclean(es) if as_is or es.name in self.q.clean else clean(es)
+        self.objects[o] = unclean(es) if as_is or es.name in self.q.clean else self._timed("resolution", lambda: checkpointed(clean(es)))
         self.is_complete[o] = True
 
     def clean(self, o: str, blocks: DataFrame) -> int:
@@ -141,7 +142,7 @@ class Run:
                 if a not in (j.left, j.right) or not {j.left, j.right} <= {*met, a}:
                     continue
                 other, attr, own = (j.left, j.left_attr, j.right_attr) if j.right == a else (j.right, j.right_attr, j.left_attr)
-                edges = poly_join(front[other], front[a], attr, own, self._exhaustive(j)).select(F.col("l").alias(f"it_{other}"), F.col("r").alias(f"it_{a}"))
+                edges = self._edges(front[other], front[a], attr, own, self._exhaustive(j)).select(F.col("l").alias(f"it_{other}"), F.col("r").alias(f"it_{a}"))
                 if self.count_tests:
                     edges = self._count(k, checkpointed(edges), front[other], front[a], other, a)
                 out = out.join(edges, [f"it_{other}"] if first else [f"it_{other}", f"it_{a}"])
@@ -149,6 +150,9 @@ class Run:
             met.append(a)
         return out.select(*(f"it_{a}" for a in names))
 
+    def _edges(self, left: DataFrame, right: DataFrame, attr: str, own: str, exhaustive: bool) -> DataFrame:
+        return poly_join(left, right, attr, own, exhaustive)
+
     def _count(self, k: int, edges: DataFrame, left: DataFrame, right: DataFrame, one: str, other: str) -> DataFrame:
         sizes = [{r["kind"]: r["count"] for r in f.groupBy("kind").count().collect()} for f in (left, right)]
         met = {(r["a"], r["b"]): r["count"] for r in edges.groupBy(F.col(f"it_{one}.kind").alias("a"), F.col(f"it_{other}.kind").alias("b")).count().collect()}
@@ -303,7 +307,7 @@ def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, w
     if strategy not in STRATEGIES:
         raise ValueError(f"unknown strategy {strategy}")
     began, policy = time.perf_counter(), policy or PickPolicy.rightmost()
-    state = Run(q, share_aliases, count_tests and strategy in ("static", "lazy", "adaptive"))
+    state = Run(q, share_aliases, count_tests)
     report = QueryReport(None, strategy)
     for o, es in state.sets.items():
         if strategy in ("dirty", "clean_first") or es.name in q.clean or (strategy == "mixed" and es.name in eager):

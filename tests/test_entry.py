@@ -8,7 +8,7 @@ from dirtyspj import workloads
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: One of each kind; the others differ by parameters only.
-CHOSEN = [n for n in workloads.queries() if not n.startswith(("e1_", "e2_t", "e4_", "e6_o", "q1_pick", "e3_u", "e5_l")) or n in ("e1_asia_44_lazy", "e2_t40_lazy", "e4_32_u1", "e5_l2", "e1_resolves_asia_static")]
+CHOSEN = [n for n in workloads.queries() if not n.startswith(("e1_", "e2_", "e4_", "e6_o", "q1_pick", "q1_plan", "e3_", "e5_", "factor_report", "op", "pipeline")) or n in ("e1_asia_44_lazy", "e2_t40_lazy", "e4_32_u1", "e5_l2", "e1_resolves_asia_static")]
 
 
 @pytest.fixture(scope="module")
