@@ -8,7 +8,7 @@ match inside them. The weights of the distinct entries found, divided by the log
 text's length, give the score through a logistic curve fitted on the same rows.
 
 Only text is an input of the score. At most ``max_rows`` labelled rows are learned from, chosen by
-a hash of their id; the lexicon has at most ``max_entries`` entries, the best supported first.
+a hash of their id, copies of a text counted once; the lexicon has at most ``max_entries`` entries, the best supported first.
 Null and empty texts score as a text without matches; rows with a null label teach nothing; with
 no toxic rows to learn from, every text scores low. Repeated rows of a table are scored alike.
 """
@@ -29,6 +29,8 @@ from dirtyspj.llm.shared import all_of, fresh
 
 MAX_ROWS, MAX_ENTRIES = 20_000, 5_000
 PREFIX_LENGTHS = range(4, 9)
+#: Ends of entries which count only where so many distinct words begin so.
+SEVERAL = {"\x02": 2, "\x03": 3}
 #: Support among toxic rows: this many, and this share of them.
 MIN_SUPPORT, MIN_SHARE = 4, 0.01
 #: How many times likelier in toxic texts an entry must be.
@@ -52,7 +54,10 @@ def fold(text: str | None) -> str:
 
 @dataclass
 class Lexicon:
-    """Entries are folded phrases that begin with a space; those that end with one are whole words."""
+    """Entries are folded phrases that begin with a space; those that end with one are whole words, the others beginnings.
+
+    A beginning may carry a mark of ``SEVERAL``: chance words share short beginnings, several of them rarely do.
+    """
 
     weights: dict[str, float] = field(default_factory=dict)
     exceptions: frozenset[str] = frozenset()
@@ -65,7 +70,7 @@ class Lexicon:
             import ahocorasick
 
             made = ahocorasick.Automaton()
-            for phrase in {*self.weights, *self.exceptions}:
+            for phrase in {*(e.rstrip("".join(SEVERAL)) for e in self.weights), *self.exceptions}:
                 made.add_word(phrase, (phrase, len(phrase)))
             if len(made):
                 made.make_automaton()
@@ -91,19 +96,23 @@ class Lexicon:
             found = [(s, e, p) for s, e, p in found if begins.get(s, -1) < e]
         if not found:
             return 0.0
-        return sum(self.weights[p] for p in {p for _, _, p in found}) / math.log2(8 + folded.count(" "))
+        words: dict[str, set[str]] = {}
+        for s, _, p in found:
+            words.setdefault(p, set()).add(folded[s : folded.find(" ", s + 1)])
+        total = 0.0
+        for p, some in words.items():
+            total += max([self.weights.get(p, 0.0), *(self.weights.get(p + mark, 0.0) for mark, n in SEVERAL.items() if len(some) >= n)])
+        return total / math.log2(8 + folded.count(" "))
 
     def score(self, feature: float) -> float:
         return 1.0 / (1.0 + math.exp(-max(-30.0, min(30.0, self.bias + self.slope * feature))))
 
 
 def _entries(text: str | None) -> set[str]:
-    """Candidate entries of a text: its words and their beginnings."""
-    out = set()
-    for w in set(fold(text).split()):
-        out.add(f" {w} ")
-        out.update(f" {w[:k]}" for k in PREFIX_LENGTHS if len(w) > k)
-    return out
+    """Candidate entries of a text: its words and their beginnings, the latter also by how many words share them."""
+    words = set(fold(text).split())
+    begins = Counter(f" {w[:k]}" for w in words for k in PREFIX_LENGTHS if len(w) > k)
+    return {f" {w} " for w in words} | set(begins) | {p + mark for mark, least in SEVERAL.items() for p, n in begins.items() if n >= least}
 
 
 def _count(pick):
@@ -126,7 +135,8 @@ def sample(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> Data
     total = known.count()
     if total > max_rows:
         known = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(max_rows / total * (1 << 20)))
-    return docs.select("doc_id", "text").join(F.broadcast(known), "doc_id").select("text", "toxic")
+    rows = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id")
+    return rows.groupBy("text").agg(F.max("toxic").alias("toxic"))
 
 
 def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entries: int = MAX_ENTRIES) -> Lexicon:
@@ -141,7 +151,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entr
         support = max(MIN_SUPPORT, math.ceil(MIN_SHARE * n_toxic))
         layout = "entry string, toxic int, n bigint"
         frequent = rows.where("toxic = 1").mapInArrow(_count(lambda text, _: _entries(text)), layout).groupBy("entry").agg(F.sum("n").alias("n")).where(F.col("n") >= support)
-        toxic = {r["entry"]: r["n"] for r in frequent.orderBy(F.desc("n"), "entry").limit(4 * max_entries).collect()}
+        toxic = {r["entry"]: r["n"] for r in frequent.orderBy(F.desc("n"), "entry").limit(8 * max_entries).collect()}
         shared = spark.sparkContext.broadcast(frozenset(toxic))
         clean_rows = rows.where("toxic = 0").mapInArrow(_count(lambda text, _: _entries(text) & shared.value), layout).groupBy("entry").agg(F.sum("n").alias("n"))
         clean = {r["entry"]: r["n"] for r in clean_rows.collect()}
@@ -149,8 +159,11 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entr
         lift = min(MIN_LIFT, 0.5 * support / (n_toxic + 1) * 2 * (n_clean + 1)) if n_clean else 0.0
         good = {e: math.log(o) for e, o in odds.items() if o >= max(5.0, lift) and clean.get(e, 0) <= 0.02 * toxic[e]}
         entries: dict[str, float] = {}
-        for e in sorted(good, key=lambda e: (len(e), e)):  # a longer entry adds nothing to a beginning that is one
-            if not any(e[:k] in entries for k in range(5, len(e))):
+        marks = "".join(SEVERAL)
+        for e in sorted(good, key=lambda e: (len(e.rstrip(marks)), len(e), e)):  # a longer or narrower entry adds nothing to one that it lies in
+            base = e.rstrip(marks)
+            mark = e[len(base) :]
+            if not any(base[:k] in entries or (mark and base[:k] + mark in entries) for k in range(5, len(base))) and not (mark and any(base + m in entries for m in ("", *SEVERAL) if m < mark)):
                 entries[e] = good[e]
         entries = dict(sorted(entries.items(), key=lambda x: (-toxic[x[0]], x[0]))[:max_entries])
 
