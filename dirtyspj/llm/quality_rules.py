@@ -19,8 +19,9 @@ from dirtyspj.llm import textkernel as tk
 _U = np.uint64
 #: Largest allowed share of characters: inside the most frequent n-gram; inside repeated n-grams; inside repeated lines.
 TOP_LIMITS = {2: 0.20, 3: 0.18, 4: 0.16}
-REPEAT_LIMITS = {5: 0.15, 6: 0.14, 7: 0.13, 8: 0.12, 9: 0.11, 10: 0.10}
 LINE_LIMIT = 0.20
+#: No lower than for lines: a repeated line is repeated n-grams too, and one alone shall not reject a short text.
+REPEAT_LIMITS = dict.fromkeys(range(5, 11), LINE_LIMIT)
 #: The base rule of the contract.
 LEAST_WORDS, REPEAT_WINDOW, REPEAT_PERCENT = 50, 3, 50
 SYMBOLS = tk._class(b"#*$%&|<>")
