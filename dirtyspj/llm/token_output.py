@@ -32,7 +32,7 @@ from dirtyspj.llm import textkernel as tk
 from dirtyspj.llm.shared import checkpointed
 
 _U = np.uint64
-END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 512, 1 << 17
+END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 256, 1 << 17
 #: Distinct words whose ids a Python worker remembers, over all its tasks; of more, the half used last stays.
 MEMORY_WORDS = 1 << 20
 HEADER = struct.Struct("<4sIQQIQ")
@@ -54,6 +54,21 @@ def piece_cuts(data: np.ndarray, marks: np.ndarray = _MARK) -> np.ndarray:
     return np.flatnonzero(ends[:-1] & mark[1:] | mark[:-1] & begins[1:]) + 1
 
 
+def only_letters(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Which words hold nothing but ASCII letters and two-byte letters that begin with 0xC3."""
+    letter = _LETTER[data]
+    accented = (data[:-1] == 0xC3) & _SECOND[data[1:]]
+    letter[:-1] |= accented
+    letter[1:] |= accented
+    others = np.concatenate([[0], np.cumsum(~letter, dtype=np.int64)])
+    return others[ends] == others[starts]
+
+
+def _flat(ids: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
+    sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+    return np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes.sum())), sizes
+
+
 class WordEncoder:
     """Ids of whole texts. Where white space only separates, each distinct word is tokenized once, cut
     at punctuation and with A-Z as a-z where probes show that the tokenizer treats them so."""
@@ -75,6 +90,10 @@ class WordEncoder:
         self.by_piece = plain and self.by_word and all(self._ids([f"ab{m}é", f"é{m}ab"]) == [sides[0] + alone + sides[1], sides[1] + alone + sides[0]] for m, alone in zip(marks, self._ids(marks), strict=True))
         self.folds = plain and self._ids(["ABCxyzÉ"]) == self._ids(["abcxyzÉ"])
         self.mark = _MARK & ~self.special
+        suffix = getattr(self.tokenizer.model, "end_of_word_suffix", None)
+        vocabulary = self.tokenizer.get_vocab() if self.by_piece and suffix else {}
+        self.ends = np.zeros(max(vocabulary.values(), default=0) + 1, bool)  # ids that end a word
+        self.ends[[i for token, i in vocabulary.items() if token.endswith(suffix)]] = True
         self.forget()
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
@@ -119,6 +138,20 @@ class WordEncoder:
             hashes[some] = ~tk.span_hashes(tk.prefix_sums(data, fold=False), starts[some], ends[some])
         return hashes
 
+    def _new_words(self, texts: list[str], letters: int) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all words, ids of each). The first ``letters`` words are letters only, one piece each: many are encoded
+        as one text and cut where an id ends a word."""
+        parts, sizes = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
+        if letters and self.ends.any():
+            flat, _ = _flat(self._ids([" ".join(texts[k : min(letters, k + 64)]) for k in range(0, letters, 64)]))
+            last = np.flatnonzero(self.ends[flat])
+            if len(last) == letters and last[-1] == len(flat) - 1:
+                parts.append(flat)
+                sizes.append(np.diff(last, prepend=-1))
+                texts = texts[letters:]
+        flat, each = _flat(self._ids(texts))
+        return np.concatenate([*parts, flat]), np.concatenate([*sizes, each])
+
     def _by_word(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         starts, ends, first = tk.runs(data, off, tk.NONSPACE, piece_cuts(data, self.mark) if self.by_piece else None)
         distinct, where, which = np.unique(self._hashes(data, starts, ends), return_index=True, return_inverse=True)
@@ -129,10 +162,13 @@ class WordEncoder:
         new = np.flatnonzero(~there)
         if len(new):
             raw, words = data.tobytes(), where[new]
-            ids = self._ids([raw[s:e].decode() for s, e in zip(starts[words].tolist(), ends[words].tolist(), strict=True)])
-            sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+            whole = only_letters(data, starts[words], ends[words])
+            new = np.concatenate([new[whole], new[~whole]])
+            words = where[new]
+            texts = [raw[s:e].decode() for s, e in zip(starts[words].tolist(), ends[words].tolist(), strict=True)]
+            flat, sizes = self._new_words(texts, int(whole.sum()))
             entry[new] = np.arange(len(self.used), len(self.used) + len(new))
-            self.pool = np.concatenate([self.pool, np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes.sum()))])
+            self.pool = np.concatenate([self.pool, flat])
             self.begin = np.concatenate([self.begin, self.begin[-1] + np.cumsum(sizes)])
             self.used = np.concatenate([self.used, np.zeros(len(new), np.int64)])
             keys, entries = np.concatenate([self.keys, distinct[new]]), np.concatenate([self.entry, entry[new]])
