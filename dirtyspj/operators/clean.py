@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from dirtyspj.functions.combine import combine
 from dirtyspj.model import EntitySet
 from dirtyspj.operators.components import components
+from dirtyspj.operators.lineage import checkpointed
 
 
 def _side(prefix: str):
@@ -133,8 +134,9 @@ def iterative_merge(es: EntitySet, blocked: DataFrame, most_rounds: int = 20) ->
         stand_in = entities.groupBy("block_id", "cluster_id").agg(*(combine("EXEMPLAR", F.col(c)).alias(c) for c in columns)).withColumnRenamed("cluster_id", es.id_col)
         pairs = candidate_pairs(stand_in, es.id_col, columns, es.grid_cap)
         edges = pairs.where(es.resolve.match(_side("l"), _side("r"))).select("block_id", F.col(f"l_{es.id_col}").alias("a"), F.col(f"r_{es.id_col}").alias("b"))
-        roots = transitive_closure(edges).withColumnRenamed("cluster_id", "to").cache()
+        roots = checkpointed(transitive_closure(edges).withColumnRenamed("cluster_id", "to"))
         if roots.isEmpty():
             break
-        entities = entities.join(roots, (entities["block_id"] == roots["block_id"]) & (entities["cluster_id"] == roots["id"]), "left").select(*(entities[c] for c in blocked.columns), F.coalesce("to", entities["cluster_id"]).alias("cluster_id")).cache()
+        joined = entities.join(roots, (entities["block_id"] == roots["block_id"]) & (entities["cluster_id"] == roots["id"]), "left")
+        entities = checkpointed(joined.select(*(entities[c] for c in blocked.columns), F.coalesce("to", entities["cluster_id"]).alias("cluster_id")))
     return merge_clusters(es, entities)
