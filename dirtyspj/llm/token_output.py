@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
 from dirtyspj.llm.shared import checkpointed
+from dirtyspj.operators.lineage import release
 
 _U = np.uint64
 END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 256, 1 << 17
@@ -339,6 +340,7 @@ def write(docs: DataFrame, path: str, tokenizer_path: str, end_id: int = END_ID,
     """Writes ``path``/blocks and ``path``/codes."""
     spark = docs.sparkSession
     tokens = tokenized(docs, tokenizer_path, end_id, id_col, text_col)
+    release(spark)  # the shuffled texts are not needed beside the files
     counts = id_counts(tokens)
     lengths = code_lengths(counts)
     spark.createDataFrame([(s, k, counts[s]) for s, k in sorted(lengths.items())], "id bigint, bits int, n bigint").coalesce(1).write.parquet(f"{path}/codes")
