@@ -61,7 +61,7 @@ class Run:
     """The state of one query under way."""
 
     def __init__(self, q: SPJQuery, share_aliases: bool = True, count_tests: bool = False):
-        self.q, self.count_tests = q.validate(), count_tests
+        self.q, self.shared, self.count_tests = q.validate(), share_aliases, count_tests
         self.owner = {a: es.name if share_aliases else a for a, es in q.aliases}
         self.sets: dict[str, EntitySet] = {self.owner[a]: es for a, es in q.aliases}
         self.attrs = {o: q.attrs_of(es.name) for o, es in self.sets.items()}
@@ -251,8 +251,7 @@ def sampling_phase(run: Run, f1: float = F1, f2: float = F2, seed: int = 7) -> C
         spent = time.perf_counter() - began
         pairs = run.sketches[o].join(run.done[o], "block_id", "left_semi").agg(F.sum(F.col("n") * (F.col("n") - 1) / 2)).first()[0] if run.done[o] is not None else 0
         book.resolve[o] = spent / pairs if pairs else 0.0
-    trial = Run(q, len(set(run.owner.values())) < len(run.owner) or len(run.sets) == len(q.sets()))
-    trial.owner, trial.count_tests = run.owner, True
+    trial = Run(q, run.shared, count_tests=True)
     chosen = {o: checkpointed(b) for o, b in sampled_blocks(run, f2, seed + 1).items()}
     trial.sketches = {o: run.sketches[o].join(chosen[o], "block_id", "left_semi") for o in run.sets}
     trial.objects, trial.is_complete = run.objects, run.is_complete
@@ -264,8 +263,8 @@ def sampling_phase(run: Run, f1: float = F1, f2: float = F2, seed: int = 7) -> C
     book.bb = book.bo = book.oo = each
     for alias, _ in q.aliases:
         o = run.owner[alias]
-        plain = Run(q)
-        plain.owner, plain.sketches, plain.objects, plain.is_complete = run.owner, trial.sketches, run.objects, run.is_complete
+        plain = Run(q, run.shared)
+        plain.sketches, plain.objects, plain.is_complete = trial.sketches, run.objects, run.is_complete
         passed = {r["kind"]: r["count"] for r in plain.frontier(alias).groupBy("kind").count().collect()}
         tested_b, tested_o = trial.sketches[o].count(), run.objects[o].count() if run.objects[o] is not None else 0
         book.s_b[alias], book.s_o[alias] = _fraction(passed.get("B", 0), tested_b), _fraction(passed.get("O", 0), tested_o)
@@ -318,7 +317,6 @@ def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, w
             for o in [o for o in state.sets if not state.is_complete[o]]:
                 passing = reduce(DataFrame.unionByName, [_select_pass(state, a) for a, _ in q.aliases if state.owner[a] == o])
                 state.clean(o, passing)
-                state.sketches[o] = state.sketches[o] if state.done[o] is None else state.sketches[o]
         if strategy == "adaptive":
             book = book or sampling_phase(state, f1, f2)
             for o, rows in decisions(state, book).items():

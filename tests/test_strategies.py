@@ -103,3 +103,8 @@ def test_assert_equivalent_and_explain(spark, sf_dir):
     for part in ("CartesianProduct", "BroadcastNestedLoopJoin"):
         assert part not in text  # sets meet in hash joins
     assert "l_extendedprice" not in text.partition("ReadSchema")[2]  # columns are pruned
+
+
+def test_sampled_adaptive_run_with_aliases_apart(spark, sf_dir):
+    q = workloads.pair_query(spark, sf_dir, 32, "U1")
+    assert rows(answer(q, "adaptive", share_aliases=False).drop("x_names")) == rows(answer(q, "clean_first").drop("x_names"))
