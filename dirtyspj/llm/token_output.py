@@ -25,6 +25,7 @@ from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -271,7 +272,7 @@ class Code:
 
 
 def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(part, id, ids) in ascending order of id over the parts; ids as ``shrink`` packs them."""
+    """(part, id, ids, n) in ascending order of id over the parts; ids as ``shrink`` packs them."""
 
     def run(batches):
         encoder = encoder_for(tokenizer_path)
@@ -279,20 +280,20 @@ def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col
             for lo, hi, data, off in tk.chunks(batch.column(1)):
                 ids, counts = encoder.encode(data, off, end_id)
                 cut = np.concatenate([[0], np.cumsum(counts)])
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([shrink(ids[cut[t] : cut[t + 1]]) for t in range(hi - lo)], pa.binary())], ["id", "ids"])
+                yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([shrink(ids[cut[t] : cut[t + 1]]) for t in range(hi - lo)], pa.binary()), pa.array(counts)], ["id", "ids", "n"])
 
     ranged = docs.select(F.col(id_col).cast("bigint").alias("id"), text_col).repartitionByRange("id").sortWithinPartitions("id")
-    return checkpointed(ranged.mapInArrow(run, "id bigint, ids binary")).withColumn("part", F.spark_partition_id())
+    return checkpointed(ranged.mapInArrow(run, "id bigint, ids binary, n bigint")).withColumn("part", F.spark_partition_id())
 
 
 def shrink(ids: np.ndarray) -> bytes:
-    """A byte for the width, then 16- or 32-bit integers, whichever hold all."""
+    """A byte for the width, then compressed 16- or 32-bit integers, whichever hold all."""
     width = 2 if not len(ids) or int(ids.max()) < 1 << 16 else 4
-    return bytes([width]) + ids.astype(f"<u{width}").tobytes()
+    return bytes([width]) + zstandard.compress(ids.astype(f"<u{width}").tobytes(), 1)
 
 
 def grow(packed: bytes) -> np.ndarray:
-    return np.frombuffer(packed, f"<u{packed[0]}", offset=1)
+    return np.frombuffer(zstandard.decompress(packed[1:]), f"<u{packed[0]}")
 
 
 def id_counts(tokens: DataFrame) -> dict[int, int]:
@@ -344,9 +345,9 @@ def write(docs: DataFrame, path: str, tokenizer_path: str, end_id: int = END_ID,
     counts = id_counts(tokens)
     lengths = code_lengths(counts)
     spark.createDataFrame([(s, k, counts[s]) for s, k in sorted(lengths.items())], "id bigint, bits int, n bigint").coalesce(1).write.parquet(f"{path}/codes")
-    size = F.expr("(length(ids) - 1) div conv(hex(substring(ids, 1, 1)), 16, 10)")
-    per_part = {r["part"]: r["n"] for r in tokens.groupBy("part").agg(F.sum(size).alias("n")).collect()}  # one number a partition
+    per_part = {r["part"]: r["n"] for r in tokens.groupBy("part").agg(F.sum("n").alias("n")).collect()}  # one number a partition
     parts = sorted(per_part)
+    release(spark)
     before = dict(zip(parts, accumulate((per_part[p] for p in parts), initial=0), strict=False))
     shared = spark.sparkContext.broadcast((Code(lengths), before))
 
