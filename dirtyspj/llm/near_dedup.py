@@ -18,6 +18,13 @@ partial aggregation) are paired with all members, so pairs grow with the members
 Pairs are verified on the exact multisets: first each representative with its least leader, then all
 other pairs whose ends are not yet in one class.
 
+Pairs without a leader: where the other members of a bucket are still of several classes, these
+members go through an exact join. Each multiset is put in order from its rarest shingle to its most
+frequent one; two of them can only be similar enough if their first common shingle comes so early in
+both that the rest can make up the threshold (in the first ninth at 0.8 and equal sizes). Sharing a
+passage or template seldom makes a pair, as its shingles are frequent; only members of different
+classes are paired.
+
 Null, empty and wordless texts have no shingles and are classes of their own, as are rows with a
 null id (their class id is null). Rows that repeat an id share its class.
 """
@@ -27,7 +34,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
@@ -146,16 +153,60 @@ def _buckets(reps: DataFrame, bands: int, rows: int) -> DataFrame:
     return reps.select("id", "signature").mapInArrow(run, "bucket bigint, cut int, id bigint")
 
 
-def candidates(reps: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """(a, b) with a < b: members of buckets with the leaders of those buckets."""
+def _led(reps: DataFrame, bands: int, rows: int) -> DataFrame:
+    """(bucket, id, leaders) of the members of all buckets with more than one."""
     buckets = _buckets(reps, bands, rows)
     salt = F.pmod(F.xxhash64("id", "cut"), F.lit(LEADERS))
     least = [F.min(F.when(salt == k, F.col("id"))).alias(f"l{k}") for k in range(LEADERS)]
     leaders = buckets.groupBy("bucket").agg(F.count("*").alias("n"), *least).where("n > 1").drop("n")
-    pairs = buckets.select("bucket", "id").join(leaders, "bucket").select("id", F.explode(F.array_compact(F.array(*(f"l{k}" for k in range(LEADERS))))).alias("leader")).where("id <> leader")
+    return buckets.select("bucket", "id").join(leaders, "bucket").select("bucket", "id", F.array_compact(F.array(*(f"l{k}" for k in range(LEADERS)))).alias("leaders"))
+
+
+def _with_leaders(led: DataFrame) -> DataFrame:
+    pairs = led.select("id", F.explode("leaders").alias("leader")).where("id <> leader")
     return pairs.groupBy(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).agg(F.lit(1).alias("one")).select("a", "b")
 
 
+def candidates(reps: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """(a, b) with a < b: members of buckets with the leaders of those buckets."""
+    return _with_leaders(_led(reps, bands, rows))
+
+
+def _open(led: DataFrame, roots: DataFrame) -> DataFrame:
+    """(id, class) of members that share a bucket with a member of another class, where neither of the two leads it."""
+    named = led.where("not array_contains(leaders, id)").select("bucket", "id").join(roots, "id", "left").select("bucket", "id", F.coalesce("root", "id").alias("class"))
+    mixed = named.groupBy("bucket").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("bucket")
+    return named.join(mixed, "bucket").select("id", "class").distinct()
+
+
+def _shingle_rows(batches):
+    for batch in batches:
+        bags = [_unbag(b) for b in batch.column(2).to_pylist()]
+        n = [len(h) for h, _ in bags]
+        hashes, weights = (np.concatenate([np.zeros(0, t), *(b[k] for b in bags)]) for k, t in ((0, _U), (1, np.int64)))
+        size = np.repeat([int(w.sum()) for _, w in bags], n).astype(np.int64)
+        ids, owners = (np.repeat(batch.column(k).to_numpy(), n) for k in (0, 1))
+        yield pa.RecordBatch.from_arrays([*map(pa.array, (ids, owners, size, hashes.view(np.int64), weights))], ["id", "class", "size", "shingle", "w"])
+
+
+def hidden_pairs(members: DataFrame, bags: DataFrame, threshold: float) -> DataFrame:
+    """(a, b) with a < b, of different classes: all pairs of members (id, class) that can be similar enough, whatever buckets they share."""
+    rows = members.join(bags, "id").select("id", "class", "bag").mapInArrow(_shingle_rows, "id bigint, class bigint, size bigint, shingle bigint, w bigint")
+    rows = checkpointed(rows)
+    often = rows.groupBy("shingle").agg(F.count("*").alias("often"), F.min("class").alias("low"), F.max("class").alias("high"))
+    before = F.coalesce(F.sum("w").over(Window.partitionBy("id").orderBy("often", "shingle").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    first = rows.join(often, "shingle").withColumn("before", before).where(F.col("before") <= F.col("size") - F.ceil(threshold * F.col("size") - 1e-9)).where("low <> high")  # a shingle of one class gives no pair
+    first = checkpointed(first.select("shingle", "id", "class", "size", "before"))
+    main = first.groupBy("shingle", "class").agg(F.count("*").alias("n")).groupBy("shingle").agg(F.max_by("class", F.struct("n", "class")).alias("main"))
+    # one end of each pair is not in the main class, so that a large class isn't joined with itself
+    other = first.join(main, "shingle").where("class <> main").select("shingle", "main", F.col("id").alias("x"), F.col("class").alias("x_class"), F.col("size").alias("x_size"), F.col("before").alias("x_before"))
+    once = (F.col("class") == F.col("main")) | (F.col("x") < F.col("id"))
+    # from their first common shingle on, both must hold as much as the two have to share
+    enough = F.least(F.col("x_size") - F.col("x_before"), F.col("size") - F.col("before")) >= threshold / (1 + threshold) * (F.col("x_size") + F.col("size")) - 1e-9
+    pairs = other.join(first, "shingle").where((F.col("x_class") != F.col("class")) & once & enough)
+    return pairs.groupBy(F.least("x", "id").alias("a"), F.greatest("x", "id").alias("b")).agg(F.lit(1).alias("one")).select("a", "b")
+
+
 def _bags(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
     """(id, bag) of the texts that a filter of the wanted ids lets through; a bag is sorted shingles, then their multiplicities."""
     bits = min(MOST_FILTER_BITS, max(20, (16 * max(1, ids.count()) - 1).bit_length()))
@@ -203,7 +254,8 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE,
     made = checkpointed(sketches(docs, id_col, text_col, size, bands * rows))
     exact = made.where("h1 is not null and id is not null").groupBy("h1", "h2").agg(F.min("id").alias("rep"), F.first("signature").alias("signature"))
     exact = checkpointed(exact)
-    pairs = checkpointed(candidates(exact.select(F.col("rep").alias("id"), "signature"), bands, rows))
+    led = checkpointed(_led(exact.select(F.col("rep").alias("id"), "signature"), bands, rows))
+    pairs = checkpointed(_with_leaders(led))
     wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id")))
     bags = checkpointed(_bags(docs, wanted, id_col, text_col, size).dropDuplicates(["id"]))
     nearest = pairs.groupBy("b").agg(F.min("a").alias("a"))
@@ -214,7 +266,13 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE,
     rest = pairs.where("coalesce(root_a, a) <> coalesce(root_b, b)").select("a", "b")
     more = checkpointed(verified(rest, bags, threshold).select("a", "b"))
     if not more.isEmpty():
-        roots = components(links.unionByName(more))
+        links = checkpointed(links.unionByName(more))
+        roots = components(links)
+    members = checkpointed(_open(led, roots))
+    if not members.isEmpty():
+        hidden = checkpointed(verified(checkpointed(hidden_pairs(members, bags, threshold)), bags, threshold).select("a", "b"))
+        if not hidden.isEmpty():
+            roots = components(links.unionByName(hidden))
     named = exact.join(roots, exact["rep"] == roots["id"], "left").select("h1", "h2", F.coalesce("root", "rep").alias("class_id"))
     return made.join(named, ["h1", "h2"], "left").select(F.col("id").alias(id_col), F.when(F.col("id").isNotNull(), F.coalesce("class_id", "id")).alias("class_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("class_id"), F.lit(True)))
 

@@ -265,6 +265,26 @@ def test_large_groups_give_few_pairs(spark):
     assert len({r["class_id"] for r in near_dedup.classes(df).where(F.col("doc_id").isin(near)).collect()}) == 1
 
 
+def test_links_between_members_that_lead_no_bucket(spark):
+    rng = random.Random(4)
+    fresh = lambda n: [f"u{rng.random()}" for _ in range(n)]
+    base = fresh(200)
+    texts = [base[:150] + fresh(50) for _ in range(120)] + [base[:160] + fresh(40) for _ in range(120)]  # about 0.6 and 0.65 similar to each other
+    first = len(texts)
+    for k in range(12):  # pairs of high ids, similar to each other only
+        own = base[:156] + fresh(44)
+        texts += [own, own[:197] + fresh(3)]
+    bags = [bag(" ".join(t)) for t in texts]
+    links = {(i, j) for j in range(len(bags)) for i in range(j) if jaccard(bags[i], bags[j]) >= 0.8}
+    assert links == {(first + 2 * k, first + 2 * k + 1) for k in range(12)}
+    df = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate(texts)], "doc_id long, text string")
+    got = {(r["class_id"], r["doc_id"]) for r in near_dedup.classes(df).where("not kept").collect()}
+    assert got == links
+    bags_of = near_dedup._bags(df, df.select(F.col("doc_id").alias("id")), "doc_id", "text", near_dedup.SHINGLE)
+    pairs = {tuple(r) for r in near_dedup.hidden_pairs(df.select(F.col("doc_id").alias("id"), F.col("doc_id").alias("class")), bags_of, 0.8).collect()}
+    assert links <= pairs and len(pairs) < 3 * len(texts)  # a shared template alone makes no pair
+
+
 def test_id_filter(spark):
     ids = spark.range(0, 5000, 7).withColumnRenamed("id", "x")
     words = id_filter(ids, "x", 1 << 16)
