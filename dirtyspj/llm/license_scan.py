@@ -3,7 +3,8 @@
 Words are hashed for a whole chunk of texts at once. The phrases of the base list are found as runs
 of equal word hashes. The method's own rules are regular expressions in families (one for each
 license, written out by a template for its names, identifiers, addresses and grants); each is gated
-by keywords all of which must be words of the text, so most texts run none. A detection is a span
+by pieces of text that all its matches hold, read off the expression itself, so most texts run none
+and no match is lost. A rule may also name keywords, all of which must be words of the text. A detection is a span
 with a priority; one that lies within the span of a kept detection of the same or a better priority
 is suppressed. Base labels always stay.
 
@@ -14,7 +15,8 @@ rows and empty tables need no care; ties of priority go to the longer span, then
 from __future__ import annotations
 
 import re
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
+from re import _parser
 
 import numpy as np
 import pyarrow as pa
@@ -37,90 +39,121 @@ class Signature:
     confidence: float
 
 
-#: Licenses: identifier, names as regular expressions, words that any mention holds, versions.
+#: Licenses: identifier, names as regular expressions, versions. A space stands for any white space.
 LICENSES = (
-    ("gpl", r"gnu general public licen[sc]e|gnu gpl|gplv?", ("gnu",), ("1.0", "2.0", "3.0")),
-    ("lgpl", r"gnu (?:lesser|library) general public licen[sc]e|gnu lgpl", ("gnu",), ("2.0", "2.1", "3.0")),
-    ("agpl", r"gnu affero general public licen[sc]e|gnu agpl", ("gnu",), ("1.0", "3.0")),
-    ("gfdl", r"gnu free documentation licen[sc]e", ("gnu",), ("1.1", "1.2", "1.3")),
-    ("apache", r"apache (?:software )?licen[sc]e|apache", ("apache",), ("1.0", "1.1", "2.0")),
-    ("mpl", r"mozilla public licen[sc]e", ("mozilla",), ("1.0", "1.1", "2.0")),
-    ("epl", r"eclipse public licen[sc]e", ("eclipse",), ("1.0", "2.0")),
-    ("edl", r"eclipse distribution licen[sc]e", ("eclipse",), ("1.0",)),
-    ("eupl", r"european union public licen[sc]e", ("european",), ("1.0", "1.1", "1.2")),
-    ("cddl", r"common development and distribution licen[sc]e", ("distribution",), ("1.0", "1.1")),
-    ("cpl", r"common public licen[sc]e", ("common",), ("1.0",)),
-    ("osl", r"open software licen[sc]e", ("software",), ("1.0", "2.0", "2.1", "3.0")),
-    ("afl", r"academic free licen[sc]e", ("academic",), ("1.1", "2.0", "2.1", "3.0")),
-    ("artistic", r"(?:perl )?artistic licen[sc]e", ("artistic",), ("1.0", "2.0")),
-    ("bsl", r"boost software licen[sc]e", ("boost",), ("1.0",)),
-    ("busl", r"business source licen[sc]e", ("business",), ("1.0", "1.1")),
-    ("sspl", r"server side public licen[sc]e", ("server",), ("1.0",)),
-    ("elastic", r"elastic licen[sc]e", ("elastic",), ("1.0", "2.0")),
-    ("zpl", r"zope public licen[sc]e", ("zope",), ("1.1", "2.0", "2.1")),
-    ("lppl", r"latex project public licen[sc]e", ("latex",), ("1.0", "1.1", "1.2", "1.3")),
-    ("ofl", r"sil open font licen[sc]e|open font licen[sc]e", ("font",), ("1.0", "1.1")),
-    ("odbl", r"open (?:data commons open )?database licen[sc]e", ("database",), ("1.0",)),
-    ("odc-by", r"open data commons attribution licen[sc]e", ("attribution",), ("1.0",)),
-    ("pddl", r"public domain dedication and licen[sc]e", ("dedication",), ("1.0",)),
-    ("ms-pl", r"microsoft public licen[sc]e", ("microsoft",), ()),
-    ("ms-rl", r"microsoft reciprocal licen[sc]e", ("microsoft",), ()),
-    ("bsd", r"(?:[234]-clause )?(?:new |simplified |modified )?bsd(?:[- ]style)? licen[sc]e", ("bsd",), ()),
-    ("bsd-2-clause", r"2-clause bsd(?: licen[sc]e)?|bsd[- ]2[- ]clause", ("bsd",), ()),
-    ("bsd-3-clause", r"3-clause bsd(?: licen[sc]e)?|bsd[- ]3[- ]clause", ("bsd",), ()),
-    ("bsd-4-clause", r"4-clause bsd(?: licen[sc]e)?|bsd[- ]4[- ]clause", ("bsd",), ()),
-    ("mit", r"(?:the )?mit(?:/expat|/x11)? licen[sc]e|expat licen[sc]e", ("mit",), ()),
-    ("x11", r"x11 licen[sc]e|x consortium licen[sc]e", ("x11",), ()),
-    ("isc", r"isc licen[sc]e", ("isc",), ()),
-    ("zlib", r"zlib(?:/libpng)? licen[sc]e", ("zlib",), ()),
-    ("wtfpl", r"do what the [a-z*]+ you want to public licen[sc]e", ("want",), ("1.0", "2.0")),
-    ("unlicense", r"the unlicense|released into the public domain by its authors", ("unlicense",), ()),
-    ("cc0", r"cc0|creative commons zero|public domain dedication", ("cc0",), ("1.0",)),
-    ("cc-by", r"cc[- ]by|creative commons attribution", ("by",), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-sa", r"cc[- ]by[- ]sa|creative commons attribution[- ]share ?alike", ("sa",), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc", r"cc[- ]by[- ]nc|creative commons attribution[- ]non-?commercial", ("nc",), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nd", r"cc[- ]by[- ]nd|creative commons attribution[- ]no ?derivatives", ("nd",), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc-sa", r"cc[- ]by[- ]nc[- ]sa", ("nc", "sa"), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc-nd", r"cc[- ]by[- ]nc[- ]nd", ("nc", "nd"), ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("postgresql", r"postgresql licen[sc]e", ("postgresql",), ()),
-    ("python", r"python software foundation licen[sc]e", ("python",), ("2.0",)),
-    ("ruby", r"ruby licen[sc]e", ("ruby",), ()),
-    ("php", r"php licen[sc]e", ("php",), ("3.0", "3.01")),
-    ("openssl", r"openssl licen[sc]e", ("openssl",), ()),
-    ("ncsa", r"university of illinois/ncsa open source licen[sc]e", ("ncsa",), ()),
-    ("upl", r"universal permissive licen[sc]e", ("universal",), ("1.0",)),
-    ("vim", r"vim licen[sc]e", ("vim",), ()),
-    ("cecill", r"cecill(?:-[bc])?", ("cecill",), ("1.0", "2.0", "2.1")),
-    ("qpl", r"q public licen[sc]e", ("public",), ("1.0",)),
+    ("gpl", r"gnu general public licen[sc]e|gnu gpl|gplv?", ("1.0", "2.0", "3.0")),
+    ("lgpl", r"gnu (?:lesser|library) general public licen[sc]e|gnu lgpl", ("2.0", "2.1", "3.0")),
+    ("agpl", r"gnu affero general public licen[sc]e|gnu agpl", ("1.0", "3.0")),
+    ("gfdl", r"gnu free documentation licen[sc]e", ("1.1", "1.2", "1.3")),
+    ("apache", r"apache (?:software )?licen[sc]e|apache", ("1.0", "1.1", "2.0")),
+    ("mpl", r"mozilla public licen[sc]e", ("1.0", "1.1", "2.0")),
+    ("epl", r"eclipse public licen[sc]e", ("1.0", "2.0")),
+    ("edl", r"eclipse distribution licen[sc]e", ("1.0",)),
+    ("eupl", r"european union public licen[sc]e", ("1.0", "1.1", "1.2")),
+    ("cddl", r"common development and distribution licen[sc]e", ("1.0", "1.1")),
+    ("cpl", r"common public licen[sc]e", ("1.0",)),
+    ("osl", r"open software licen[sc]e", ("1.0", "2.0", "2.1", "3.0")),
+    ("afl", r"academic free licen[sc]e", ("1.1", "2.0", "2.1", "3.0")),
+    ("artistic", r"(?:perl )?artistic licen[sc]e", ("1.0", "2.0")),
+    ("bsl", r"boost software licen[sc]e", ("1.0",)),
+    ("busl", r"business source licen[sc]e", ("1.0", "1.1")),
+    ("sspl", r"server side public licen[sc]e", ("1.0",)),
+    ("elastic", r"elastic licen[sc]e", ("1.0", "2.0")),
+    ("zpl", r"zope public licen[sc]e", ("1.1", "2.0", "2.1")),
+    ("lppl", r"latex project public licen[sc]e", ("1.0", "1.1", "1.2", "1.3")),
+    ("ofl", r"sil open font licen[sc]e|open font licen[sc]e", ("1.0", "1.1")),
+    ("odbl", r"open (?:data commons open )?database licen[sc]e", ("1.0",)),
+    ("odc-by", r"open data commons attribution licen[sc]e", ("1.0",)),
+    ("pddl", r"public domain dedication and licen[sc]e", ("1.0",)),
+    ("ms-pl", r"microsoft public licen[sc]e", ()),
+    ("ms-rl", r"microsoft reciprocal licen[sc]e", ()),
+    ("bsd", r"(?:[234]-clause )?(?:new |simplified |modified )?bsd(?:[- ]style)? licen[sc]e", ()),
+    ("bsd-2-clause", r"2-clause bsd(?: licen[sc]e)?|bsd[- ]2[- ]clause", ()),
+    ("bsd-3-clause", r"3-clause bsd(?: licen[sc]e)?|bsd[- ]3[- ]clause", ()),
+    ("bsd-4-clause", r"4-clause bsd(?: licen[sc]e)?|bsd[- ]4[- ]clause", ()),
+    ("mit", r"(?:the )?mit(?:/expat|/x11)? licen[sc]e|expat licen[sc]e", ()),
+    ("x11", r"x11 licen[sc]e|x consortium licen[sc]e", ()),
+    ("isc", r"isc licen[sc]e", ()),
+    ("zlib", r"zlib(?:/libpng)? licen[sc]e", ()),
+    ("wtfpl", r"do what the [a-z*]+ you want to public licen[sc]e", ("1.0", "2.0")),
+    ("unlicense", r"the unlicense|released into the public domain by its authors", ()),
+    ("cc0", r"cc0|creative commons zero|public domain dedication", ("1.0",)),
+    ("cc-by", r"cc[- ]by|creative commons attribution", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("cc-by-sa", r"cc[- ]by[- ]sa|creative commons attribution[- ]share ?alike", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("cc-by-nc", r"cc[- ]by[- ]nc|creative commons attribution[- ]non-?commercial", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("cc-by-nd", r"cc[- ]by[- ]nd|creative commons attribution[- ]no ?derivatives", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("cc-by-nc-sa", r"cc[- ]by[- ]nc[- ]sa", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("cc-by-nc-nd", r"cc[- ]by[- ]nc[- ]nd", ("1.0", "2.0", "2.5", "3.0", "4.0")),
+    ("postgresql", r"postgresql licen[sc]e", ()),
+    ("python", r"python software foundation licen[sc]e", ("2.0",)),
+    ("ruby", r"ruby licen[sc]e", ()),
+    ("php", r"php licen[sc]e", ("3.0", "3.01")),
+    ("openssl", r"openssl licen[sc]e", ()),
+    ("ncsa", r"university of illinois/ncsa open source licen[sc]e", ()),
+    ("upl", r"universal permissive licen[sc]e", ("1.0",)),
+    ("vim", r"vim licen[sc]e", ()),
+    ("cecill", r"cecill(?:-[bc])?", ("1.0", "2.0", "2.1")),
+    ("qpl", r"q public licen[sc]e", ("1.0",)),
 )
 #: Rules of no single license.
 GENERAL = (
-    Signature("proprietary", r"all rights reserved", ("rights", "reserved"), 6, 0.3),
-    Signature("proprietary", r"(?:confidential and proprietary|proprietary and confidential)", ("proprietary",), 6, 0.5),
-    Signature("copyright", r"copyright (?:\(c\)|\xc2\xa9)? ?(?:19|20)\d\d", ("copyright",), 7, 0.3),
-    Signature("copyright", r"\xc2\xa9 ?(?:19|20)\d\d", ("©",), 7, 0.3),
-    Signature("public-domain", r"(?:in|into|to) the public domain", ("public", "domain"), 5, 0.5),
-    Signature("no-derivatives", r"no derivative works", ("derivative", "works"), 6, 0.3),
-    Signature("unspecified-license", r"licen[sc]ed under (?:the )?[a-z0-9][a-z0-9 .+-]{1,40}", ("licensed", "under"), 8, 0.2),
-    Signature("unspecified-license", r"see the licen[sc]e file", ("license", "file"), 8, 0.2),
+    Signature("proprietary", r"all rights reserved", (), 6, 0.3),
+    Signature("proprietary", r"(?:confidential and proprietary|proprietary and confidential)", (), 6, 0.5),
+    Signature("copyright", r"copyright (?:\(c\)|\xc2\xa9)? ?(?:19|20)\d\d", (), 7, 0.3),
+    Signature("copyright", r"\xc2\xa9 ?(?:19|20)\d\d", (), 7, 0.3),
+    Signature("public-domain", r"(?:in|into|to) the public domain", (), 5, 0.5),
+    Signature("no-derivatives", r"no derivative works", (), 6, 0.3),
+    Signature("unspecified-license", r"licen[sc]ed under (?:the )?[a-z0-9][a-z0-9 .+-]{1,40}", (), 8, 0.2),
+    Signature("unspecified-license", r"see the licen[sc]e file", (), 8, 0.2),
 )
 
 
 def signatures() -> list[Signature]:
     """All rules, in the order in which they are tried: a few of each license's names, versions, identifier, address and grant."""
     out = []
-    for label, names, keys, versions in LICENSES:
+    for label, names, versions in LICENSES:
         tail = r"(?![a-z0-9])"
         head = r"(?<![a-z0-9])"
         for v in versions:
             short = re.escape(v[:-2]) + r"(?:\.0)?" if v.endswith(".0") else re.escape(v)
-            out.append(Signature(f"{label}-{v}", rf"{head}(?:{names})(?:,| -)?(?: licen[sc]e)?,? ?(?:version |v\.? ?)?{short}(?![.]?[0-9a-z])", keys, 1, 0.9))
-            out.append(Signature(f"{label}-{v}", rf"spdx-license-identifier: ?{re.escape(label)}-{re.escape(v)}(?:-only|-or-later|\+)?{tail}", ("spdx",), 0, 1.0))
-        out.append(Signature(label, rf"spdx-license-identifier: ?{re.escape(label)}{tail}", ("spdx",), 0, 1.0))
-        out.append(Signature(label, rf"https?://[^ ]*/licen[sc]es?/{re.escape(label)}(?:[/.-][0-9.]*)?{tail}", ("licenses",), 2, 0.8))
-        out.append(Signature(label, rf"licen[sc]ed under (?:the )?(?:terms of the )?(?:{names}){tail}", (*keys, "licensed"), 3, 0.85))
-        out.append(Signature(label, rf"{head}(?:{names}){tail}", keys + (("license",) if r"licen[sc]e" in names and "|" not in names else ()), 4, 0.6))
-    return sorted([*out, *GENERAL], key=lambda s: s.priority)
+            out.append(Signature(f"{label}-{v}", rf"{head}(?:{names})(?:,| -)?(?: licen[sc]e)?,? ?(?:version |v\.? ?)?{short}(?![.]?[0-9a-z])", (), 1, 0.9))
+            out.append(Signature(f"{label}-{v}", rf"spdx-license-identifier: ?{re.escape(label)}-{re.escape(v)}(?:-only|-or-later|\+)?{tail}", (), 0, 1.0))
+        out.append(Signature(label, rf"spdx-license-identifier: ?{re.escape(label)}{tail}", (), 0, 1.0))
+        out.append(Signature(label, rf"https?://[^ ]*/licen[sc]es?/{re.escape(label)}(?:[/.-][0-9.]*)?{tail}", (), 2, 0.8))
+        out.append(Signature(label, rf"licen[sc]ed under (?:the )?(?:terms of the )?(?:{names}){tail}", (), 3, 0.85))
+        out.append(Signature(label, rf"{head}(?:{names}){tail}", (), 4, 0.6))
+    return sorted((replace(s, pattern=_spaced(s.pattern)) for s in [*out, *GENERAL]), key=lambda s: s.priority)
+
+
+def _spaced(pattern: str) -> str:
+    """The pattern with any run of white space where it has a space, so that names may be broken by line ends."""
+    kinds = {" ": r"\s+", " ?": r"\s*", "[- ]": r"(?:-|\s+)", "[^ ]": r"[^\s]"}
+    return re.sub(r"\[[^\]]*\]| \??", lambda m: kinds.get(m[0], m[0]), pattern)
+
+
+def needed(pattern: bytes) -> list[frozenset[bytes]]:
+    """What every match of the pattern holds, read off the pattern itself: one piece at least of each set."""
+    return _needed(_parser.parse(pattern))
+
+
+def _needed(parsed) -> list[frozenset[bytes]]:
+    out, run = [], b""
+    for op, value in [*parsed, (None, None)]:
+        if op is _parser.LITERAL:
+            run += bytes([value])
+            continue
+        if len(run) > 1:
+            out.append(frozenset([run]))
+        run = b""
+        if op is _parser.BRANCH:
+            parts = [_needed(p) for p in value[1]]
+            if all(parts):
+                out.append(frozenset().union(*(max(p, key=lambda c: min(map(len, c))) for p in parts)))
+        elif op is _parser.SUBPATTERN:
+            out += _needed(value[3])
+        elif op is _parser.MAX_REPEAT and value[0]:
+            out += _needed(value[2])
+    return out
 
 
 class Scanner:
@@ -134,6 +167,12 @@ class Scanner:
         self.keyword_hashes = self.keyword_hashes[order]
         words = [words[i] for i in order]
         self.gates = [frozenset(words.index(k) for k in s.keywords) for s in rules]
+        pieces = [needed(pattern.pattern) for _, pattern in self.rules]
+        self.pieces = sorted({x for sets in pieces for some in sets for x in some})
+        number = {x: k for k, x in enumerate(self.pieces)}
+        self.by_pieces: dict[tuple, list[int]] = {}  # rules by the sets of pieces that they need
+        for k, sets in enumerate(pieces):
+            self.by_pieces.setdefault(tuple(sorted({tuple(sorted(number[x] for x in some)) for some in sets}, key=len)), []).append(k)
         self.base = [([np.uint64(tk.hash_text(w)) for w in phrase.split()], label) for phrase, label in base]
         # "licence" opens the same gates as "license"
         self.same = {words.index("license")} if "license" in words else set()
@@ -142,9 +181,13 @@ class Scanner:
     def detections(self, text: bytes, keywords: set[int]) -> list[tuple[int, int, Signature]]:
         """Kept spans, best first."""
         found = []
-        for (rule, pattern), gate in zip(self.rules, self.gates, strict=True):
-            if gate <= keywords:
-                found += [(m.start(), m.end(), rule) for m in pattern.finditer(text)]
+        here = [piece in text for piece in self.pieces]
+        for sets, rules in self.by_pieces.items():
+            if all(any(here[x] for x in some) for some in sets):
+                for k in rules:
+                    rule, pattern = self.rules[k]
+                    if self.gates[k] <= keywords:
+                        found += [(m.start(), m.end(), rule) for m in pattern.finditer(text)]
         found.sort(key=lambda d: (d[2].priority, d[0] - d[1], d[0], d[2].label))
         kept: list[tuple[int, int, Signature]] = []
         cells: dict[int, list[tuple[int, int]]] = {}  # spans by the 256-byte cells they touch, so that long texts stay quick
@@ -178,7 +221,7 @@ class Scanner:
             gates.setdefault(t, set()).update(self.same)
         for t in range(len(off) - 1):
             here = places.get(t, [])
-            kept = self.detections(data[off[t] : off[t + 1]].tobytes().lower(), gates[t]) if t in gates else []
+            kept = self.detections(data[off[t] : off[t + 1]].tobytes().lower(), gates.get(t, set()))
             base = sorted({label for _, label in here})
             doubt = (1 - BASE_CONFIDENCE) if here else 1.0
             for label in {d[2].label for d in kept}:

@@ -124,6 +124,23 @@ def test_suppression_and_rule_count():
     assert [d[2].label for d in row[7]] == ["inner", "outer"]  # "same" lies within "outer"; "gated" never ran
 
 
+def test_gates_let_all_matches_through():
+    given = {
+        "released under GPLv3": "gpl-3.0", "Creative Commons Attribution-ShareAlike 4.0": "cc-by-sa-4.0", "creative commons attribution-noncommercial": "cc-by-nc", "creative commons attribution-noderivatives": "cc-by-nd",
+        "creative commons zero": "cc0", "public domain dedication": "cc0", "expat license": "mit", "X Consortium License": "x11", "released into the public domain by its authors": "unlicense", "see http://a.org/license/isc": "isc",
+        "licenced under the zlib licence": "zlib", "Mozilla\n  Public License,\tversion 2.0": "mpl-2.0", "apache2.0": "apache-2.0", "\u00a9 2020": "copyright", "sublicensed under terms": "unspecified-license",
+    }
+    rules = license_scan.signatures()
+    scanner = license_scan.Scanner(rules)
+    for text, label in given.items():
+        data = np.frombuffer(text.encode(), np.uint8)
+        (row,) = scanner.scan(data, np.array([0, len(data)]))
+        assert label in row[5].split(","), text
+    for rule, pattern in scanner.rules:
+        sets = license_scan.needed(pattern.pattern)
+        assert sets and all(any(x in m[0] for x in some) for text in given for m in pattern.finditer(text.encode().lower()) for some in sets), rule
+
+
 # -- 3 --
 
 @pytest.mark.parametrize("head", [1 << 20, 50])
