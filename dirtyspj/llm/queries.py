@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from dirtyspj.llm import decontamination, license_scan, line_dedup, lm_scoring, mixing, near_dedup, quality_rules, token_output, toxicity, url_filters
 from dirtyspj.llm.shared import held_out, table
+from dirtyspj.operators.lineage import scratch_path
 
 TOKENIZER = "word_bpe_49k.json"
 
@@ -40,7 +41,7 @@ def op5_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
-    path = token_output.scratch_path(spark, "tokens")
+    path = scratch_path(spark, "tokens")
     token_output.write(table(spark, sf_dir, "documents"), path, tokenizer_path())
     return token_output.read(spark, path)
 

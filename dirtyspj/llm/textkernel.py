@@ -128,6 +128,12 @@ def runs(data: np.ndarray, off: np.ndarray, table: np.ndarray, cuts: np.ndarray
     return starts, np.flatnonzero(last) + 1, np.searchsorted(starts, off)
 
 
+def gather(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(the bytes of the spans laid end to end, their offsets)."""
+    off = np.concatenate([[0], np.cumsum(ends - starts)])
+    return data[np.arange(off[-1]) + np.repeat(starts - off[:-1], ends - starts)], off
+
+
 def lines(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(starts, ends, first line of each text and the total) of the texts split at newlines; an empty text has one empty line."""
     cut = np.flatnonzero(data == 10)

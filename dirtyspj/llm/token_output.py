@@ -1,15 +1,15 @@
 """Token ids in files of canonical, length-limited Huffman codes.
 
-Texts are dealt out by ranges of their id and sorted, tokenized once, and kept as packed ids. The
-counts of all ids give code lengths (package-merge, at most ``MAX_BITS``); codes follow from the
-lengths alone. A file holds rows of blocks. A block stands by itself: its texts' ids and token
-counts, the bit offset of every ``STRIDE``-th token, and the bits. The offsets let a block be
-decoded from many places at once through one lookup table.
+Texts are dealt out by ranges of their id and sorted, tokenized once, and written as blocks of plain
+ids, compressed, with the counts of the ids beside them. The counts give code lengths (package-merge,
+at most ``MAX_BITS``); codes follow from the lengths alone. Then each block is packed by itself: its
+texts' ids and token counts, a bit offset for every ``STRIDE``-th token, and the bits. The offsets let
+a block be decoded from many places at once through one lookup table.
 
-Layout of a block, little-endian: magic ``HTK1``; uint32 texts, uint64 tokens, uint64 tokens of all
+Layout of a block, little-endian: magic ``HTK2``; uint32 texts, uint64 tokens, uint64 tokens of all
 texts before it, uint32 stride, uint64 payload bytes; int64 id of each text; uint8 whether it has an
-id; uint64 tokens of each text; uint64 bit offsets; payload, most significant bit first. The codes
-are rows (id, bits, n) beside the blocks.
+id; uint64 tokens of each text; uint16 bits from each offset to the next; payload, most significant
+bit first. The codes are rows (id, bits, n) beside the blocks.
 
 A null text is empty. Null ids come first; rows that repeat an id stand side by side. An empty
 table gives no blocks. Texts longer than a block have a block of their own.
@@ -19,22 +19,21 @@ from __future__ import annotations
 
 import os
 import struct
-import uuid
 import zlib
 from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
-from dirtyspj.llm.shared import checkpointed
-from dirtyspj.operators.lineage import release
+from dirtyspj.operators.lineage import remove, scratch_path, shuffles_dropped
 
 _U = np.uint64
-END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 256, 1 << 17
+END_ID, MAX_BITS, STRIDE, BLOCK_TOKENS = 1, 20, 64, 1 << 17
 #: Distinct words whose ids a Python worker remembers, over all its tasks; of more, the half used last stays.
 MEMORY_WORDS = 1 << 20
 HEADER = struct.Struct("<4sIQQIQ")
@@ -56,14 +55,14 @@ def piece_cuts(data: np.ndarray, marks: np.ndarray = _MARK) -> np.ndarray:
     return np.flatnonzero(ends[:-1] & mark[1:] | mark[:-1] & begins[1:]) + 1
 
 
-def only_letters(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """Which words hold nothing but ASCII letters and two-byte letters that begin with 0xC3."""
+def only_letters(data: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Which of the words laid end to end hold nothing but ASCII letters and two-byte letters that begin with 0xC3."""
     letter = _LETTER[data]
     accented = (data[:-1] == 0xC3) & _SECOND[data[1:]]
     letter[:-1] |= accented
     letter[1:] |= accented
     others = np.concatenate([[0], np.cumsum(~letter, dtype=np.int64)])
-    return others[ends] == others[starts]
+    return others[off[1:]] == others[off[:-1]]
 
 
 def _flat(ids: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
@@ -71,6 +70,48 @@ def _flat(ids: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
     return np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes.sum())), sizes
 
 
+class Slots:
+    """Numbers by 64-bit hash, in an open table at most a quarter full; all operations take whole arrays."""
+
+    def __init__(self, n: int = 0):
+        self.mask = (1 << max(12, (4 * n).bit_length())) - 1
+        self.keys, self.values, self.n = np.zeros(self.mask + 1, _U), np.full(self.mask + 1, -1, np.int32), 0
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each hash, -1 where it is not here."""
+        at = (hashes & _U(self.mask)).astype(np.int64)
+        out = self.values[at]
+        live = np.flatnonzero((out >= 0) & (self.keys[at] != hashes))
+        at = at[live]
+        while len(live):
+            at = (at + 1) & self.mask
+            found = self.values[at]
+            out[live] = found
+            on = (found >= 0) & (self.keys[at] != hashes[live])
+            live, at = live[on], at[on]
+        return out
+
+    def put(self, hashes: np.ndarray, values: np.ndarray) -> None:
+        """Distinct hashes that are not here yet, with distinct numbers."""
+        if 4 * (self.n + len(hashes)) > self.mask:
+            held = np.flatnonzero(self.values >= 0)
+            keys, numbers = self.keys[held], self.values[held]
+            self.__init__(2 * (self.n + len(hashes)))
+            self.put(keys, numbers)
+        self.n += len(hashes)
+        at = (hashes & _U(self.mask)).astype(np.int64)
+        while len(hashes):
+            free = self.values[at] < 0
+            self.keys[at[free]], self.values[at[free]] = hashes[free], values[free]
+            rest = ~(free & (self.values[at] == values))  # of several that wanted one place the last has it
+            hashes, values, at = hashes[rest], values[rest], (at[rest] + 1) & self.mask
+
+
+def _grown(array: np.ndarray, n: int) -> np.ndarray:
+    """The array with room for n entries at least."""
+    return array if n <= len(array) else np.concatenate([array, np.zeros(max(n, 2 * len(array)) - len(array), array.dtype)])
+
+
 class WordEncoder:
     """Ids of whole texts. Where white space only separates, each distinct word is tokenized once, cut
     at punctuation and with A-Z as a-z where probes show that the tokenizer treats them so."""
@@ -102,20 +143,30 @@ class WordEncoder:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def forget(self) -> None:
-        self.keys, self.entry = np.zeros(0, _U), np.zeros(0, np.int64)  # sorted hashes of words, and where their ids are
-        self.pool, self.begin, self.used, self.clock = np.zeros(0, np.uint32), np.zeros(1, np.int64), np.zeros(0, np.int64), 0
+        self.slots, self.words, self.clock = Slots(), 0, 0
+        self.pool, self.begin, self.used, self.hashes = np.zeros(1 << 12, np.uint32), np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int32), np.zeros(1 << 12, _U)
 
     def _trim(self) -> None:
         """Keeps the half of the words that were used last."""
-        live = np.sort(np.argsort(-self.used, kind="stable")[: MEMORY_WORDS // 2])
-        sizes = np.diff(self.begin)[live]
+        live = np.sort(np.argsort(-self.used[: self.words], kind="stable")[: MEMORY_WORDS // 2])
+        sizes = self.begin[live + 1] - self.begin[live]
         begin = np.concatenate([[0], np.cumsum(sizes)])
         self.pool = self.pool[np.arange(begin[-1]) + np.repeat(self.begin[live] - begin[:-1], sizes)]
-        moved = np.full(len(self.used), -1)
-        moved[live] = np.arange(len(live))
-        self.begin, self.used = begin, self.used[live]
-        stays = moved[self.entry] >= 0
-        self.keys, self.entry = self.keys[stays], moved[self.entry[stays]]
+        self.begin, self.used, self.hashes, self.words = begin, self.used[live], self.hashes[live], len(live)
+        self.slots = Slots(self.words)
+        self.slots.put(self.hashes, np.arange(self.words, dtype=np.int32))
+
+    def _learn(self, hashes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Takes in new words; their numbers."""
+        numbers = np.arange(self.words, self.words + len(hashes), dtype=np.int32)
+        end = int(self.begin[self.words])
+        self.words += len(hashes)
+        self.pool, self.begin, self.used, self.hashes = _grown(self.pool, end + len(flat)), _grown(self.begin, self.words + 1), _grown(self.used, self.words), _grown(self.hashes, self.words)
+        self.pool[end : end + len(flat)] = flat
+        self.begin[numbers + 1] = end + np.cumsum(sizes)
+        self.hashes[numbers] = hashes
+        self.slots.put(hashes, numbers)
+        return numbers
 
     def encode(self, data: np.ndarray, off: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(all ids with the end id after each text, tokens of each text)."""
@@ -133,11 +184,12 @@ class WordEncoder:
     def _hashes(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Of the words; words with characters of the tokenizer's own marks are told apart by case."""
         hashes = tk.span_hashes(tk.prefix_sums(data, fold=self.folds), starts, ends)
-        special = self.special[data]
-        if self.folds and special.any():
-            marks = np.concatenate([[0], np.cumsum(special, dtype=np.int64)])
-            some = np.flatnonzero(marks[ends] > marks[starts])
-            hashes[some] = ~tk.span_hashes(tk.prefix_sums(data, fold=False), starts[some], ends[some])
+        special = np.flatnonzero(self.special[data]) if self.folds else ()
+        if len(special):
+            some = np.unique(np.searchsorted(starts, special, "right") - 1)
+            some = some[some >= 0]
+            marked, off = tk.gather(data, starts[some], ends[some])
+            hashes[some] = ~tk.span_hashes(tk.prefix_sums(marked, fold=False), off[:-1], off[1:])
         return hashes
 
     def _new_words(self, texts: list[str], letters: int) -> tuple[np.ndarray, np.ndarray]:
@@ -145,7 +197,7 @@ class WordEncoder:
         as one text and cut where an id ends a word."""
         parts, sizes = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
         if letters and self.ends.any():
-            flat, _ = _flat(self._ids([" ".join(texts[k : min(letters, k + 64)]) for k in range(0, letters, 64)]))
+            flat, _ = _flat(self._ids([" ".join(texts[k : min(letters, k + 256)]) for k in range(0, letters, 256)]))
             last = np.flatnonzero(self.ends[flat])
             if len(last) == letters and last[-1] == len(flat) - 1:
                 parts.append(flat)
@@ -156,32 +208,28 @@ class WordEncoder:
 
     def _by_word(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         starts, ends, first = tk.runs(data, off, tk.NONSPACE, piece_cuts(data, self.mark) if self.by_piece else None)
-        distinct, where, which = np.unique(self._hashes(data, starts, ends), return_index=True, return_inverse=True)
-        if len(self.used) > MEMORY_WORDS:
+        hashes = self._hashes(data, starts, ends)
+        if self.words > MEMORY_WORDS:
             self._trim()
-        at, there = tk.find(self.keys, distinct)
-        entry = np.where(there, self.entry[at] if len(self.entry) else 0, 0)
-        new = np.flatnonzero(~there)
-        if len(new):
-            raw, words = data.tobytes(), where[new]
-            whole = only_letters(data, starts[words], ends[words])
-            new = np.concatenate([new[whole], new[~whole]])
-            words = where[new]
-            texts = [raw[s:e].decode() for s, e in zip(starts[words].tolist(), ends[words].tolist(), strict=True)]
-            flat, sizes = self._new_words(texts, int(whole.sum()))
-            entry[new] = np.arange(len(self.used), len(self.used) + len(new))
-            self.pool = np.concatenate([self.pool, flat])
-            self.begin = np.concatenate([self.begin, self.begin[-1] + np.cumsum(sizes)])
-            self.used = np.concatenate([self.used, np.zeros(len(new), np.int64)])
-            keys, entries = np.concatenate([self.keys, distinct[new]]), np.concatenate([self.entry, entry[new]])
-            order = np.argsort(keys)
-            self.keys, self.entry = keys[order], entries[order]
+        entry = self.slots.find(hashes)
+        missing = np.flatnonzero(entry < 0)
+        if len(missing):
+            fresh, where, which = np.unique(hashes[missing], return_index=True, return_inverse=True)
+            words = missing[where]
+            spelled, cut = tk.gather(data, starts[words], ends[words])
+            whole = only_letters(spelled, cut)
+            order = np.concatenate([np.flatnonzero(whole), np.flatnonzero(~whole)])
+            raw = spelled.tobytes()
+            texts = [raw[s:e].decode() for s, e in zip(cut[order].tolist(), cut[order + 1].tolist(), strict=True)]
+            numbers = np.empty(len(fresh), np.int32)
+            numbers[order] = self._learn(fresh[order], *self._new_words(texts, int(whole.sum())))
+            entry[missing] = numbers[which]
         self.clock += 1
         self.used[entry] = self.clock
-        entry = entry[which]
-        sizes = self.begin[entry + 1] - self.begin[entry]
+        begin = self.begin[entry]
+        sizes = self.begin[entry + 1] - begin
         done = np.concatenate([[0], np.cumsum(sizes)])
-        flat = self.pool[np.arange(done[-1]) + np.repeat(self.begin[entry] - done[:-1], sizes)]
+        flat = self.pool[np.arange(done[-1]) + np.repeat(begin - done[:-1], sizes)]
         return flat, done[first[1:]] - done[first[:-1]]
 
 
@@ -271,19 +319,59 @@ class Code:
         return out[:n]
 
 
-def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(part, id, ids, n) in ascending order of id over the parts; ids as ``shrink`` packs them."""
+IDS = "part int, number int, before bigint, n bigint, docs binary, ids binary, counts binary"
+
+
+def tokenized(docs: DataFrame, tokenizer_path: str, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text", block_tokens: int = BLOCK_TOKENS) -> DataFrame:
+    """Blocks of whole texts in ascending order of id over (part, number), and a row of id counts for each part.
+
+    before: tokens of the part's blocks before; docs: ids, whether there is one, and token counts; ids and
+    counts as ``shrink`` packs them.
+    """
 
     def run(batches):
-        encoder = encoder_for(tokenizer_path)
+        part = TaskContext.get().partitionId()
+        encoder, seen = encoder_for(tokenizer_path), np.zeros(0, np.int64)
+        number = before = held = 0
+        known, names, sizes, lists = [], [], [], []
+
+        def row(number, before, n, docs, ids, counts):
+            columns = [pa.array([x], k) for x, k in ((part, pa.int32()), (number, pa.int32()), (before, pa.int64()), (n, pa.int64()), (docs, pa.binary()), (ids, pa.binary()), (counts, pa.binary()))]
+            return pa.RecordBatch.from_arrays(columns, ["part", "number", "before", "n", "docs", "ids", "counts"])
+
+        def flush():
+            docs = b"".join(np.concatenate(x).tobytes() for x in (names, known, sizes))
+            return row(number, before, held, docs, shrink(np.concatenate(lists)), None)
+
         for batch in batches:
             for lo, hi, data, off in tk.chunks(batch.column(1)):
                 ids, counts = encoder.encode(data, off, end_id)
-                cut = np.concatenate([[0], np.cumsum(counts)])
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([shrink(ids[cut[t] : cut[t + 1]]) for t in range(hi - lo)], pa.binary()), pa.array(counts)], ["id", "ids", "n"])
+                n = np.bincount(ids)
+                seen = _grown(seen, len(n))
+                seen[: len(n)] += n
+                named = batch.column(0)[lo:hi]
+                there, named = named.is_valid().to_numpy(zero_copy_only=False), named.fill_null(0).to_numpy()
+                cut, a = np.concatenate([[0], np.cumsum(counts)]), 0
+                while a < hi - lo:
+                    b = min(hi - lo, max(a + 1, int(np.searchsorted(cut, cut[a] + block_tokens - held))))
+                    known.append(there[a:b].astype(np.uint8))
+                    names.append(named[a:b].astype("<i8"))
+                    sizes.append(counts[a:b].astype("<u8"))
+                    lists.append(ids[cut[a] : cut[b]])
+                    held += int(cut[b] - cut[a])
+                    a = b
+                    if held >= block_tokens:
+                        yield flush()
+                        number, before, held = number + 1, before + held, 0
+                        known, names, sizes, lists = [], [], [], []
+        if sizes:
+            yield flush()
+        some = np.flatnonzero(seen)
+        if len(some):
+            yield row(-1, before, 0, some.astype("<u4").tobytes(), None, zstandard.compress(seen[some].astype("<i8").tobytes(), 1))
 
     ranged = docs.select(F.col(id_col).cast("bigint").alias("id"), text_col).repartitionByRange("id").sortWithinPartitions("id")
-    return checkpointed(ranged.mapInArrow(run, "id bigint, ids binary, n bigint")).withColumn("part", F.spark_partition_id())
+    return ranged.mapInArrow(run, IDS)
 
 
 def shrink(ids: np.ndarray) -> bytes:
@@ -296,83 +384,69 @@ def grow(packed: bytes) -> np.ndarray:
     return np.frombuffer(zstandard.decompress(packed[1:]), f"<u{packed[0]}")
 
 
-def id_counts(tokens: DataFrame) -> dict[int, int]:
+def id_counts(blocks: DataFrame) -> dict[int, int]:
     """How often each id occurs; as many numbers as the vocabulary has ids."""
 
     def run(batches):
         total = np.zeros(0, np.int64)
         for batch in batches:
-            column = batch.column(1)
-            for lo in range(0, len(column), 256):
-                n = np.bincount(np.concatenate([grow(x) for x in column[lo : lo + 256].to_pylist()]).astype(np.int64))
-                if len(n) > len(total):
-                    n, total = total, n
-                total[: len(n)] += n
+            for ids, counts in zip(batch.column(0), batch.column(1), strict=True):
+                ids = np.frombuffer(ids.as_py(), "<u4")
+                total = _grown(total, int(ids[-1]) + 1)
+                total[ids] += np.frombuffer(zstandard.decompress(counts.as_py()), "<i8")
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], ["id", "n"])
 
-    rows = tokens.select("id", "ids").mapInArrow(run, "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).collect()
+    rows = blocks.where("number = -1").select("docs", "counts").mapInArrow(run, "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).collect()
     return {r["id"]: r["n"] for r in rows}
 
 
-def pack_block(code: Code, ids: list, lists: list[np.ndarray], start: int, stride: int = STRIDE) -> bytes:
-    flat = np.concatenate(lists)
-    payload, offsets = code.pack(flat, stride)
-    head = HEADER.pack(b"HTK1", len(ids), len(flat), start, stride, len(payload))
-    return b"".join([head, np.array([i or 0 for i in ids], "<i8").tobytes(), np.array([i is not None for i in ids], np.uint8).tobytes(), np.array([len(x) for x in lists], "<u8").tobytes(), offsets.astype("<u8").tobytes(), payload])
+def pack_block(code: Code, docs: bytes, ids: np.ndarray, start: int, stride: int = STRIDE) -> bytes:
+    payload, offsets = code.pack(ids, stride)
+    head = HEADER.pack(b"HTK2", len(docs) // 17, len(ids), start, stride, len(payload))
+    return b"".join([head, docs, np.diff(offsets, prepend=0).astype("<u2").tobytes(), payload])
 
 
-def unpack_block(code: Code, block: bytes) -> tuple[list, np.ndarray, int, np.ndarray]:
-    """(ids of the texts, tokens of each, tokens before the block, all token ids)."""
+def unpack_block(code: Code, block: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, int, np.ndarray]:
+    """(ids of the texts, whether each has one, tokens of each, tokens before the block, all token ids)."""
     magic, n, tokens, start, stride, size = HEADER.unpack_from(block)
-    if magic != b"HTK1":
+    if magic != b"HTK2":
         raise ValueError("not a block of token ids")
     at = HEADER.size
     ids = np.frombuffer(block, "<i8", n, at)
-    known = np.frombuffer(block, np.uint8, n, at := at + 8 * n)
+    known = np.frombuffer(block, np.uint8, n, at := at + 8 * n).astype(bool)
     counts = np.frombuffer(block, "<u8", n, at := at + n).astype(np.int64)
     marks = -(-tokens // stride)
-    offsets = np.frombuffer(block, "<u8", marks, at := at + 8 * n)
-    payload = block[at + 8 * marks : at + 8 * marks + size]
-    return [i if k else None for i, k in zip(ids.tolist(), known.tolist(), strict=True)], counts, start, code.unpack(payload, offsets, tokens, stride)
+    offsets = np.cumsum(np.frombuffer(block, "<u2", marks, at := at + 8 * n), dtype=np.int64)
+    payload = block[at + 2 * marks : at + 2 * marks + size]
+    return ids, known, counts, start, code.unpack(payload, offsets, tokens, stride)
 
 
 def write(docs: DataFrame, path: str, tokenizer_path: str, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text", block_tokens: int = BLOCK_TOKENS) -> None:
     """Writes ``path``/blocks and ``path``/codes."""
     spark = docs.sparkSession
-    tokens = tokenized(docs, tokenizer_path, end_id, id_col, text_col)
-    release(spark)  # the shuffled texts are not needed beside the files
+    plain = scratch_path(spark, "ids")
+    with shuffles_dropped(spark):
+        tokenized(docs, tokenizer_path, end_id, id_col, text_col, block_tokens).write.option("compression", "none").option("parquet.block.size", 1 << 24).parquet(plain)
+    tokens = spark.read.schema(IDS).parquet(plain)
     counts = id_counts(tokens)
     lengths = code_lengths(counts)
     spark.createDataFrame([(s, k, counts[s]) for s, k in sorted(lengths.items())], "id bigint, bits int, n bigint").coalesce(1).write.parquet(f"{path}/codes")
-    per_part = {r["part"]: r["n"] for r in tokens.groupBy("part").agg(F.sum("n").alias("n")).collect()}  # one number a partition
+    blocks = tokens.where("number >= 0")
+    per_part = {r["part"]: r["n"] for r in blocks.groupBy("part").agg(F.sum("n").alias("n")).collect()}  # one number a partition
     parts = sorted(per_part)
-    release(spark)
-    before = dict(zip(parts, accumulate((per_part[p] for p in parts), initial=0), strict=False))
-    shared = spark.sparkContext.broadcast((Code(lengths), before))
+    shared = spark.sparkContext.broadcast((Code(lengths), dict(zip(parts, accumulate((per_part[p] for p in parts), initial=0), strict=False))))
 
     def run(batches):
         code, starts = shared.value
-        part, start, number, ids, lists, held = None, 0, 0, [], [], 0
-
-        def flush():
-            return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([number], pa.int32()), pa.array([pack_block(code, ids, lists, start)], pa.binary())], ["part", "number", "block"])
-
         for batch in batches:
-            for k in range(batch.num_rows):
-                if part is None:
-                    part = batch.column(0)[k].as_py()
-                    start = starts[part]
-                ids.append(batch.column(1)[k].as_py())
-                lists.append(grow(batch.column(2)[k].as_py()).astype(np.int64))
-                held += len(lists[-1])
-                if held >= block_tokens:
-                    yield flush()
-                    start, number, ids, lists, held = start + held, number + 1, [], [], 0
-        if ids:
-            yield flush()
+            for part, number, before, texts, ids in zip(*(batch.column(k) for k in range(5)), strict=True):
+                block = pack_block(code, texts.as_py(), grow(ids.as_py()), starts[part.as_py()] + before.as_py())
+                yield pa.RecordBatch.from_arrays([pa.array([part.as_py()], pa.int32()), pa.array([number.as_py()], pa.int32()), pa.array([block], pa.binary())], ["part", "number", "block"])
 
-    tokens.select("part", "id", "ids").mapInArrow(run, "part int, number int, block binary").write.option("compression", "none").parquet(f"{path}/blocks")
+    packed = blocks.select("part", "number", "before", "docs", "ids").mapInArrow(run, "part int, number int, block binary")
+    packed.write.option("compression", "none").option("parquet.block.size", 1 << 24).parquet(f"{path}/blocks")
+    remove(spark, plain)
 
 
 def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
@@ -383,20 +457,13 @@ def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
     def run(batches):
         for batch in batches:
             for block in batch.column(0):
-                ids, counts, start, flat = unpack_block(shared.value, block.as_py())
+                ids, known, counts, start, flat = unpack_block(shared.value, block.as_py())
                 ends = np.cumsum(counts)
-                lists = np.split(flat, ends[:-1])
-                out = [pa.array(ids, pa.int64()), pa.array(start + ends - counts), pa.array(counts), pa.array([zlib.crc32(x.astype("<u4").tobytes()) for x in lists], pa.int64())]
+                raw = memoryview(flat.astype("<u4")).cast("B")
+                crcs = [zlib.crc32(raw[4 * a : 4 * b]) for a, b in zip((ends - counts).tolist(), ends.tolist(), strict=True)]
+                out = [pa.array(ids, pa.int64(), mask=~known), pa.array(start + ends - counts), pa.array(counts), pa.array(crcs, pa.int64())]
                 if with_ids:
-                    out.append(pa.array([x.astype(np.int64) for x in lists], pa.list_(pa.int64())))
+                    out.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]), pa.int32()), pa.array(flat.astype(np.int64))))
                 yield pa.RecordBatch.from_arrays(out, ["doc_id", "start", "n_tokens", "ids_crc32", "ids"][: len(out)])
 
     return spark.read.parquet(f"{path}/blocks").select("block").mapInArrow(run, "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + (", ids array<bigint>" if with_ids else ""))
-
-
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A new folder beside the checkpoints, which all executors share."""
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        checkpointed(spark.range(1))
-    return f"{sc._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4().hex}"
