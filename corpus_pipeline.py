@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from dirtyspj.llm import decontamination, mixing, near_dedup, token_output, toxicity
 from dirtyspj.llm.queries import tokenizer_path
 from dirtyspj.llm.shared import table
+from dirtyspj.operators.lineage import scratch_path
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -31,7 +32,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    path = token_output.scratch_path(spark, "tokens")
+    path = scratch_path(spark, "tokens")
     token_output.write(docs, path, tokenizer_path())
     return token_output.read(spark, path)
 
@@ -50,7 +51,7 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        path = token_output.scratch_path(spark, name)
+        path = scratch_path(spark, name)
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
     return docs

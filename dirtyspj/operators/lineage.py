@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 from contextlib import contextmanager
@@ -51,9 +50,3 @@ def checkpointed(df: DataFrame) -> DataFrame:
     shared_folder(spark)
     with shuffles_dropped(spark):
         return df.checkpoint()
-
-
-def release(spark: SparkSession) -> None:
-    """Lets Spark's cleaner drop shuffle files of plans that nothing refers to any more; else they stay until the driver happens to collect its garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
