@@ -6,14 +6,17 @@ counts come from the whole training part:
 1. Word counts are summed exactly by hash and kept as a table. Its most frequent part, of a bounded
    number of entries, is sent to all executors; counts of the other words are joined to the texts
    which hold them.
-2. Pairs of consecutive tokens, and words beyond that part, are counted exactly, in runs of 64-bit keys packed by segment of the
-   hash space. The owner of a segment turns each count c into its level 1 + floor(log_b c) and sets
-   the bits of the key at all levels up to it. The segments' bits make one filter whose size depends
-   on the number of training tokens up to a fixed bound; more pairs raise its error rate, not its size.
-3. A text is scored by probing its pairs' keys level by level until one is missing. The level gives
-   the pair's count c', and the probability is (c' - D)/c(h) + g P(w), with P the add-a-half word
-   probability, D the discount for c' from the counts of counts of all pairs, and g the share of
-   discounted mass among histories as frequent as h.
+2. Pairs of consecutive tokens, and words beyond that part, are counted exactly, in runs of 64-bit keys
+   packed by segment of the hash space. The owner of a segment turns each count c into its level
+   1 + floor(log_b c) and enters the key at all levels up to it. A segment's bits grow with its entries,
+   so the share of wrong answers is the same however large the training part is.
+3. A text is scored by probing its pairs' keys level by level until one is missing or the greatest level
+   is reached. The level gives the pair's count c', and the probability is (c' - D)/c(h) + g P(w), with c(h) the history's count, exact or from its own level, P
+   the add-a-half word probability, D the discount for c' from the counts of counts of all pairs, and g the
+   share of discounted mass among histories as frequent as h.
+
+A filter of up to ``BROADCAST_BITS`` is sent to all executors. A larger one stays where it is: runs of
+texts send their distinct keys to the segments and get levels back. Both ways give the same scores.
 
 A null text is empty and has just its end token. Empty tables give no rows. Rows are scored
 one by one; repeated rows count as often as they stand in the training part.
@@ -21,11 +24,15 @@ one by one; repeated rows count as often as they stand in the training part.
 
 from __future__ import annotations
 
+import io
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -34,9 +41,10 @@ from dirtyspj.llm.shared import checkpointed, held_out, shuffle_width
 
 _U = np.uint64
 BASE = 1.5
-PROBES = 3
-#: Filter bits for each training token, and their bounds as powers of 2.
-BITS_PER_TOKEN, LEAST_BITS, MOST_BITS = 4, 20, 32
+#: Filter bits for each entry, which is a key at a level.
+BITS_PER_ENTRY = 10
+#: Bits of a filter that is sent to all executors, and about as many that one task of the other way holds.
+BROADCAST_BITS, PART_BITS = 1 << 30, 1 << 29
 #: Words sent to all executors with their counts, 16 bytes each.
 HEAD_WORDS = 1 << 21
 #: Keys that a task gathers before it sends them, and training tokens for each segment.
@@ -74,17 +82,26 @@ class Words:
     total: int
     distinct: int
     texts: int
+    _slots: tk.Slots | None = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"_slots": None}
 
     def count(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(counts, whether they are known here)."""
-        at, there = tk.find(self.hashes, hashes)
+        if self._slots is None:
+            self._slots = tk.Slots(len(self.hashes))
+            self._slots.put(self.hashes, np.arange(len(self.hashes), dtype=np.int32))
+        at = self._slots.find(hashes)
+        there = at >= 0
         return np.where(there, self.counts[at] if len(self.counts) else 0, 0), there
 
-    def classes(self, history: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(counts of histories, their class): the class is 1 + the binary logarithm of the count, 0 if it isn't here."""
-        n, there = self.count(history)
-        n = np.where(history == START, self.texts, n)
-        return n, np.where(n > 0, np.frexp(n.astype(np.float64))[1], 0).astype(np.int64)
+    def before(self, counts: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """Counts of the tokens' histories from the tokens' own."""
+        n = np.empty_like(counts)
+        n[1:] = counts[:-1]
+        n[first[:-1]] = self.texts
+        return n
 
 
 def pair_keys(history: np.ndarray, token: np.ndarray, klass: np.ndarray) -> np.ndarray:
@@ -188,76 +205,105 @@ def level_values(most: int = 64) -> np.ndarray:
     return np.array(out)
 
 
-def _bits(keys: np.ndarray, level: int, segments: int, per_segment: int) -> list[np.ndarray]:
-    """The filter's bits of keys at a level: a segment's bits stand together."""
+def _places(keys: np.ndarray, level: int, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(word within the key's segment, three bits of it) for keys at a level; sizes: words of their segments."""
     h = tk.mix(keys + _U((level * 0xD1B54A32D192ED03) & (1 << 64) - 1))
-    base = segment_of(keys, segments) * per_segment
-    return [base + (h >> _U(20 * i) & _U(per_segment - 1)).astype(np.int64) for i in range(PROBES)]
+    one, six = _U(1), _U(63)
+    return ((h >> _U(32)) * sizes >> _U(32)).astype(np.int64), one << (h & six) | one << (h >> _U(6) & six) | one << (h >> _U(12) & six)
+
+
+@dataclass
+class Filter:
+    """Consecutive segments of the filter from number ``low`` on: their words, and where each begins."""
+
+    words: np.ndarray
+    begin: np.ndarray
+    segments: int
+    top: int
+    low: int = 0
+
+    @staticmethod
+    def filled(keys: np.ndarray, levels: np.ndarray) -> np.ndarray:
+        """The words of one segment."""
+        size = max(1, -(-int(levels.sum()) * BITS_PER_ENTRY // 64))
+        words = np.zeros(size, _U)
+        for q in range(1, int(levels.max(initial=0)) + 1):
+            some = keys[levels >= q]
+            at, mask = _places(some, q, np.full(len(some), size, _U))
+            np.bitwise_or.at(words, at, mask)
+        return words
+
+    def levels(self, keys: np.ndarray) -> np.ndarray:
+        """By probing level after level."""
+        out = np.zeros(len(keys), np.uint8)
+        segment = segment_of(keys, self.segments) - self.low
+        begin, sizes = self.begin[segment], np.diff(self.begin).astype(_U)[segment]
+        live = np.flatnonzero(sizes)
+        for q in range(1, self.top + 1):
+            at, mask = _places(keys[live], q, sizes[live])
+            live = live[self.words[begin[live] + at] & mask == mask]
+            if not len(live):
+                break
+            out[live] = q
+        return out
 
 
 @dataclass
 class Model:
+    """All but the filter."""
+
     words: Words
-    filter: np.ndarray  # bytes
     segments: int
-    per_segment: int
+    top: int
     discounts: np.ndarray  # for counts 1, 2 and from 3 on
     spare: np.ndarray  # discounted mass by class of history
 
-    def pair_counts(self, keys: np.ndarray) -> np.ndarray:
-        """Counts by probing level after level."""
-        level = np.zeros(len(keys), np.int64)
-        live, q = np.arange(len(keys)), 0
-        while len(live):
-            q += 1
-            seen = np.ones(len(live), bool)
-            for at in _bits(keys[live], q, self.segments, self.per_segment):
-                seen &= (self.filter[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)
-            live = live[seen]
-            level[live] = q
-        return level_values(int(level.max(initial=0)) + 2)[level]
-
-    def log10(self, tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """log10 probability of each token after the one before it."""
+    def score(self, data: np.ndarray, off: np.ndarray, levels: Callable[[np.ndarray], np.ndarray]) -> tuple:
+        """(tokens, first of each text, whether each is a known word, its log10 probability alone, and after the token before it)."""
+        tokens, first = token_stream(data, off)
         counts, there = self.words.count(tokens)
-        rare = np.flatnonzero(~there)
-        counts = counts.astype(np.float64)
-        counts[rare] = self.pair_counts(pair_keys(np.full(len(rare), ALONE), tokens[rare], np.full(len(rare), ALONE_CLASS)))
-        single = (counts + 0.5) / (self.words.total + 0.5 * (self.words.distinct + 1))
-        history = histories(tokens, first)
-        times, klass = self.words.classes(history)
-        pair = self.pair_counts(pair_keys(history, tokens, klass))
-        times = np.where(times > 0, times, np.maximum(pair, 1.0))
+        keys, rare, klass = self.keys(tokens, first, counts, there)
+        values = level_values(self.top + 2)[levels(keys)]
+        pair, alone = values[: len(tokens)], counts.astype(np.float64)
+        alone[rare] = values[len(tokens) :]
+        floor = self.words.total + 0.5 * (self.words.distinct + 1)
+        times = np.maximum(self.words.before(alone, first), 1.0)
         pair = np.minimum(pair, times)
         discount = self.discounts[np.clip(pair.astype(np.int64), 0, 3)]
-        return np.log10(np.minimum(1.0, np.maximum(pair - discount, 0.0) / times + self.spare[klass] * single))
+        after = np.log10(np.minimum(1.0, np.maximum(pair - discount, 0.0) / times + self.spare[klass] * (alone + 0.5) / floor))
+        return tokens, first, there, np.log10((counts + 0.5) / floor), after
 
+    def keys(self, tokens: np.ndarray, first: np.ndarray, counts: np.ndarray, there: np.ndarray) -> tuple:
+        """(keys of all pairs, then of the words not in the head; those words; classes of histories).
+
+        A history's class is 1 + the binary logarithm of its count, 0 if it isn't in the head.
+        """
+        times = self.words.before(counts, first)
+        klass = np.where(times > 0, np.frexp(times.astype(np.float64))[1], 0).astype(np.int64)
+        rare = np.flatnonzero(~there)
+        alone = pair_keys(np.full(len(rare), ALONE), tokens[rare], np.full(len(rare), ALONE_CLASS))
+        return np.concatenate([pair_keys(histories(tokens, first), tokens, klass), alone]), rare, klass
 
-def learn(training: DataFrame, text_col: str = "text", head_words: int = HEAD_WORDS) -> tuple[Model, DataFrame, int]:
-    """(the model, the table of all words, the count from which on the model holds them)."""
+    def keys_of(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
+        tokens, first = token_stream(data, off)
+        return self.keys(tokens, first, *self.words.count(tokens))[0]
+
+
+SEGMENT = "segment int, top int, n bigint, words binary, stats array<bigint>"
+
+
+def learn(training: DataFrame, text_col: str = "text", head_words: int = HEAD_WORDS) -> tuple[Model, DataFrame, DataFrame, int]:
+    """(the model, the filter's segments, the table of all words, the count from which on the model holds them)."""
     spark = training.sparkSession
     texts = training.count()
     width = shuffle_width(spark)
     words = checkpointed(word_table(training, _segments(0, width), text_col))
     head, least = head_of(words, texts, head_words)
-    bits = min(MOST_BITS, max(LEAST_BITS, math.ceil(math.log2(max(1, BITS_PER_TOKEN * head.total)))))
-    segments = min(1 << bits - 10, _segments(head.total, width))
-    per_segment = (1 << bits) // segments
-    shared = spark.sparkContext.broadcast(head)
-
-    def pairs(data, off):
-        tokens, first = token_stream(data, off)
-        history = histories(tokens, first)
-        rare = tokens[~shared.value.count(tokens)[1]]
-        alone = pair_keys(np.full(len(rare), ALONE), rare, np.full(len(rare), ALONE_CLASS))
-        return np.concatenate([pair_keys(history, tokens, shared.value.classes(history)[1]), alone])
+    segments = _segments(head.total, width)
+    bare = spark.sparkContext.broadcast(Model(head, segments, 0, np.zeros(4), np.zeros(64)))
 
     def fill(segment, keys, counts):
-        own = np.zeros(per_segment, bool)
         q = levels(counts)
-        for level in range(1, int(q.max(initial=0)) + 1):
-            for at in _bits(keys[q >= level], level, segments, per_segment):
-                own[at - segment * per_segment] = True
         klass = (keys >> _U(KEY_BITS)).astype(np.int64)
         few = np.minimum(counts, 5)
         stats = np.zeros((64, 7), np.int64)
@@ -265,56 +311,134 @@ def learn(training: DataFrame, text_col: str = "text", head_words: int = HEAD_WO
             stats[:, c] = np.bincount(klass[few == c], minlength=64)
         stats[:, 6] = np.bincount(klass, weights=counts, minlength=64)
         stats[ALONE_CLASS] = 0
-        return pa.table([pa.array([segment], pa.int32()), tk.packed([np.packbits(own, bitorder="little")]), pa.array([stats.reshape(-1).tolist()], pa.list_(pa.int64()))], ["segment", "bits", "stats"])
-
-    runs = training.select(text_col).mapInArrow(lambda b: _runs(b, pairs, segments), RUNS)
-    rows = _summed(runs, spark, fill, "segment int, bits binary, stats array<bigint>").toArrow()  # at most 2**MOST_BITS bits
-    filled = np.zeros((segments, per_segment // 8), np.uint8)
-    stats = np.zeros((64, 7), np.int64)
-    for segment, own, s in zip(*(rows.column(i) for i in range(3)), strict=True):
-        filled[segment.as_py()] = np.frombuffer(own.as_py(), np.uint8)
-        stats += np.array(s.as_py()).reshape(64, 7)
+        own = Filter.filled(keys, q)
+        return pa.table([pa.array([segment], pa.int32()), pa.array([int(q.max(initial=0))], pa.int32()), pa.array([len(own)]), tk.packed([own]), pa.array([stats.reshape(-1).tolist()], pa.list_(pa.int64()))], ["segment", "top", "n", "words", "stats"])
+
+    runs = training.select(text_col).mapInArrow(lambda b: _runs(b, lambda data, off: bare.value.keys_of(data, off), segments), RUNS)
+    rows = checkpointed(_summed(runs, spark, fill, SEGMENT))
+    sums = rows.select("top", F.posexplode("stats").alias("k", "x")).groupBy("k").agg(F.sum("x").alias("x"), F.max("top").alias("top")).collect()  # 448 numbers
+    stats = np.zeros(64 * 7, np.int64)
+    stats[[r["k"] for r in sums]] = [r["x"] for r in sums]
+    stats = stats.reshape(64, 7)
     n = stats[:, 1:5].sum(axis=0).astype(float)
     y = n[0] / (n[0] + 2 * n[1]) if n[0] and n[1] else 0.75
     discounts = np.array([0.0, *(min(max(c - (c + 1) * y * n[c] / n[c - 1], 0.3 * c), 0.999 * c) if n[c - 1] else 0.75 * c for c in (1, 2, 3))])
     lost = stats[:, 1] * discounts[1] + stats[:, 2] * discounts[2] + stats[:, 3:6].sum(axis=1) * discounts[3]
     spare = np.where(stats[:, 6] > 0, lost / np.maximum(stats[:, 6], 1), 1.0)
-    return Model(head, filled.reshape(-1), segments, per_segment, discounts, np.clip(spare, 1e-3, 1.0)), words, least
+    return Model(head, segments, max((r["top"] for r in sums), default=0), discounts, np.clip(spare, 1e-3, 1.0)), rows, words, least
 
 
-def score(docs: DataFrame, is_held_out: Column | None = None, id_col: str = "doc_id", text_col: str = "text", head_words: int = HEAD_WORDS) -> DataFrame:
-    """(id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every text; held-out rows are not learned from."""
-    spark = docs.sparkSession
-    out_of = held_out(F.col(id_col), 1) if is_held_out is None else is_held_out
-    model, words, least = learn(docs.where(~out_of), text_col, head_words)
-    shared = spark.sparkContext.broadcast(model)
-    floor = model.words.total + 0.5 * (model.words.distinct + 1)
+def gathered(rows: DataFrame, model: Model) -> Filter:
+    """The whole filter, its segments put in place one by one."""
+    sizes = {r["segment"]: r["n"] for r in rows.select("segment", "n").collect()}
+    begin = np.concatenate([[0], np.cumsum([sizes.get(k, 0) for k in range(model.segments)])]).astype(np.int64)
+    words = np.zeros(begin[-1] + 1, _U)
+    for r in rows.select("segment", "words").toLocalIterator():
+        words[begin[r["segment"]] : begin[r["segment"] + 1]] = np.frombuffer(r["words"], _U)
+    return Filter(words, begin, model.segments, model.top)
+
+
+_FIELDS = ("n_tokens", "n_known", "base_score", "score", "rest")
+
+
+def _columns(model: Model, data: np.ndarray, off: np.ndarray, levels) -> list[pa.Array]:
+    """``_FIELDS`` of a chunk's texts; rest are the words whose counts are not in the head."""
+    tokens, first, there, *logs = model.score(data, off, levels)
+    sums = [np.add.reduceat(x, first[:-1]) for x in logs]  # every text has a token
+    some = np.flatnonzero(~there) if model.words.distinct > len(model.words.hashes) else np.zeros(0, np.int64)
+    rest = pa.ListArray.from_arrays(pa.array(np.searchsorted(some, first), pa.int32()), pa.array(tokens[some].view(np.int64)))
+    return [pa.array(np.diff(first)), pa.array(tk.per_text(there, first)), *map(pa.array, sums), rest]
+
+
+def _scored_here(numbered: DataFrame, model: Model, whole: Filter, layout: str) -> DataFrame:
+    shared = numbered.sparkSession.sparkContext.broadcast((model, whole))
 
     def run(batches):
-        m = shared.value
+        m, f = shared.value
         for batch in batches:
-            for lo, hi, data, off in tk.chunks(batch.column(1)):
-                tokens, first = token_stream(data, off)
-                counts, there = m.words.count(tokens)
-                known = np.log10((counts + 0.5) / floor)
-                sums = [np.add.reduceat(x, first[:-1]) for x in (known, m.log10(tokens, first))]  # every text has a token
-                rest = [tokens[a:b][~there[a:b]].view(np.int64) if m.words.distinct > len(m.words.hashes) else [] for a, b in zip(first[:-1], first[1:], strict=True)]
-                columns = [batch.column(0)[lo:hi], pa.array(np.diff(first)), pa.array(tk.per_text(there, first)), *map(pa.array, sums), pa.array(rest, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(columns, ["row", "n_tokens", "n_known", "base_score", "score", "rest"])
+            for lo, hi, data, off in tk.chunks(batch.column(3)):
+                yield pa.RecordBatch.from_arrays([*(batch.column(k)[lo:hi] for k in range(3)), *_columns(m, data, off, f.levels)], [*batch.schema.names[:3], *_FIELDS])
 
-    numbered = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col), out_of.alias("held_out"), F.col(text_col))
-    plain = [F.col(id_col), "held_out", "n_tokens", "n_known", F.lit(model.words.total).cast("bigint").alias("train_tokens"), "base_score", "score"]
+    return numbered.mapInArrow(run, layout)
+
+
+def _scored_there(numbered: DataFrame, model: Model, rows: DataFrame, bits: int, layout: str, run_keys: int) -> DataFrame:
+    """As ``_scored_here``, with the keys of runs of texts sent to parts of the filter."""
+    shared = numbered.sparkSession.sparkContext.broadcast(model)
+    parts = min(model.segments, 1 << max(shuffle_width(numbered.sparkSession), bits // PART_BITS).bit_length())
+    per_part = model.segments // parts
+
+    def send(batches):
+        m, task, number, held, keys, size = shared.value, TaskContext.get().partitionId(), 0, [], [], 0
+
+        def flush():
+            file = io.BytesIO()
+            with pa.ipc.new_stream(file, held[0].schema) as stream:
+                for x in held:
+                    stream.write_batch(x)
+            every = _by_part(np.unique(np.concatenate(keys)), m.segments, per_part)
+            data = [zstandard.compress(file.getvalue(), 1), *(k.tobytes() for _, k in every)]
+            return pa.RecordBatch.from_arrays([pa.array([task << 32 | number] * len(data), pa.int64()), pa.array([-1, *(p for p, _ in every)], pa.int32()), pa.array(data, pa.binary())], ["run", "part", "data"])
 
-    def run_all(batches):
         for batch in batches:
-            lo = 0
-            for part in run(iter([batch.select(["row", text_col])])):
-                n = part.num_rows
-                yield pa.RecordBatch.from_arrays([part.column(0), batch.column(1)[lo : lo + n], batch.column(2)[lo : lo + n], *(part.column(i) for i in range(1, 6))], ["row", id_col, "held_out", "n_tokens", "n_known", "base_score", "score", "rest"])
-                lo += n
+            for lo, hi, data, off in tk.chunks(batch.column(3)):
+                held.append(batch.slice(lo, hi - lo))
+                keys.append(np.unique(m.keys_of(data, off)))
+                size += len(keys[-1])
+                if size >= run_keys:
+                    yield flush()
+                    number, held, keys, size = number + 1, [], [], 0
+        if held:
+            yield flush()
+
+    sent = checkpointed(numbered.mapInArrow(send, "run bigint, part int, data binary"))
+
+    def probe(keys: pa.Table, own: pa.Table) -> pa.Table:
+        if not keys.num_rows:
+            return keys
+        part = keys.column("part")[0].as_py()
+        words = {k.as_py(): np.frombuffer(w.as_py(), _U) for k, w in zip(own.column("segment"), own.column("words"), strict=True)}
+        each = [words.get(k, np.zeros(0, _U)) for k in range(part * per_part, (part + 1) * per_part)]
+        held = Filter(np.concatenate([*each, np.zeros(1, _U)]), np.concatenate([[0], np.cumsum([len(w) for w in each])]).astype(np.int64), shared.value.segments, shared.value.top, part * per_part)
+        return pa.table([keys.column("run"), keys.column("part"), pa.array([held.levels(np.frombuffer(k.as_py(), _U)).tobytes() for k in keys.column("data")], pa.binary())], ["run", "part", "data"])
+
+    by_part = rows.select((F.col("segment") / per_part).cast("int").alias("part"), "segment", "words")
+    answered = sent.where("part >= 0").groupBy("part").cogroup(by_part.groupBy("part")).applyInArrow(probe, "run bigint, part int, data binary")
+
+    def finish(table: pa.Table) -> pa.Table:
+        m = shared.value
+        found = {p.as_py(): d.as_py() for p, d in zip(table.column("part"), table.column("data"), strict=True)}
+        batches = list(pa.ipc.open_stream(zstandard.decompress(found[-1])))
+        pieces = [(data, off) for batch in batches for _, _, data, off in tk.chunks(batch.column(3))]
+        keys = [np.unique(m.keys_of(*x)) for x in pieces]
+        every = _by_part(np.unique(np.concatenate(keys)), m.segments, per_part)
+        keys, values = np.concatenate([k for _, k in every]), np.concatenate([np.frombuffer(found[p], np.uint8) for p, _ in every])
+        order = np.argsort(keys)
+        keys, values = keys[order], values[order]
+        columns = [_columns(m, *x, lambda k: values[np.searchsorted(keys, k)]) for x in pieces]
+        front = pa.Table.from_batches(batches)
+        return pa.table([*(front.column(k) for k in range(3)), *(pa.chunked_array(x) for x in zip(*columns, strict=True))], [*front.schema.names[:3], *_FIELDS])
+
+    return sent.where("part = -1").unionByName(answered).groupBy("run").applyInArrow(finish, layout)
+
+
+def _by_part(keys: np.ndarray, segments: int, per_part: int) -> list[tuple[int, np.ndarray]]:
+    part = segment_of(keys, segments) // per_part
+    order = np.argsort(part, kind="stable")
+    some, begin = np.unique(part[order], return_index=True)
+    return list(zip(some.tolist(), np.split(keys[order], begin[1:]), strict=True))
 
+
+def score(docs: DataFrame, is_held_out: Column | None = None, id_col: str = "doc_id", text_col: str = "text", head_words: int = HEAD_WORDS, broadcast_bits: int = BROADCAST_BITS, run_keys: int = RUN) -> DataFrame:
+    """(id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every text; held-out rows are not learned from."""
+    out_of = held_out(F.col(id_col), 1) if is_held_out is None else is_held_out
+    model, rows, words, least = learn(docs.where(~out_of), text_col, head_words)
     kind = docs.schema[id_col].dataType.simpleString()
-    scored = numbered.mapInArrow(run_all, f"row bigint, `{id_col}` {kind}, held_out boolean, n_tokens bigint, n_known bigint, base_score double, score double, rest array<bigint>")
+    layout = f"row bigint, `{id_col}` {kind}, held_out boolean, n_tokens bigint, n_known bigint, base_score double, score double, rest array<bigint>"
+    numbered = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col), out_of.alias("held_out"), F.col(text_col))
+    bits = 64 * (rows.agg(F.sum("n")).first()[0] or 0)
+    scored = _scored_here(numbered, model, gathered(rows, model), layout) if bits <= broadcast_bits else _scored_there(numbered, model, rows, bits, layout, run_keys)
+    plain = [F.col(id_col), "held_out", "n_tokens", "n_known", F.lit(model.words.total).cast("bigint").alias("train_tokens"), "base_score", "score"]
     if model.words.distinct == len(model.words.hashes):
         return scored.select(*plain)
     scored = checkpointed(scored)

@@ -197,3 +197,40 @@ def find(table: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     at = np.searchsorted(table, keys)
     at[at == len(table)] = 0
     return at, table[at] == keys
+
+
+class Slots:
+    """Numbers by 64-bit hash, in an open table at most half full; all operations take whole arrays."""
+
+    def __init__(self, n: int = 0):
+        self.mask = (1 << max(12, (2 * n).bit_length())) - 1
+        self.keys, self.values, self.n = np.zeros(self.mask + 1, _U), np.full(self.mask + 1, -1, np.int32), 0
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each hash, -1 where it is not here."""
+        at = (hashes & _U(self.mask)).astype(np.int64)
+        out = self.values[at]
+        live = np.flatnonzero((out >= 0) & (self.keys[at] != hashes))
+        at = at[live]
+        while len(live):
+            at = (at + 1) & self.mask
+            found = self.values[at]
+            out[live] = found
+            on = (found >= 0) & (self.keys[at] != hashes[live])
+            live, at = live[on], at[on]
+        return out
+
+    def put(self, hashes: np.ndarray, values: np.ndarray) -> None:
+        """Distinct hashes that are not here yet, with distinct numbers."""
+        if 2 * (self.n + len(hashes)) > self.mask:
+            held = np.flatnonzero(self.values >= 0)
+            keys, numbers = self.keys[held], self.values[held]
+            self.__init__(2 * (self.n + len(hashes)))
+            self.put(keys, numbers)
+        self.n += len(hashes)
+        at = (hashes & _U(self.mask)).astype(np.int64)
+        while len(hashes):
+            free = self.values[at] < 0
+            self.keys[at[free]], self.values[at[free]] = hashes[free], values[free]
+            rest = ~(free & (self.values[at] == values))  # of several that wanted one place the last has it
+            hashes, values, at = hashes[rest], values[rest], (at[rest] + 1) & self.mask

@@ -70,43 +70,6 @@ def _flat(ids: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
     return np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes.sum())), sizes
 
 
-class Slots:
-    """Numbers by 64-bit hash, in an open table at most a quarter full; all operations take whole arrays."""
-
-    def __init__(self, n: int = 0):
-        self.mask = (1 << max(12, (4 * n).bit_length())) - 1
-        self.keys, self.values, self.n = np.zeros(self.mask + 1, _U), np.full(self.mask + 1, -1, np.int32), 0
-
-    def find(self, hashes: np.ndarray) -> np.ndarray:
-        """The number of each hash, -1 where it is not here."""
-        at = (hashes & _U(self.mask)).astype(np.int64)
-        out = self.values[at]
-        live = np.flatnonzero((out >= 0) & (self.keys[at] != hashes))
-        at = at[live]
-        while len(live):
-            at = (at + 1) & self.mask
-            found = self.values[at]
-            out[live] = found
-            on = (found >= 0) & (self.keys[at] != hashes[live])
-            live, at = live[on], at[on]
-        return out
-
-    def put(self, hashes: np.ndarray, values: np.ndarray) -> None:
-        """Distinct hashes that are not here yet, with distinct numbers."""
-        if 4 * (self.n + len(hashes)) > self.mask:
-            held = np.flatnonzero(self.values >= 0)
-            keys, numbers = self.keys[held], self.values[held]
-            self.__init__(2 * (self.n + len(hashes)))
-            self.put(keys, numbers)
-        self.n += len(hashes)
-        at = (hashes & _U(self.mask)).astype(np.int64)
-        while len(hashes):
-            free = self.values[at] < 0
-            self.keys[at[free]], self.values[at[free]] = hashes[free], values[free]
-            rest = ~(free & (self.values[at] == values))  # of several that wanted one place the last has it
-            hashes, values, at = hashes[rest], values[rest], (at[rest] + 1) & self.mask
-
-
 def _grown(array: np.ndarray, n: int) -> np.ndarray:
     """The array with room for n entries at least."""
     return array if n <= len(array) else np.concatenate([array, np.zeros(max(n, 2 * len(array)) - len(array), array.dtype)])
@@ -143,7 +106,7 @@ class WordEncoder:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def forget(self) -> None:
-        self.slots, self.words, self.clock = Slots(), 0, 0
+        self.slots, self.words, self.clock = tk.Slots(), 0, 0
         self.pool, self.begin, self.used, self.hashes = np.zeros(1 << 12, np.uint32), np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int32), np.zeros(1 << 12, _U)
 
     def _trim(self) -> None:
@@ -153,7 +116,7 @@ class WordEncoder:
         begin = np.concatenate([[0], np.cumsum(sizes)])
         self.pool = self.pool[np.arange(begin[-1]) + np.repeat(self.begin[live] - begin[:-1], sizes)]
         self.begin, self.used, self.hashes, self.words = begin, self.used[live], self.hashes[live], len(live)
-        self.slots = Slots(self.words)
+        self.slots = tk.Slots(self.words)
         self.slots.put(self.hashes, np.arange(self.words, dtype=np.int32))
 
     def _learn(self, hashes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray:

@@ -143,33 +143,92 @@ def test_gates_let_all_matches_through():
 
 # -- 3 --
 
-@pytest.mark.parametrize("head", [1 << 20, 50])
-def test_language_model(spark, docs, texts, head):
-    got = by_id(lm_scoring.score(docs, head_words=head))
+def plain_model(tokens, out, head):
+    """The same model in dictionaries, with exact counts but for their rounding to levels."""
+    counts, pairs = Counter(), Counter()
+    for k, t in tokens.items():
+        if k not in out:
+            counts.update([*t, "\n"])
+            pairs.update(zip([None, *t], [*t, "\n"], strict=True))
+    n, v, texts = sum(counts.values()), len(counts), sum(k not in out for k in tokens)
+    values = lm_scoring.level_values()
+    rounded = lambda c: values[lm_scoring.levels(np.array([c]))[0]] if c else 0.0
+    sizes = Counter(math.frexp(c)[1] for c in counts.values())
+    least = min((k for k in sizes if sum(x for j, x in sizes.items() if j >= k) <= head), default=99)
+    times = lambda h: texts if h is None else counts[h] if math.frexp(counts[h])[1] >= least else rounded(counts[h])
+    klass = lambda h: math.frexp(texts)[1] if h is None else math.frexp(counts[h])[1] if math.frexp(counts[h])[1] >= least else 0
+    some = [sum(c == k for c in pairs.values()) for k in (1, 2, 3, 4)]
+    y = some[0] / (some[0] + 2 * some[1])
+    d = [0.0, *(min(max(c - (c + 1) * y * some[c] / some[c - 1], 0.3 * c), 0.999 * c) for c in (1, 2, 3))]
+    lost, mass = Counter(), Counter()
+    for (h, _), c in pairs.items():
+        lost[klass(h)] += d[min(c, 3)]
+        mass[klass(h)] += c
+
+    def score(t):
+        total = 0.0
+        for h, w in zip([None, *t], [*t, "\n"], strict=True):
+            pair = rounded(pairs[h, w])
+            k = max(times(h), 1.0)
+            pair = min(pair, k)
+            spare = min(1.0, max(1e-3, lost[klass(h)] / mass[klass(h)])) if mass[klass(h)] else 1.0
+            total += math.log10(min(1.0, max(pair - d[min(int(pair), 3)], 0.0) / k + spare * (max(times(w), 0) + 0.5) / (n + 0.5 * (v + 1))))
+        return total
+
+    return counts, n, v, score
+
+
+@pytest.mark.parametrize("head,broadcast_bits", [(1 << 20, lm_scoring.BROADCAST_BITS), (50, lm_scoring.BROADCAST_BITS), (50, 0), (1 << 20, 0)])
+def test_language_model(spark, docs, texts, head, broadcast_bits):
+    got = by_id(lm_scoring.score(docs, head_words=head, broadcast_bits=broadcast_bits, run_keys=3000))
     tokens = {k: [x.translate(LOWER) for x in SPACED.findall(t or "")] for k, t in enumerate(texts)}
     out = {k for k in tokens if zlib.crc32(str(k).encode()) % 5 == 1}
-    counts = Counter(x for k, t in tokens.items() if k not in out for x in [*t, "\n"])
-    n, v = sum(counts.values()), len(counts)
-    gain = 0
+    counts, n, v, plain = plain_model(tokens, out, head)
+    gain, apart, every = 0, 0.0, 0
     for k, t in tokens.items():
-        r, t = got[k], [*t, "\n"]
-        assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (k in out, len(t), sum(counts[x] > 0 for x in t), n)
-        assert r["base_score"] == pytest.approx(sum(math.log10((counts[x] + 0.5) / (n + 0.5 * (v + 1))) for x in t))
+        r, want = got[k], plain(t)
+        assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (k in out, len(t) + 1, sum(counts[x] > 0 for x in [*t, "\n"]), n)
+        assert r["base_score"] == pytest.approx(sum(math.log10((counts[x] + 0.5) / (n + 0.5 * (v + 1))) for x in [*t, "\n"]))
         assert r["score"] < 0
+        apart, every = apart + abs(r["score"] - want), every + len(t) + 1
         gain += (r["score"] - r["base_score"]) * (k not in out)
+    assert apart / every < 0.05  # wrong answers of the filter are all that parts them
     assert gain > 0 and len(got) == len(texts)
 
 
+def test_both_ways_to_probe_agree(spark, docs):
+    plain = lambda **o: sorted(map(tuple, lm_scoring.score(docs, head_words=200, **o).select("doc_id", "n_known", "base_score", "score").collect()))
+    for a, b in zip(plain(), plain(broadcast_bits=0, run_keys=500), strict=True):
+        assert a[:2] == b[:2] and a[2:] == pytest.approx(b[2:], abs=1e-6)
+    empty = docs.limit(0)
+    assert lm_scoring.score(empty).count() == lm_scoring.score(empty, broadcast_bits=-1).count() == 0
+
+
 def test_filter_holds_counts(spark):
     rows = [("a b " * 6,), ("c d",), ("c d",), ("e f",)]
-    model, words, _ = lm_scoring.learn(spark.createDataFrame(rows, "text string"))
+    model, segments, words, _ = lm_scoring.learn(spark.createDataFrame(rows, "text string"))
     assert {r["n"] for r in words.collect()} == {6, 2, 1, 4}
+    held = lm_scoring.gathered(segments, model)
     h = lambda x: np.array([tk.hash_text(x)], np.uint64)
-    pair = lambda x, y: float(model.pair_counts(lm_scoring.pair_keys(h(x), h(y), model.words.classes(h(x))[1]))[0])
+    pair = lambda x, y: lm_scoring.level_values()[held.levels(lm_scoring.pair_keys(h(x), h(y), np.frexp(model.words.count(h(x))[0].astype(float))[1]))[0]]
     assert pair("a", "b") == pytest.approx(6.0, abs=1.5) and pair("c", "d") == 2.0 and pair("e", "f") == 1.0 and pair("a", "d") == 0.0
     assert lm_scoring.levels(np.array([1, 2, 3, 4, 5, 6])).tolist() == [1, 2, 3, 4, 4, 5]
 
 
+def test_filter_errors_do_not_grow_and_probing_ends():
+    rng = np.random.default_rng(3)
+    for n in (1_000, 300_000):
+        keys = rng.integers(0, 1 << 63, n, dtype=np.uint64)
+        levels = rng.geometric(0.7, n)
+        words = lm_scoring.Filter.filled(keys, levels)
+        held = lm_scoring.Filter(np.append(words, np.uint64(0)), np.array([0, len(words)]), 1, int(levels.max()))
+        found = held.levels(keys)
+        assert (found >= levels).all() and (found > levels).mean() < 0.05
+        assert (held.levels(rng.integers(0, 1 << 63, 20_000, dtype=np.uint64)) > 0).mean() < 0.05
+    full = lm_scoring.Filter(np.full(9, ~np.uint64(0)), np.array([0, 8]), 1, 5)
+    assert (full.levels(keys[:100]) == 5).all()
+
+
 # -- 4 --
 
 def rake(cells, targets, rounds=12):
