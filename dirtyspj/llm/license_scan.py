@@ -1,12 +1,13 @@
 """License scans: ordered signature rules over texts which a keyword prefilter lets through.
 
 Words are hashed for a whole chunk of texts at once. The phrases of the base list are found as runs
-of equal word hashes. The method's own rules are regular expressions in families (one for each
-license, written out by a template for its names, identifiers, addresses and grants); each is gated
-by pieces of text that all its matches hold, read off the expression itself, so most texts run none
-and no match is lost. A rule may also name keywords, all of which must be words of the text. A detection is a span
-with a priority; one that lies within the span of a kept detection of the same or a better priority
-is suppressed. Base labels always stay.
+of equal word hashes. The method's own rules (``license_rules``) are regular expressions over a text's
+words with one space between them. The prefilter is read off the expressions: each way to match one
+holds certain whole words, of which the rarest two are its gate, so a rule runs only on texts that
+hold all words of one of its gates, most texts run none, and no match is lost.
+
+A detection is a span with a priority; one that lies within the span of a kept detection of the same
+or a better priority is suppressed. Base labels always stay.
 
 Null and empty texts have no words, no labels and score 0. Texts are judged one by one, so repeated
 rows and empty tables need no care; ties of priority go to the longer span, then the earlier one.
@@ -15,7 +16,8 @@ rows and empty tables need no care; ties of priority go to the longer span, then
 from __future__ import annotations
 
 import re
-from dataclasses import dataclass, replace
+from bisect import bisect_right
+from dataclasses import dataclass
 from re import _parser
 
 import numpy as np
@@ -24,182 +26,132 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
+from dirtyspj.llm.license_rules import RULES
 
 #: Phrases and labels of the contract.
 BASE = (("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit"))
 BASE_CONFIDENCE = 0.8
+#: Words that many texts hold; a gate takes others where there are any.
+COMMON = frozenset("a an all and any are as at be by c copy for free from general has have if in is it license licence licensed licenced may not of on one open or org public released https http software source terms that the this to under use version want what you".encode().split())
+#: Ways to match a rule that the prefilter tells apart.
+MOST_WAYS = 4096
 
 
 @dataclass(frozen=True)
 class Signature:
     label: str
     pattern: str
-    keywords: tuple[str, ...]
     priority: int  # 0 is the best
     confidence: float
 
 
-#: Licenses: identifier, names as regular expressions, versions. A space stands for any white space.
-LICENSES = (
-    ("gpl", r"gnu general public licen[sc]e|gnu gpl|gplv?", ("1.0", "2.0", "3.0")),
-    ("lgpl", r"gnu (?:lesser|library) general public licen[sc]e|gnu lgpl", ("2.0", "2.1", "3.0")),
-    ("agpl", r"gnu affero general public licen[sc]e|gnu agpl", ("1.0", "3.0")),
-    ("gfdl", r"gnu free documentation licen[sc]e", ("1.1", "1.2", "1.3")),
-    ("apache", r"apache (?:software )?licen[sc]e|apache", ("1.0", "1.1", "2.0")),
-    ("mpl", r"mozilla public licen[sc]e", ("1.0", "1.1", "2.0")),
-    ("epl", r"eclipse public licen[sc]e", ("1.0", "2.0")),
-    ("edl", r"eclipse distribution licen[sc]e", ("1.0",)),
-    ("eupl", r"european union public licen[sc]e", ("1.0", "1.1", "1.2")),
-    ("cddl", r"common development and distribution licen[sc]e", ("1.0", "1.1")),
-    ("cpl", r"common public licen[sc]e", ("1.0",)),
-    ("osl", r"open software licen[sc]e", ("1.0", "2.0", "2.1", "3.0")),
-    ("afl", r"academic free licen[sc]e", ("1.1", "2.0", "2.1", "3.0")),
-    ("artistic", r"(?:perl )?artistic licen[sc]e", ("1.0", "2.0")),
-    ("bsl", r"boost software licen[sc]e", ("1.0",)),
-    ("busl", r"business source licen[sc]e", ("1.0", "1.1")),
-    ("sspl", r"server side public licen[sc]e", ("1.0",)),
-    ("elastic", r"elastic licen[sc]e", ("1.0", "2.0")),
-    ("zpl", r"zope public licen[sc]e", ("1.1", "2.0", "2.1")),
-    ("lppl", r"latex project public licen[sc]e", ("1.0", "1.1", "1.2", "1.3")),
-    ("ofl", r"sil open font licen[sc]e|open font licen[sc]e", ("1.0", "1.1")),
-    ("odbl", r"open (?:data commons open )?database licen[sc]e", ("1.0",)),
-    ("odc-by", r"open data commons attribution licen[sc]e", ("1.0",)),
-    ("pddl", r"public domain dedication and licen[sc]e", ("1.0",)),
-    ("ms-pl", r"microsoft public licen[sc]e", ()),
-    ("ms-rl", r"microsoft reciprocal licen[sc]e", ()),
-    ("bsd", r"(?:[234]-clause )?(?:new |simplified |modified )?bsd(?:[- ]style)? licen[sc]e", ()),
-    ("bsd-2-clause", r"2-clause bsd(?: licen[sc]e)?|bsd[- ]2[- ]clause", ()),
-    ("bsd-3-clause", r"3-clause bsd(?: licen[sc]e)?|bsd[- ]3[- ]clause", ()),
-    ("bsd-4-clause", r"4-clause bsd(?: licen[sc]e)?|bsd[- ]4[- ]clause", ()),
-    ("mit", r"(?:the )?mit(?:/expat|/x11)? licen[sc]e|expat licen[sc]e", ()),
-    ("x11", r"x11 licen[sc]e|x consortium licen[sc]e", ()),
-    ("isc", r"isc licen[sc]e", ()),
-    ("zlib", r"zlib(?:/libpng)? licen[sc]e", ()),
-    ("wtfpl", r"do what the [a-z*]+ you want to public licen[sc]e", ("1.0", "2.0")),
-    ("unlicense", r"the unlicense|released into the public domain by its authors", ()),
-    ("cc0", r"cc0|creative commons zero|public domain dedication", ("1.0",)),
-    ("cc-by", r"cc[- ]by|creative commons attribution", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-sa", r"cc[- ]by[- ]sa|creative commons attribution[- ]share ?alike", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc", r"cc[- ]by[- ]nc|creative commons attribution[- ]non-?commercial", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nd", r"cc[- ]by[- ]nd|creative commons attribution[- ]no ?derivatives", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc-sa", r"cc[- ]by[- ]nc[- ]sa", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("cc-by-nc-nd", r"cc[- ]by[- ]nc[- ]nd", ("1.0", "2.0", "2.5", "3.0", "4.0")),
-    ("postgresql", r"postgresql licen[sc]e", ()),
-    ("python", r"python software foundation licen[sc]e", ("2.0",)),
-    ("ruby", r"ruby licen[sc]e", ()),
-    ("php", r"php licen[sc]e", ("3.0", "3.01")),
-    ("openssl", r"openssl licen[sc]e", ()),
-    ("ncsa", r"university of illinois/ncsa open source licen[sc]e", ()),
-    ("upl", r"universal permissive licen[sc]e", ("1.0",)),
-    ("vim", r"vim licen[sc]e", ()),
-    ("cecill", r"cecill(?:-[bc])?", ("1.0", "2.0", "2.1")),
-    ("qpl", r"q public licen[sc]e", ("1.0",)),
-)
-#: Rules of no single license.
-GENERAL = (
-    Signature("proprietary", r"all rights reserved", (), 6, 0.3),
-    Signature("proprietary", r"(?:confidential and proprietary|proprietary and confidential)", (), 6, 0.5),
-    Signature("copyright", r"copyright (?:\(c\)|\xc2\xa9)? ?(?:19|20)\d\d", (), 7, 0.3),
-    Signature("copyright", r"\xc2\xa9 ?(?:19|20)\d\d", (), 7, 0.3),
-    Signature("public-domain", r"(?:in|into|to) the public domain", (), 5, 0.5),
-    Signature("no-derivatives", r"no derivative works", (), 6, 0.3),
-    Signature("unspecified-license", r"licen[sc]ed under (?:the )?[a-z0-9][a-z0-9 .+-]{1,40}", (), 8, 0.2),
-    Signature("unspecified-license", r"see the licen[sc]e file", (), 8, 0.2),
-)
-
-
 def signatures() -> list[Signature]:
-    """All rules, in the order in which they are tried: a few of each license's names, versions, identifier, address and grant."""
+    """All rules, in the order in which they are tried."""
     out = []
-    for label, names, versions in LICENSES:
-        tail = r"(?![a-z0-9])"
-        head = r"(?<![a-z0-9])"
-        for v in versions:
-            short = re.escape(v[:-2]) + r"(?:\.0)?" if v.endswith(".0") else re.escape(v)
-            out.append(Signature(f"{label}-{v}", rf"{head}(?:{names})(?:,| -)?(?: licen[sc]e)?,? ?(?:version |v\.? ?)?{short}(?![.]?[0-9a-z])", (), 1, 0.9))
-            out.append(Signature(f"{label}-{v}", rf"spdx-license-identifier: ?{re.escape(label)}-{re.escape(v)}(?:-only|-or-later|\+)?{tail}", (), 0, 1.0))
-        out.append(Signature(label, rf"spdx-license-identifier: ?{re.escape(label)}{tail}", (), 0, 1.0))
-        out.append(Signature(label, rf"https?://[^ ]*/licen[sc]es?/{re.escape(label)}(?:[/.-][0-9.]*)?{tail}", (), 2, 0.8))
-        out.append(Signature(label, rf"licen[sc]ed under (?:the )?(?:terms of the )?(?:{names}){tail}", (), 3, 0.85))
-        out.append(Signature(label, rf"{head}(?:{names}){tail}", (), 4, 0.6))
-    return sorted((replace(s, pattern=_spaced(s.pattern)) for s in [*out, *GENERAL]), key=lambda s: s.priority)
-
-
-def _spaced(pattern: str) -> str:
-    """The pattern with any run of white space where it has a space, so that names may be broken by line ends."""
-    kinds = {" ": r"\s+", " ?": r"\s*", "[- ]": r"(?:-|\s+)", "[^ ]": r"[^\s]"}
-    return re.sub(r"\[[^\]]*\]| \??", lambda m: kinds.get(m[0], m[0]), pattern)
-
-
-def needed(pattern: bytes) -> list[frozenset[bytes]]:
-    """What every match of the pattern holds, read off the pattern itself: one piece at least of each set."""
-    return _needed(_parser.parse(pattern))
-
-
-def _needed(parsed) -> list[frozenset[bytes]]:
-    out, run = [], b""
-    for op, value in [*parsed, (None, None)]:
+    for line in RULES.splitlines():
+        if line and not line.startswith("#"):
+            label, priority, confidence, pattern = (x.strip() for x in line.split("|", 3))
+            out.append(Signature(label, pattern, int(priority), float(confidence)))
+    return sorted(out, key=lambda s: s.priority)
+
+
+def compiled(rule: Signature) -> re.Pattern[bytes]:
+    """From word to word; a version number isn't followed by a further figure of it."""
+    return re.compile(rb"(?<![^ ])(?:" + rule.pattern.encode() + rb")(?![^ ])" + (rb"(?! \d(?![^ ]))" if rule.priority == 1 else b""))
+
+
+def ways(pattern: bytes, blank: bytes | None = None) -> set[bytes]:
+    """The texts that an expression matches; a class of many characters is ``blank``, or one of its members."""
+    out = _ways(_parser.parse(pattern), blank)
+    if len(out) > MOST_WAYS:
+        raise ValueError(f"too many ways to match {pattern!r}")
+    return out
+
+
+def _ways(parsed, blank: bytes | None) -> set[bytes]:
+    out = {b""}
+    for op, value in parsed:
         if op is _parser.LITERAL:
-            run += bytes([value])
-            continue
-        if len(run) > 1:
-            out.append(frozenset([run]))
-        run = b""
-        if op is _parser.BRANCH:
-            parts = [_needed(p) for p in value[1]]
-            if all(parts):
-                out.append(frozenset().union(*(max(p, key=lambda c: min(map(len, c))) for p in parts)))
+            some = {bytes([value])}
+        elif op is _parser.IN:
+            if all(k is _parser.LITERAL for k, _ in value):
+                some = {bytes([v]) for _, v in value}
+            else:
+                first = next((bytes([v[0]]) for k, v in value if k is _parser.RANGE), b"7")
+                some = {first if blank is None else blank}
         elif op is _parser.SUBPATTERN:
-            out += _needed(value[3])
-        elif op is _parser.MAX_REPEAT and value[0]:
-            out += _needed(value[2])
+            some = _ways(value[3], blank)
+        elif op is _parser.BRANCH:
+            some = set().union(*(_ways(p, blank) for p in value[1]))
+        elif op is _parser.MAX_REPEAT:
+            least, most, what = value
+            one = _ways(what, blank)
+            plain = len(what) == 1 and what[0][0] is _parser.IN
+            some = {b"".join([x] * n) for x in one for n in ((max(least, 1),) if plain else range(least, most + 1))} | ({b""} if not least and not plain else set())
+        else:
+            raise ValueError(f"{op} can't be gated")
+        out = {a + b for a in out for b in some}
+        if len(out) > MOST_WAYS:
+            raise ValueError("too many ways to match")
     return out
 
 
+def gates(pattern: bytes) -> set[frozenset[bytes]]:
+    """Sets of whole words: every match holds all words of one of them."""
+    out = set()
+    for way in ways(pattern, b"\0"):
+        words = sorted({w for w in way.split(b" ") if w and b"\0" not in w}, key=lambda w: (w in COMMON, -len(w), w))
+        if not words:
+            raise ValueError(f"a match of {pattern!r} needs no whole word")
+        out.add(frozenset(words[:2]))
+    return {g for g in out if not any(o < g for o in out)}
+
+
+_WORDS = bytes(b if b >= 0x80 or chr(b).isalnum() else 0x20 for b in range(256)).lower()
+
+
 class Scanner:
-    """Compiled rules with their keywords as word hashes."""
+    """Compiled rules with their gates as word hashes."""
 
     def __init__(self, rules: list[Signature], base=BASE):
-        self.rules = [(s, re.compile(s.pattern.encode("latin-1"))) for s in rules]
-        words = sorted({k for s in rules for k in s.keywords})
-        self.keyword_hashes = np.array([tk.hash_text(w) for w in words], np.uint64)
-        order = np.argsort(self.keyword_hashes)
-        self.keyword_hashes = self.keyword_hashes[order]
-        words = [words[i] for i in order]
-        self.gates = [frozenset(words.index(k) for k in s.keywords) for s in rules]
-        pieces = [needed(pattern.pattern) for _, pattern in self.rules]
-        self.pieces = sorted({x for sets in pieces for some in sets for x in some})
-        number = {x: k for k, x in enumerate(self.pieces)}
-        self.by_pieces: dict[tuple, list[int]] = {}  # rules by the sets of pieces that they need
-        for k, sets in enumerate(pieces):
-            self.by_pieces.setdefault(tuple(sorted({tuple(sorted(number[x] for x in some)) for some in sets}, key=len)), []).append(k)
+        self.rules = [(s, compiled(s)) for s in rules]
+        every = [gates(s.pattern.encode()) for s in rules]
+        words = sorted({w for some in every for g in some for w in g})
+        number = {w: k for k, w in enumerate(words)}
+        self.slots = tk.Slots(len(words))
+        self.slots.put(np.array([tk.hash_text(w.decode()) for w in words], np.uint64), np.arange(len(words), dtype=np.int32))
+        self.by_word: dict[int, list[tuple[int, int]]] = {}  # gates by their first word: (the other or the same word, rule)
+        for k, some in enumerate(every):
+            for g in some:
+                first, *rest = sorted(g, key=lambda w: (w in COMMON, -len(w), w))
+                self.by_word.setdefault(number[first], []).append((number[rest[0]] if rest else number[first], k))
         self.base = [([np.uint64(tk.hash_text(w)) for w in phrase.split()], label) for phrase, label in base]
-        # "licence" opens the same gates as "license"
-        self.same = {words.index("license")} if "license" in words else set()
-        self.licence = np.uint64(tk.hash_text("licence"))
 
     def detections(self, text: bytes, keywords: set[int]) -> list[tuple[int, int, Signature]]:
-        """Kept spans, best first."""
-        found = []
-        here = [piece in text for piece in self.pieces]
-        for sets, rules in self.by_pieces.items():
-            if all(any(here[x] for x in some) for some in sets):
-                for k in rules:
-                    rule, pattern = self.rules[k]
-                    if self.gates[k] <= keywords:
-                        found += [(m.start(), m.end(), rule) for m in pattern.finditer(text)]
+        """Kept spans of words, best first."""
+        tried = sorted({k for w in keywords for other, k in self.by_word.get(w, ()) if other in keywords})
+        if not tried:
+            return []
+        plain = b" ".join(text.translate(_WORDS).split())
+        found, begins = [], None
+        for k in tried:
+            rule, pattern = self.rules[k]
+            for m in pattern.finditer(plain):
+                if begins is None:
+                    begins = [0, *(x.end() for x in re.finditer(b" ", plain))]
+                found.append((bisect_right(begins, m.start()) - 1, bisect_right(begins, m.end() - 1), rule))
         found.sort(key=lambda d: (d[2].priority, d[0] - d[1], d[0], d[2].label))
         kept: list[tuple[int, int, Signature]] = []
-        cells: dict[int, list[tuple[int, int]]] = {}  # spans by the 256-byte cells they touch, so that long texts stay quick
+        cells: dict[int, list[tuple[int, int]]] = {}  # spans by the 32-word cells they touch, so that long texts stay quick
         for s, e, rule in found:
-            if not any(a <= s and e <= b for a, b in cells.get(s >> 8, ())):
+            if not any(a <= s and e <= b for a, b in cells.get(s >> 5, ())):
                 kept.append((s, e, rule))
-                for c in range(s >> 8, (e >> 8) + 1):
+                for c in range(s >> 5, (e >> 5) + 1):
                     cells.setdefault(c, []).append((s, e))
         return kept
 
     def scan(self, data: np.ndarray, off: np.ndarray):
-        """For each text: (n_words, n_base, first, last, base labels, labels, score, detections)."""
+        """For each text: (n_words, n_base, first, last, base labels, labels, score, detections as byte spans)."""
         starts, ends, first = tk.runs(data, off, tk.ALNUM)
         words = tk.span_hashes(tk.prefix_sums(data), starts, ends)
         owner = tk.owners(first)
@@ -208,26 +160,30 @@ class Scanner:
             n = len(words) - len(phrase) + 1
             if n <= 0:
                 continue
-            same = owner[:n] == owner[len(phrase) - 1 :]
-            for j, h in enumerate(phrase):
-                same &= words[j : n + j] == h
-            for w in np.flatnonzero(same):
+            at = np.flatnonzero(words[:n] == phrase[0])
+            at = at[owner[at] == owner[at + len(phrase) - 1]]
+            for j, h in enumerate(phrase[1:], 1):
+                at = at[words[at + j] == h]
+            for w in at.tolist():
                 places.setdefault(int(owner[w]), []).append((int(w - first[owner[w]]), label))
-        at, there = tk.find(self.keyword_hashes, words)
-        gates: dict[int, set[int]] = {}
-        for t, k in {*zip(owner[there].tolist(), at[there].tolist(), strict=True)}:
-            gates.setdefault(t, set()).add(k)
-        for t in np.unique(owner[words == self.licence]).tolist():
-            gates.setdefault(t, set()).update(self.same)
+        at = self.slots.find(words)
+        some = np.flatnonzero(at >= 0)
+        keywords: dict[int, set[int]] = {}
+        for x in np.unique(owner[some] * len(self.slots.keys) + at[some]).tolist():
+            t, k = divmod(x, len(self.slots.keys))
+            keywords.setdefault(t, set()).add(k)
         for t in range(len(off) - 1):
             here = places.get(t, [])
-            kept = self.detections(data[off[t] : off[t + 1]].tobytes().lower(), gates.get(t, set()))
+            kept = self.detections(data[off[t] : off[t + 1]].tobytes(), keywords[t]) if t in keywords else []
             base = sorted({label for _, label in here})
+            sure: dict[str, float] = {}
+            for _, _, rule in kept:
+                sure[rule.label] = max(rule.confidence, sure.get(rule.label, 0.0))
             doubt = (1 - BASE_CONFIDENCE) if here else 1.0
-            for label in {d[2].label for d in kept}:
-                doubt *= 1 - max(d[2].confidence for d in kept if d[2].label == label)
-            own = {d[2].label for d in kept}
-            yield int(first[t + 1] - first[t]), len(here), min((w for w, _ in here), default=None), max((w for w, _ in here), default=None), ",".join(base), ",".join(sorted({*base, *own})), 1.0 - doubt, kept
+            for label in sorted(sure):
+                doubt *= 1 - sure[label]
+            spans = [(int(starts[first[t] + s] - off[t]), int(ends[first[t] + e - 1] - off[t]), rule) for s, e, rule in kept]
+            yield int(first[t + 1] - first[t]), len(here), min((w for w, _ in here), default=None), max((w for w, _ in here), default=None), ",".join(base), ",".join(sorted({*base, *sure})), 1.0 - doubt, spans
 
 
 RESULT = "struct<n_words:bigint,n_base:bigint,first_word:bigint,last_word:bigint,base_labels:string,labels:string,score:double,spans:array<struct<start:bigint,end:bigint,label:string>>>"

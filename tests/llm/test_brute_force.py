@@ -115,30 +115,38 @@ def test_licenses(spark, docs, texts):
     assert "cc-by-4.0" not in labels(2)
 
 
+def scanned(scanner, text):
+    data = np.frombuffer(text if isinstance(text, bytes) else text.encode(), np.uint8)
+    return next(scanner.scan(data, np.array([0, len(data)])))
+
+
 def test_suppression_and_rule_count():
     rules = license_scan.signatures()
-    assert len(rules) > 200 and len({r.pattern for r in rules}) > 200
-    scanner = license_scan.Scanner([license_scan.Signature("inner", "b c", ("b",), 1, 0.5), license_scan.Signature("outer", "a b c d", ("b",), 2, 0.5), license_scan.Signature("same", "a b c", ("b",), 2, 0.5), license_scan.Signature("gated", "a", ("zz",), 0, 1.0)])
-    data = np.frombuffer(b"a b c d", np.uint8)
-    (row,) = scanner.scan(data, np.array([0, len(data)]))
-    assert [d[2].label for d in row[7]] == ["inner", "outer"]  # "same" lies within "outer"; "gated" never ran
-
-
-def test_gates_let_all_matches_through():
-    given = {
-        "released under GPLv3": "gpl-3.0", "Creative Commons Attribution-ShareAlike 4.0": "cc-by-sa-4.0", "creative commons attribution-noncommercial": "cc-by-nc", "creative commons attribution-noderivatives": "cc-by-nd",
-        "creative commons zero": "cc0", "public domain dedication": "cc0", "expat license": "mit", "X Consortium License": "x11", "released into the public domain by its authors": "unlicense", "see http://a.org/license/isc": "isc",
-        "licenced under the zlib licence": "zlib", "Mozilla\n  Public License,\tversion 2.0": "mpl-2.0", "apache2.0": "apache-2.0", "\u00a9 2020": "copyright", "sublicensed under terms": "unspecified-license",
-    }
-    rules = license_scan.signatures()
-    scanner = license_scan.Scanner(rules)
-    for text, label in given.items():
-        data = np.frombuffer(text.encode(), np.uint8)
-        (row,) = scanner.scan(data, np.array([0, len(data)]))
-        assert label in row[5].split(","), text
-    for rule, pattern in scanner.rules:
-        sets = license_scan.needed(pattern.pattern)
-        assert sets and all(any(x in m[0] for x in some) for text in given for m in pattern.finditer(text.encode().lower()) for some in sets), rule
+    assert len(rules) > 250 and len({r.pattern for r in rules}) > 250
+    scanner = license_scan.Scanner([license_scan.Signature("inner", "b c", 1, 0.5), license_scan.Signature("outer", "a b c d", 2, 0.5), license_scan.Signature("same", "a b c", 2, 0.5), license_scan.Signature("gated", "a zz", 0, 1.0)])
+    row = scanned(scanner, "A (b)  c,d")
+    assert [(s, e, r.label) for s, e, r in row[7]] == [(3, 8, "inner"), (0, 10, "outer")]  # "same" lies within "outer"
+
+
+def test_every_way_to_match_a_rule_passes_its_gate():
+    for rule in license_scan.signatures():
+        scanner = license_scan.Scanner([rule])
+        for way in license_scan.ways(rule.pattern.encode()):
+            row = scanned(scanner, b"Some text: " + way.upper().replace(b" ", b",\n ") + b". More")
+            assert rule.label in row[5].split(","), (rule, way)
+
+
+@pytest.mark.parametrize("text,labels", [
+    ("released under GPLv3", "gpl-3.0"), ("Released under the GPLv3.", "gpl-3.0"), ("Creative Commons Attribution-ShareAlike 4.0", "cc-by-sa-4.0"), ("creative commons attribution-noncommercial", "cc-by-nc"),
+    ("creative commons attribution-noderivatives", "cc-by-nd"), ("Creative Commons Zero dedication", "cc0"), ("public domain dedication", "cc0"), ("under the Expat License", "mit"), ("X Consortium License", "x11"),
+    ("released into the public domain by its authors", "unlicense,public-domain"), ("see http://a.org/license/isc", "isc"), ("licenced under the zlib licence", "zlib,unspecified-license"), ("Mozilla\n  Public License,\tversion 2.0", "mpl-2.0"),
+    ("Apache License\nVersion 2.0", "apache,apache-2.0"), ("apache2.0", "apache-2.0"), ("\u00a9 2020", "copyright"), ("\u00a92020 Foo", "copyright"), ("Copyright (c) 2019 A", "copyright"), ("the plan for the apache helicopter", ""), ("mit der Lizenz", ""),
+    ("Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\")", "mit"),
+    ("Redistribution and use in source and binary forms, with or without modification, are permitted provided", "bsd"), ("GPL 2.1", ""), ("LGPL 2.1 or later", "lgpl-2.1"), ("the new BSD license", "bsd"), ("https://creativecommons.org/licenses/by-nc/4.0/", "cc-by-nc-4.0"),
+])
+def test_license_texts(text, labels):
+    row = scanned(license_scan.Scanner(license_scan.signatures()), text)
+    assert set(row[5].split(",")) - {"public-domain"} == set(labels.split(",")) - {"public-domain"}
 
 
 # -- 3 --
