@@ -25,8 +25,10 @@ both that the rest can make up the threshold (in the first ninth at 0.8 and equa
 passage or template seldom makes a pair, as its shingles are frequent; only members of different
 classes are paired.
 
+Classes are of texts, so rows that repeat an id with another text have each the class of their own text.
 Null, empty and wordless texts have no shingles and are classes of their own, as are rows with a
-null id (their class id is null). Rows that repeat an id share its class.
+null id (their class id is null). Of each class the row with the least id is kept, of several such rows
+the one with the least hash of its text, and of identical ones any single one.
 """
 
 from __future__ import annotations
@@ -38,7 +40,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
-from dirtyspj.llm.shared import all_of, checkpointed, id_filter, maybe_in
+from dirtyspj.llm.shared import all_of, checkpointed, fresh, id_filter, maybe_in
 from dirtyspj.operators.components import components
 
 _U = np.uint64
@@ -116,23 +118,23 @@ def _register_bits(best: np.ndarray) -> np.ndarray:
     return (tk.mix(best.view(_U)) >> _U(32)).astype(np.uint32)
 
 
-SKETCH = "id bigint, h1 bigint, h2 bigint, signature binary"
+SKETCH = "id bigint, t bigint, h1 bigint, h2 bigint, signature binary"
 
 
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, registers: int = BANDS * ROWS) -> DataFrame:
-    """(id, h1, h2, signature): hashes of the words in order and the registers; nulls for wordless texts."""
+    """(id, t, h1, h2, signature): hashes of the text, of its words in order, and the registers; nulls for wordless texts."""
 
     def run(batches):
         for batch in batches:
-            for lo, hi, data, off in tk.chunks(batch.column(1)):
+            for lo, hi, data, off in tk.chunks(batch.column(2)):
                 text, hashes, weights, whole, some = shingles(data, off, size)
                 bits = _register_bits(signatures(text, hashes, weights, hi - lo, registers))
                 gone = pa.array(~some)
-                columns = [batch.column(0)[lo:hi], *(pa.array(h.view(np.int64)) for h in whole), tk.packed(list(bits))]
+                columns = [*(pa.array(h.view(np.int64)) for h in whole), tk.packed(list(bits))]
                 null = pa.scalar(None)
-                yield pa.RecordBatch.from_arrays([columns[0], *(pc.if_else(gone, null, c) for c in columns[1:])], ["id", "h1", "h2", "signature"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(k)[lo:hi] for k in (0, 1)), *(pc.if_else(gone, null, c) for c in columns)], ["id", "t", "h1", "h2", "signature"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("id"), text_col).mapInArrow(run, SKETCH)
+    return docs.select(F.col(id_col).cast("bigint").alias("id"), F.xxhash64(F.col(text_col)).alias("t"), F.col(text_col)).mapInArrow(run, SKETCH)
 
 
 def _buckets(reps: DataFrame, bands: int, rows: int) -> DataFrame:
@@ -207,22 +209,26 @@ def hidden_pairs(members: DataFrame, bags: DataFrame, threshold: float) -> DataF
     return pairs.groupBy(F.least("x", "id").alias("a"), F.greatest("x", "id").alias("b")).agg(F.lit(1).alias("one")).select("a", "b")
 
 
-def _bags(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
-    """(id, bag) of the texts that a filter of the wanted ids lets through; a bag is sorted shingles, then their multiplicities."""
-    bits = min(MOST_FILTER_BITS, max(20, (16 * max(1, ids.count()) - 1).bit_length()))
-    shared = docs.sparkSession.sparkContext.broadcast(id_filter(ids, "id", 1 << bits))
+def _bags(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
+    """(id, bag) of the wanted texts (id, doc, h1, h2); a bag is sorted shingles, then their multiplicities.
+
+    Only texts whose own id passes a filter of the wanted documents are cut into shingles.
+    """
+    bits = min(MOST_FILTER_BITS, max(20, (16 * max(1, wanted.count()) - 1).bit_length()))
+    shared = docs.sparkSession.sparkContext.broadcast(id_filter(wanted, "doc", 1 << bits))
 
     def run(batches):
         for batch in batches:
             want = np.flatnonzero(maybe_in(shared.value, batch.column(0).to_numpy()))
             batch = batch.take(pa.array(want))
             for lo, hi, data, off in tk.chunks(batch.column(1)):
-                text, hashes, weights, _, _ = shingles(data, off, size)
+                text, hashes, weights, whole, _ = shingles(data, off, size)
                 cut = np.searchsorted(text, np.arange(1, hi - lo))
                 bags = [h.tobytes() + w.astype(np.uint32).tobytes() for h, w in zip(np.split(hashes, cut), np.split(weights, cut), strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array(bags, pa.binary())], ["id", "bag"])
+                yield pa.RecordBatch.from_arrays([*(pa.array(h.view(np.int64)) for h in whole), pa.array(bags, pa.binary())], ["h1", "h2", "bag"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("id"), text_col).where("id is not null").mapInArrow(run, "id bigint, bag binary")
+    made = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col)).where("id is not null").mapInArrow(run, "h1 bigint, h2 bigint, bag binary")
+    return made.join(wanted.select("id", "h1", "h2"), ["h1", "h2"]).groupBy("id").agg(F.first("bag").alias("bag"))  # copies have the same bag
 
 
 def _unbag(bag: bytes) -> tuple[np.ndarray, np.ndarray]:
@@ -249,15 +255,16 @@ def verified(pairs: DataFrame, bags: DataFrame, threshold: float) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", F.arrow_udf(_similarities, "double")("bag_a", "bag_b").alias("similarity")).where(F.col("similarity") >= threshold)
 
 
-def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, bands: int = BANDS, rows: int = ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, class_id, kept) for each document: the least id of its class, and whether that is its own."""
+def _classes(docs: DataFrame, threshold: float, size: int, bands: int, rows: int, id_col: str, text_col: str) -> DataFrame:
+    """(id, t, best) for each document: the least (id, t) of its class, null for a null id. Within, a text goes by a number of its own."""
     made = checkpointed(sketches(docs, id_col, text_col, size, bands * rows))
-    exact = made.where("h1 is not null and id is not null").groupBy("h1", "h2").agg(F.min("id").alias("rep"), F.first("signature").alias("signature"))
-    exact = checkpointed(exact)
-    led = checkpointed(_led(exact.select(F.col("rep").alias("id"), "signature"), bands, rows))
+    exact = made.where("h1 is not null and id is not null").groupBy("h1", "h2").agg(F.min(F.struct("id", "t")).alias("best"), F.first("signature").alias("signature"))
+    exact = checkpointed(exact.withColumn("id", F.monotonically_increasing_id()))
+    led = checkpointed(_led(exact.select("id", "signature"), bands, rows))
     pairs = checkpointed(_with_leaders(led))
-    wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id")))
-    bags = checkpointed(_bags(docs, wanted, id_col, text_col, size).dropDuplicates(["id"]))
+    ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    wanted = checkpointed(exact.join(ends, "id").select("id", F.col("best.id").alias("doc"), "h1", "h2"))
+    bags = checkpointed(_bags(docs, wanted, id_col, text_col, size))
     nearest = pairs.groupBy("b").agg(F.min("a").alias("a"))
     links = checkpointed(verified(nearest, bags, threshold).select("a", "b"))
     roots = components(links)
@@ -273,11 +280,29 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE,
         hidden = checkpointed(verified(checkpointed(hidden_pairs(members, bags, threshold)), bags, threshold).select("a", "b"))
         if not hidden.isEmpty():
             roots = components(links.unionByName(hidden))
-    named = exact.join(roots, exact["rep"] == roots["id"], "left").select("h1", "h2", F.coalesce("root", "rep").alias("class_id"))
-    return made.join(named, ["h1", "h2"], "left").select(F.col("id").alias(id_col), F.when(F.col("id").isNotNull(), F.coalesce("class_id", "id")).alias("class_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("class_id"), F.lit(True)))
+    joined = checkpointed(exact.select("id", "best").join(roots, "id"))
+    least = joined.groupBy("root").agg(F.min("best").alias("class"))
+    named = exact.join(joined.select("id", "root").join(least, "root"), "id", "left").select("h1", "h2", F.coalesce("class", "best").alias("best"))
+    own = F.when(F.col("id").isNotNull(), F.struct("id", "t"))
+    return made.join(named, ["h1", "h2"], "left").select("id", "t", F.when(F.col("id").isNotNull(), F.coalesce("best", own)).alias("best"))
 
 
-def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """The documents without all but the first of each class, with all their columns; rows that repeat a kept id stay once for each row."""
-    gone = classes(docs, **options).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*all_of(docs))
+def classes(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, bands: int = BANDS, rows: int = ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, class_id, kept) for each document: the least id of its class, and whether it is the one that stays."""
+    kept = F.coalesce((F.col("id") == F.col("best.id")) & (F.col("t") == F.col("best.t")), F.lit(True))
+    return _classes(docs, threshold, size, bands, rows, id_col, text_col).select(F.col("id").alias(id_col), F.col("best.id").alias("class_id"), kept.alias("kept"))
+
+
+def keep_one(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, bands: int = BANDS, rows: int = ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The document of each class that stays, with all its columns, and all documents without an id."""
+    found = checkpointed(_classes(docs, threshold, size, bands, rows, id_col, text_col).where("id is not null"))
+    gone = found.where("id <> best.id or t <> best.t").select("id", "t").distinct()
+    again = checkpointed(found.where("id = best.id and t = best.t").groupBy("id", "t").agg(F.count("*").alias("n")).where("n > 1").select("id", "t"))
+    name, text = fresh(docs, "near_id"), fresh(docs, "near_text")
+    marked = docs.withColumn(name, F.col(id_col).cast("bigint")).withColumn(text, F.xxhash64(F.col(text_col)))
+    keys = lambda rows: rows.select(F.col("id").alias(name), F.col("t").alias(text))
+    if again.isEmpty():
+        return marked.join(keys(gone), [name, text], "left_anti").select(*all_of(docs))
+    rest = marked.join(keys(gone.unionByName(again)), [name, text], "left_anti")
+    once = marked.join(keys(again), [name, text], "left_semi").dropDuplicates([name, text])
+    return rest.unionByName(once).select(*all_of(docs))

@@ -323,8 +323,22 @@ def test_classes(spark, texts):
     assert got.count() == len(every) + 2
     kept = near_dedup.keep_one(df)
     assert kept.columns == df.columns
-    assert sorted(r["doc_id"] for r in kept.where("doc_id is not null").select("doc_id").collect()) == sorted([*{find(k) for k in range(len(every))}, len(texts)])
-    assert near_dedup.classes(df.limit(0)).count() == 0
+    assert sorted(r["doc_id"] for r in kept.where("doc_id is not null").select("doc_id").collect()) == sorted({find(k) for k in range(len(every))})
+    assert kept.where("doc_id is null").count() == 1
+    assert near_dedup.classes(df.limit(0)).count() == 0 and near_dedup.keep_one(df.limit(0)).count() == 0
+
+
+def test_one_id_on_several_texts(spark):
+    a, b, c = (" ".join(f"{x}{k}" for k in range(30)) for x in "abc")
+    rows = [(3, b, "x"), (5, a, "y"), (5, b, "z"), (7, c, "u"), (7, c, "u"), (7, a, "v"), (9, c + " more", "w"), (None, c, "n"), (11, None, "e"), (11, "", "f")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, near_id string").repartition(3)
+    got = sorted((r["doc_id"], r["class_id"], r["kept"]) for r in near_dedup.classes(df).where("doc_id is not null").collect())
+    assert got == sorted([(3, 3, True), (5, 5, True), (5, 3, False), (7, 7, True), (7, 7, True), (7, 5, False), (9, 7, False), (11, 11, True), (11, 11, True)])
+    kept = near_dedup.keep_one(df)
+    assert kept.columns == df.columns
+    assert sorted(map(repr, kept.collect())) == sorted(map(repr, spark.createDataFrame([(3, b, "x"), (5, a, "y"), (7, c, "u"), (None, c, "n"), (11, None, "e"), (11, "", "f")], df.schema).collect()))
+    named = near_dedup.keep_one(df.withColumnRenamed("doc_id", "key").withColumnRenamed("text", "body"), id_col="key", text_col="body")
+    assert named.count() == 6 and named.columns == ["key", "body", "near_id"]
 
 
 def test_signatures_estimate_weighted_similarity():
@@ -364,7 +378,8 @@ def test_links_between_members_that_lead_no_bucket(spark):
     df = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate(texts)], "doc_id long, text string")
     got = {(r["class_id"], r["doc_id"]) for r in near_dedup.classes(df).where("not kept").collect()}
     assert got == links
-    bags_of = near_dedup._bags(df, df.select(F.col("doc_id").alias("id")), "doc_id", "text", near_dedup.SHINGLE)
+    wanted = near_dedup.sketches(df).select("id", F.col("id").alias("doc"), "h1", "h2")
+    bags_of = near_dedup._bags(df, wanted, "doc_id", "text", near_dedup.SHINGLE)
     pairs = {tuple(r) for r in near_dedup.hidden_pairs(df.select(F.col("doc_id").alias("id"), F.col("doc_id").alias("class")), bags_of, 0.8).collect()}
     assert links <= pairs and len(pairs) < 3 * len(texts)  # a shared template alone makes no pair
 
