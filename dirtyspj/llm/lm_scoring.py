@@ -45,7 +45,7 @@ BASE = 1.5
 BITS_PER_ENTRY = 10
 #: Bits of a filter that is sent to all executors, and about as many that one task of the other way holds.
 BROADCAST_BITS, PART_BITS = 1 << 30, 1 << 29
-#: Words sent to all executors with their counts, 16 bytes each.
+#: Words sent to all executors with their counts, 32 bytes each.
 HEAD_WORDS = 1 << 21
 #: Keys that a task gathers before it sends them, and training tokens for each segment.
 RUN, TOKENS_PER_SEGMENT = 1 << 21, 1 << 20
@@ -75,24 +75,17 @@ def histories(tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
 
 @dataclass
 class Words:
-    """The most frequent training words: sorted hashes and counts, and the totals of all words."""
+    """The most frequent training words: their places by hash and their counts, and the totals of all words."""
 
-    hashes: np.ndarray
+    slots: tk.Slots
     counts: np.ndarray
     total: int
     distinct: int
     texts: int
-    _slots: tk.Slots | None = None
-
-    def __getstate__(self):
-        return self.__dict__ | {"_slots": None}
 
     def count(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(counts, whether they are known here)."""
-        if self._slots is None:
-            self._slots = tk.Slots(len(self.hashes))
-            self._slots.put(self.hashes, np.arange(len(self.hashes), dtype=np.int32))
-        at = self._slots.find(hashes)
+        at = self.slots.find(hashes)
         there = at >= 0
         return np.where(there, self.counts[at] if len(self.counts) else 0, 0), there
 
@@ -187,8 +180,9 @@ def head_of(words: DataFrame, texts: int, most: int = HEAD_WORDS) -> tuple[Words
         held += sizes[k][0]
     got = words.where(F.col("n") >= least).toArrow()
     hashes, counts = (got.column(c).to_numpy() for c in ("word", "n"))
-    order = np.argsort(hashes.view(_U))
-    return Words(hashes.view(_U)[order], counts[order].astype(np.int64), sum(t for _, t in sizes.values()), sum(n for n, _ in sizes.values()), texts), least
+    slots = tk.Slots(len(hashes))  # made once, since each worker would need as much again to make it
+    slots.put(hashes.view(_U), np.arange(len(hashes), dtype=np.int32))
+    return Words(slots, counts.astype(np.int64), sum(t for _, t in sizes.values()), sum(n for n, _ in sizes.values()), texts), least
 
 
 def levels(counts: np.ndarray) -> np.ndarray:
@@ -345,7 +339,7 @@ def _columns(model: Model, data: np.ndarray, off: np.ndarray, levels) -> list[pa
     """``_FIELDS`` of a chunk's texts; rest are the words whose counts are not in the head."""
     tokens, first, there, *logs = model.score(data, off, levels)
     sums = [np.add.reduceat(x, first[:-1]) for x in logs]  # every text has a token
-    some = np.flatnonzero(~there) if model.words.distinct > len(model.words.hashes) else np.zeros(0, np.int64)
+    some = np.flatnonzero(~there) if model.words.distinct > len(model.words.counts) else np.zeros(0, np.int64)
     rest = pa.ListArray.from_arrays(pa.array(np.searchsorted(some, first), pa.int32()), pa.array(tokens[some].view(np.int64)))
     return [pa.array(np.diff(first)), pa.array(tk.per_text(there, first)), *map(pa.array, sums), rest]
 
@@ -439,7 +433,7 @@ def score(docs: DataFrame, is_held_out: Column | None = None, id_col: str = "doc
     bits = 64 * (rows.agg(F.sum("n")).first()[0] or 0)
     scored = _scored_here(numbered, model, gathered(rows, model), layout) if bits <= broadcast_bits else _scored_there(numbered, model, rows, bits, layout, run_keys)
     plain = [F.col(id_col), "held_out", "n_tokens", "n_known", F.lit(model.words.total).cast("bigint").alias("train_tokens"), "base_score", "score"]
-    if model.words.distinct == len(model.words.hashes):
+    if model.words.distinct == len(model.words.counts):
         return scored.select(*plain)
     scored = checkpointed(scored)
     tail = words.where(F.col("n") < least)
