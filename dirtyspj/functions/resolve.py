@@ -76,6 +76,8 @@ def jaro_winkler_match(column: str, threshold: float = 0.92, unit_cost: float =
 
 def exact_match(*columns: str, unit_cost: float = 0.0) -> ResolveFn:
     """All of these attributes are equal."""
+    if not columns:
+        raise ValueError("an exact match needs a column: without one everything would co-refer")
 
     def match(left, right):
         out = F.lit(True)
@@ -86,11 +88,11 @@ def exact_match(*columns: str, unit_cost: float = 0.0) -> ResolveFn:
     return ResolveFn(match, columns, unit_cost)
 
 
-def token_jaccard_match(column: str, threshold: float = 0.8, unit_cost: float = 0.0) -> ResolveFn:
-    """Jaccard similarity of the words of two values."""
+def token_jaccard_match(column: str, threshold: float = 0.8, unit_cost: float = 0.0, fold: bool = True) -> ResolveFn:
+    """Jaccard similarity of the words of two values, which ASCII white space parts."""
 
     def match(left, right):
-        a, b = (F.array_distinct(F.split(F.lower(x(column)), r"\s+")) for x in (left, right))
+        a, b = (F.array_distinct(F.split(F.lower(x(column)) if fold else x(column), r"[ \t\n\x0B\f\r]+")) for x in (left, right))
         return F.size(F.array_intersect(a, b)) >= threshold * F.size(F.array_union(a, b))
 
     return ResolveFn(match, (column,), unit_cost)

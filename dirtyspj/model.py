@@ -71,12 +71,13 @@ class EntitySet:
     grid_cap: int = 512
     #: Blocks with larger set signatures are cleaned at once instead of sketched.
     sketch_cap: int = 100_000
-    #: Duplicate pairs of a block that one task may close; None: any number.
-    most_edges: int | None = None
+    #: Duplicate pairs of a block that one task may close; larger blocks are closed in distributed rounds. None: any number.
+    most_edges: int | None = 200_000
     #: pairs, sorted_window or iterative_merge.
     dedup: str = "pairs"
     window: int = 5
     _blocked: DataFrame | None = field(default=None, repr=False)
+    _largest: int | None = field(default=None, repr=False)
 
     def __post_init__(self):
         missing = {self.id_col, *self.attrs, *self.resolve.columns} - set(self.df.columns)
@@ -103,6 +104,12 @@ class EntitySet:
                 self._blocked = self.df.select(*self.columns, F.coalesce(self.key.cast("string"), alone).alias("block_id"))
         return self._blocked
 
+    def largest_block(self) -> int:
+        """Members of the largest block; counted once."""
+        if self._largest is None:
+            self._largest = self.blocked().groupBy("block_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+        return self._largest
+
     def object_schema(self) -> T.StructType:
         """Of merged objects: their id, block, members and attributes."""
         id_type = self.df.schema[self.id_col].dataType
@@ -118,5 +125,5 @@ class EntitySet:
     def but(self, **changes) -> EntitySet:
         """The same entity-set with other settings."""
         if {"df", "key", "key_of", "key_attr"} & changes.keys():
-            changes = {"key": None if self.key_of and "key" not in changes else self.key, "_blocked": None} | changes
+            changes = {"key": None if self.key_of and "key" not in changes else self.key, "_blocked": None, "_largest": None} | changes
         return replace(self, **changes)

@@ -20,13 +20,21 @@ def _named(df: DataFrame, columns: list[str], prefix: str, *more: str) -> DataFr
     return df.select(*more, *(F.col(c).alias(f"{prefix}_{c}") for c in columns))
 
 
-def candidate_pairs(blocked: DataFrame, id_col: str, columns: list[str], grid_cap: int = 512) -> DataFrame:
-    """(block_id, l_*, r_*): every two entities of each block.
+def _small_pairs(members: DataFrame, id_col: str, need: list[str]) -> DataFrame:
+    # dealt out by number: few bytes make many pairs, and partitions coalesced by bytes would leave them to one task
+    dealt = members.repartition(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), "block_id")
+    return _named(dealt, need, "l", "block_id").join(_named(dealt, need, "r", "block_id"), "block_id").where(F.col(f"l_{id_col}") < F.col(f"r_{id_col}"))
+
+
+def candidate_pairs(blocked: DataFrame, id_col: str, columns: list[str], grid_cap: int = 512, largest: int | None = None) -> DataFrame:
+    """(block_id, l_*, r_*): every two entities of each block. largest: members of the largest block, where they are known.
 
     A block of more than ``grid_cap`` members is cut into groups by a hash of the id. Each group meets
     each other one in a cell of its own, so no task holds all pairs of a large block.
     """
     need = list(dict.fromkeys([id_col, *columns]))
+    if largest is not None and largest <= grid_cap:
+        return _small_pairs(blocked.select("block_id", *need), id_col, need)
     sizes = blocked.groupBy("block_id").agg(F.count("*").alias("n")).where("n > 1")
     members = blocked.select("block_id", *need).join(sizes, "block_id").withColumn("parts", F.ceil(F.col("n") / grid_cap).cast("int"))
     part = F.pmod(F.xxhash64(id_col), F.col("parts")).cast("int")
@@ -54,13 +62,21 @@ def pairs_of(es: EntitySet, blocked: DataFrame) -> DataFrame:
     if es.dedup == "sorted_window":
         key = F.col(es.key_attr or es.resolve.columns[0])
         return sorted_window_pairs(blocked, es.id_col, list(es.resolve.columns), key, es.window)
-    return candidate_pairs(blocked, es.id_col, list(es.resolve.columns), es.grid_cap)
+    return candidate_pairs(blocked, es.id_col, list(es.resolve.columns), es.grid_cap, es.largest_block())
 
 
 def match_edges(es: EntitySet, blocked: DataFrame | None = None) -> DataFrame:
-    """(block_id, a, b) of the pairs that the resolve function calls duplicates."""
-    pairs = pairs_of(es, es.blocked() if blocked is None else blocked)
-    return pairs.where(es.resolve.match(_side("l"), _side("r"))).select("block_id", F.col(f"l_{es.id_col}").alias("a"), F.col(f"r_{es.id_col}").alias("b"))
+    """(block_id, a, b) of the pairs that the resolve function calls duplicates. Of overlapping blocks a pair is resolved once for all."""
+    return resolved(es, pairs_of(es, es.blocked() if blocked is None else blocked))
+
+
+def resolved(es: EntitySet, pairs: DataFrame) -> DataFrame:
+    a, b = F.col(f"l_{es.id_col}").alias("a"), F.col(f"r_{es.id_col}").alias("b")
+    if not es.overlapping:
+        return pairs.where(es.resolve.match(_side("l"), _side("r"))).select("block_id", a, b)
+    held = [c for c in pairs.columns if c not in ("block_id", f"l_{es.id_col}", f"r_{es.id_col}")]
+    once = pairs.groupBy(f"l_{es.id_col}", f"r_{es.id_col}").agg(F.collect_set("block_id").alias("blocks"), *(F.first(c).alias(c) for c in held))
+    return once.where(es.resolve.match(_side("l"), _side("r"))).select(F.explode("blocks").alias("block_id"), a, b)
 
 
 def _roots(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -91,7 +107,10 @@ def transitive_closure(edges: DataFrame, most_edges: int | None = None) -> DataF
     layout = f"block_id string, id {kind}, cluster_id {kind}"
     if most_edges is None:
         return edges.groupBy("block_id").applyInPandas(_roots, layout)
-    large = edges.groupBy("block_id").agg(F.count("*").alias("n")).where(F.col("n") > most_edges).select("block_id")
+    edges = checkpointed(edges)
+    large = checkpointed(edges.groupBy("block_id").agg(F.count("*").alias("n")).where(F.col("n") > most_edges).select("block_id"))
+    if large.isEmpty():
+        return edges.groupBy("block_id").applyInPandas(_roots, layout)
     small = edges.join(large, "block_id", "left_anti").groupBy("block_id").applyInPandas(_roots, layout)
     giant = edges.join(large, "block_id", "left_semi")
     roots = components(giant.select(F.struct("block_id", F.col("a").alias("v")).alias("a"), F.struct("block_id", F.col("b").alias("v")).alias("b")))
@@ -112,29 +131,33 @@ def clean(es: EntitySet, blocks: DataFrame | None = None) -> DataFrame:
         blocked = blocked.join(blocks.select("block_id").distinct(), "block_id", "left_semi")
     if es.dedup == "iterative_merge":
         return iterative_merge(es, blocked)
-    roots = transitive_closure(match_edges(es, blocked), es.most_edges)
+    roots = transitive_closure(match_edges(es, blocked), _edge_limit(es))
     clustered = blocked.join(roots, (blocked["block_id"] == roots["block_id"]) & (blocked[es.id_col] == roots["id"]), "left").select(*(blocked[c] for c in blocked.columns), F.coalesce(roots["cluster_id"], blocked[es.id_col]).alias("cluster_id"))
     return merge_clusters(es, clustered)
 
 
+def _edge_limit(es: EntitySet) -> int | None:
+    """The bound of edges where some block can have more at all."""
+    return es.most_edges if es.most_edges is not None and es.largest_block() * (es.largest_block() - 1) // 2 > es.most_edges else None
+
+
 def unclean(es: EntitySet) -> DataFrame:
     """Each row an object of its own, as if nothing co-referred."""
     return merge_clusters(es, es.blocked().withColumn("cluster_id", F.col(es.id_col)))
 
 
-def iterative_merge(es: EntitySet, blocked: DataFrame, most_rounds: int = 20) -> DataFrame:
+def iterative_merge(es: EntitySet, blocked: DataFrame) -> DataFrame:
     """The match-and-merge alternative: merged records, by their exemplars, are matched again until none match.
 
-    A record that stands for a cluster has, for each attribute of the resolve function, its longest
+    Every round merges two records at least, so the rounds end. A record that stands for a cluster has, for each attribute of the resolve function, its longest
     value. Every result is still a merge of a subset of a block, so sketches stay safe.
     """
     columns = list(es.resolve.columns)
     entities = blocked.withColumn("cluster_id", F.col(es.id_col))
-    for _ in range(most_rounds):
+    while True:
         stand_in = entities.groupBy("block_id", "cluster_id").agg(*(combine("EXEMPLAR", F.col(c)).alias(c) for c in columns)).withColumnRenamed("cluster_id", es.id_col)
         pairs = candidate_pairs(stand_in, es.id_col, columns, es.grid_cap)
-        edges = pairs.where(es.resolve.match(_side("l"), _side("r"))).select("block_id", F.col(f"l_{es.id_col}").alias("a"), F.col(f"r_{es.id_col}").alias("b"))
-        roots = checkpointed(transitive_closure(edges).withColumnRenamed("cluster_id", "to"))
+        roots = checkpointed(transitive_closure(resolved(es.but(overlapping=False) if es.overlapping else es, pairs), _edge_limit(es)).withColumnRenamed("cluster_id", "to"))
         if roots.isEmpty():
             break
         joined = entities.join(roots, (entities["block_id"] == roots["block_id"]) & (entities["cluster_id"] == roots["id"]), "left")

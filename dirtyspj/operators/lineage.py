@@ -3,23 +3,43 @@
 from __future__ import annotations
 
 import tempfile
+import threading
 import uuid
+from concurrent.futures import ThreadPoolExecutor
 from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _DROP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+_lock, _held = threading.Lock(), {"n": 0, "before": None}
 
 
 @contextmanager
 def shuffles_dropped(spark: SparkSession):
-    """Within it, an action that writes its rows lets go of the shuffle files it made as soon as it ends."""
-    before = spark.conf.get(_DROP, None)
-    spark.conf.set(_DROP, "true")
+    """Within it, an action that writes its rows lets go of the shuffle files it made as soon as it ends.
+
+    Threads may be in it at the same time; the setting is put back when the last one leaves.
+    """
+    with _lock:
+        if not _held["n"]:
+            _held["before"] = spark.conf.get(_DROP, None)
+            spark.conf.set(_DROP, "true")
+        _held["n"] += 1
     try:
         yield
     finally:
-        spark.conf.unset(_DROP) if before is None else spark.conf.set(_DROP, before)
+        with _lock:
+            _held["n"] -= 1
+            if not _held["n"]:
+                spark.conf.unset(_DROP) if _held["before"] is None else spark.conf.set(_DROP, _held["before"])
+
+
+def side_by_side(makes: list) -> list:
+    """Runs independent jobs from threads of the driver, so that small ones share the cluster."""
+    if len(makes) < 2:
+        return [make() for make in makes]
+    with ThreadPoolExecutor(len(makes)) as pool:
+        return [f.result() for f in [pool.submit(make) for make in makes]]
 
 
 def shared_folder(spark: SparkSession) -> str:

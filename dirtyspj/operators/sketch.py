@@ -78,10 +78,10 @@ def object_items(es: EntitySet, objects: DataFrame, attrs: list[str], modes: dic
     return objects.select(*out)
 
 
-def too_large(es: EntitySet, sketches: DataFrame, attrs: list[str]) -> DataFrame:
-    """Blocks whose set signatures exceed the cap; cleaning them at once is always safe."""
+def too_large(es: EntitySet, attrs: list[str]) -> Column:
+    """Whether a sketch's set signatures exceed the cap; cleaning such blocks at once is always safe."""
     sets = [c for c in _signature_columns(es, attrs) if c.startswith("set_")]
     test = F.lit(False)
     for c in sets:
         test = test | (F.size(c) > es.sketch_cap)
-    return sketches.where(test).select("block_id")
+    return test

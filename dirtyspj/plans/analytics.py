@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dirtyspj.model import EntitySet
@@ -21,21 +21,26 @@ def agg_over_clean(q: SPJQuery, keys: list, aggregates: list[Column], strategy:
 def topk_over_clean(es: EntitySet, by: str, k: int, first: int | None = None) -> DataFrame:
     """The k objects with the greatest ``by``, ties broken by object id, cleaning blocks from the highest upper bound down.
 
-    Each wave doubles the blocks cleaned. A block whose bound is below the k-th value so far can't hold
-    a better object, so the waves end there; blocks with an equal bound are still cleaned for the tie.
+    Each wave about doubles the blocks cleaned, between approximate quantiles of the bounds. A block whose
+    bound is below the k-th value so far can't hold a better object, so the waves end there; blocks with an
+    equal bound are still cleaned for the tie, and blocks without a value last, if objects are still wanted.
     """
-    bounds = checkpointed(build_sketches(es, [by]).select("block_id", F.col(f"hi_{by}").alias("hi")).withColumn("place", F.row_number().over(Window.orderBy(F.desc_nulls_last("hi"), "block_id"))))
-    size, start, kept = first or max(1, k), 0, None
-    total = bounds.count()
-    while start < total:
-        wave = bounds.where((F.col("place") > start) & (F.col("place") <= start + size))
-        found = clean(es, wave)
+    bounds = checkpointed(build_sketches(es, [by]).select("block_id", F.col(f"hi_{by}").alias("hi")))
+    total, size, steps = bounds.where("hi is not null").count(), first or max(1, k), []
+    while (2 ** len(steps)) * size < total:
+        steps.append(1 - (2 ** (len(steps) + 1) - 1) * size / total)
+    cuts = bounds.agg(F.percentile_approx("hi", F.array(*map(F.lit, steps)), F.lit(10_000))).first()[0] if any(s > 0 for s in steps) else []
+    steps = sorted({c for c, s in zip(cuts, steps, strict=False) if s > 0}, reverse=True)
+    waves = [F.col("hi") >= c if not n else (F.col("hi") >= c) & (F.col("hi") < steps[n - 1]) for n, c in enumerate(steps)]
+    waves += [F.col("hi") < steps[-1] if steps else F.col("hi").isNotNull(), F.col("hi").isNull()]
+    kept, best = None, [*steps, None]
+    for n, wave in enumerate(waves):
+        if n:
+            worst = kept.agg(F.count(by).alias("n"), F.min(by).alias("worst")).first()
+            if worst["n"] >= k and worst["worst"] is not None and (n > len(steps) or worst["worst"] >= best[n - 1]):
+                break  # what is left lies below the last cut
+        found = clean(es, bounds.where(wave))
         kept = checkpointed((found if kept is None else kept.unionByName(found)).orderBy(F.desc_nulls_last(by), "obj_id").limit(k))
-        start, size = start + size, 2 * size
-        worst = kept.agg(F.count("*").alias("n"), F.min(by).alias("worst")).first()
-        rest = bounds.where(F.col("place") > start).agg(F.max("hi").alias("best")).first()["best"]
-        if worst["n"] >= k and worst["worst"] is not None and (rest is None or rest < worst["worst"]):
-            break
     return kept
 
 

@@ -3,7 +3,9 @@
 A run keeps, for each entity-set, which blocks are cleaned and their objects. The *frontier* of an
 alias is the sketches of the other blocks and those objects, after the alias's selections. Polymorphic
 joins of the frontiers give composites of ids only; composites without sketches are answers, from the
-others a policy picks blocks, these are cleaned, and the next round meets their objects.
+others a policy picks blocks, these are cleaned, and the next round meets their objects. Since sketches
+miss no answer, a block that is in no composite of a round can't be in a later one, so each round meets
+only blocks of the one before.
 
 Strategies differ in what is cleaned before the first round and in what a round picks:
 
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 from dirtyspj.functions.predicates import Operand, compare, eq
 from dirtyspj.model import EntitySet
 from dirtyspj.operators.clean import clean, unclean
-from dirtyspj.operators.lineage import checkpointed
+from dirtyspj.operators.lineage import checkpointed, side_by_side
 from dirtyspj.operators.poly import ITEM, poly_join, poly_select
 from dirtyspj.operators.sketch import block_items, build_sketches, object_items, too_large
 from dirtyspj.plans.cost import CostBook
@@ -70,6 +72,8 @@ class Run:
         self.objects: dict[str, DataFrame | None] = dict.fromkeys(self.sets)
         self.done: dict[str, DataFrame | None] = dict.fromkeys(self.sets)
         self.is_complete: dict[str, bool] = dict.fromkeys(self.sets, False)
+        self.alive: dict[str, DataFrame] = {}  # by alias: the only blocks that can still be in an answer
+        self.finals: list[DataFrame] = []  # composites of objects, by wave
         self.tests: list[dict] = []
         self.phases: dict[str, float] = {}
 
@@ -82,18 +86,27 @@ class Run:
 
     # -- state --
     def sketch_all(self) -> None:
-        for o, es in self.sets.items():
-            if not self.is_complete[o]:
-                self.sketches[o] = self._timed("initialisation", lambda es=es, o=o: checkpointed(build_sketches(es, self.attrs[o], self.modes[o])))
-                large = too_large(es, self.sketches[o], self.attrs[o])
-                if not large.isEmpty():
-                    self.clean(o, large)
+        names = [o for o in self.sets if not self.is_complete[o]]
+
+        def make(o):
+            es = self.sets[o]
+            made = checkpointed(build_sketches(es, self.attrs[o], self.modes[o]))
+            largest, some = made.agg(F.max("n"), F.max(too_large(es, self.attrs[o]))).first()
+            es._largest = largest or 0
+            return made, bool(some)
 
-    def clean_all(self, o: str, as_is: bool = False) -> None:
+        for o, (made, some) in zip(names, self._timed("initialisation", lambda: side_by_side([lambda o=o: make(o) for o in names])), strict=True):
+            self.sketches[o] = made
+            if some:
+                self.clean(o, made.where(too_large(self.sets[o], self.attrs[o])))
+
+    def clean_all(self, *names: str, as_is: bool = False) -> None:
         """Objects of all blocks, written once as every alias and the answers read them."""
-        es = self.sets[o]
-        self.objects[o] = unclean(es) if as_is or es.name in self.q.clean else self._timed("resolution", lambda: checkpointed(clean(es)))
-        self.is_complete[o] = True
+        dirty = [o for o in names if not (as_is or self.sets[o].name in self.q.clean)]
+        made = dict(zip(dirty, self._timed("resolution", lambda: side_by_side([lambda o=o: checkpointed(clean(self.sets[o])) for o in dirty])), strict=True))
+        for o in names:
+            self.objects[o] = made[o] if o in made else unclean(self.sets[o])
+            self.is_complete[o] = True
 
     def clean(self, o: str, blocks: DataFrame) -> int:
         """Cleans these blocks but for those that are; the number of new ones."""
@@ -103,10 +116,15 @@ class Run:
         new = checkpointed(new)
         n = new.count()
         if n:
-            made = self._timed("resolution", lambda: checkpointed(clean(self.sets[o], new)))
+            self._clean_new({o: new})
+        return n
+
+    def _clean_new(self, blocks: dict[str, DataFrame]) -> None:
+        """Cleans blocks, by entity-set, none of which is cleaned yet."""
+        found = self._timed("resolution", lambda: side_by_side([lambda o=o, b=b: checkpointed(clean(self.sets[o], b)) for o, b in blocks.items()]))
+        for (o, new), made in zip(blocks.items(), found, strict=True):
             self.objects[o] = made if self.objects[o] is None else self.objects[o].unionByName(made)
             self.done[o] = new if self.done[o] is None else self.done[o].unionByName(new)
-        return n
 
     # -- the tree --
     def frontier(self, alias: str, part: tuple[int, int] | None = None) -> DataFrame:
@@ -120,6 +138,8 @@ class Run:
             sides.append(block_items(es, sketches, attrs))
         if self.objects[o] is not None:
             sides.append(object_items(es, self.objects[o], attrs, modes))
+        if alias in self.alive:
+            sides = [s.join(self.alive[alias], "block_id", "left_semi") for s in sides]
         items = reduce(DataFrame.unionByName, sides)
         if part is not None:
             items = items.where(F.pmod(F.xxhash64("block_id"), F.lit(part[1])) == part[0])
@@ -164,40 +184,44 @@ class Run:
     def _dirty(self) -> Column:
         return reduce(lambda x, y: x | y, (F.col(f"it_{a}.kind") == "B" for a, _ in self.q.aliases))
 
-    def picks(self, composites: DataFrame, policy: PickPolicy) -> dict[str, DataFrame]:
-        """Blocks to clean, by entity-set."""
+    def marks(self, composites: DataFrame, policy: PickPolicy) -> DataFrame:
+        """(alias, o, block_id, picked) of the blocks in composites, and whether they are to be cleaned."""
         names = [a for a, _ in self.q.aliases]
-        left = composites.where(self._dirty())
-        if policy is ALL_BLOCKS:
-            rows = left.select(F.explode(F.array(*(F.struct(F.lit(self.owner[a]).alias("o"), F.col(f"it_{a}.kind").alias("kind"), F.col(f"it_{a}.block_id").alias("block_id")) for a in names))).alias("x")).where("x.kind = 'B'").select("x.o", "x.block_id")
-        else:
-            chosen = left.withColumn("__a", policy.choose(names))
-            by = F.coalesce(*(F.when(F.col("__a") == a, F.struct(F.lit(self.owner[a]).alias("o"), F.col(f"it_{a}.block_id").alias("block_id"))) for a in names))
-            rows = chosen.select(by.alias("x")).select("x.o", "x.block_id")
-        rows = self._timed("tree", lambda: checkpointed(rows.distinct()))
-        return {o: rows.where(F.col("o") == o).select("block_id") for o in self.sets}
+        chosen = composites.withColumn("__a", F.when(self._dirty(), policy.choose(names)))
+        picked = lambda a: (F.col(f"it_{a}.kind") == "B") if policy is ALL_BLOCKS else F.coalesce(F.col("__a") == a, F.lit(False))
+        each = F.array(*(F.struct(F.lit(a).alias("alias"), F.lit(self.owner[a]).alias("o"), F.col(f"it_{a}.block_id").alias("block_id"), picked(a).alias("picked")) for a in names))
+        return chosen.select(F.explode(each).alias("x")).groupBy("x.alias", "x.o", "x.block_id").agg(F.max("x.picked").alias("picked"))
 
     def rounds(self, policy: PickPolicy, part: tuple[int, int] | None = None) -> int:
         """Cleans until no composite holds a sketch."""
-        n = 0
+        n, self.alive = 0, {}
         while not all(self.is_complete.values()):
-            picked = self.picks(self.composites(part), policy)
-            fresh = sum(self.clean(o, blocks) for o, blocks in picked.items() if not self.is_complete[o])
-            if not fresh:
+            found = self._timed("tree", lambda: checkpointed(self.composites(part)))
+            if found.where(self._dirty()).isEmpty():
+                self.finals.append(found)
                 break
+            marks = self._timed("tree", lambda: checkpointed(self.marks(found, policy)))
+            todo = [r["o"] for r in marks.where("picked").select("o").distinct().collect()]
+            self._clean_new({o: marks.where((F.col("o") == o) & F.col("picked")).select("block_id").distinct() for o in self.sets if o in todo})
+            self.alive = {a: marks.where(F.col("alias") == a).select("block_id") for a, _ in self.q.aliases}
             n += 1
+        self.alive = {}
         return n
 
-    def answers(self, part: tuple[int, int] | None = None) -> DataFrame:
+    def answers(self) -> DataFrame:
         """Composites of objects with the query's columns."""
-        found = self.composites(part).where(~self._dirty())
+        found = reduce(DataFrame.unionByName, self.finals) if self.finals else self.composites().where(~self._dirty())
+        overlapping = [a for a, es in self.q.aliases if es.overlapping]
         for alias, _ in self.q.aliases:
             objects = self.objects[self.owner[alias]]
             if objects is None:
                 return self._empty()
             need = list(dict.fromkeys(attr for _, a, attr in self.q.output if a == alias and attr != "obj_id"))
-            side = objects.select(F.col("obj_id").alias(f"id_{alias}"), F.col("obj_id").cast("string").alias(f"ref_{alias}"), F.col("block_id").alias(f"block_{alias}"), *(F.col(c).alias(f"{alias}__{c}") for c in need))
+            members = [F.col("members").alias(f"members_{alias}")] if alias in overlapping else []
+            side = objects.select(F.col("obj_id").alias(f"id_{alias}"), F.col("obj_id").cast("string").alias(f"ref_{alias}"), F.col("block_id").alias(f"block_{alias}"), *members, *(F.col(c).alias(f"{alias}__{c}") for c in need))
             found = found.join(side, (F.col(f"it_{alias}.ref") == F.col(f"ref_{alias}")) & (F.col(f"it_{alias}.block_id") == F.col(f"block_{alias}")))
+        if overlapping:  # the same members in two blocks are one object, and answers are a set
+            found = found.dropDuplicates([f"members_{a}" if a in overlapping else f"id_{a}" for a, _ in self.q.aliases])
         return found.select(*self._output())
 
     def _output(self) -> list[Column]:
@@ -308,9 +332,7 @@ def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, w
     began, policy = time.perf_counter(), policy or PickPolicy.rightmost()
     state = Run(q, share_aliases, count_tests)
     report = QueryReport(None, strategy)
-    for o, es in state.sets.items():
-        if strategy in ("dirty", "clean_first") or es.name in q.clean or (strategy == "mixed" and es.name in eager):
-            state.clean_all(o, as_is=strategy == "dirty")
+    state.clean_all(*(o for o, es in state.sets.items() if strategy in ("dirty", "clean_first") or es.name in q.clean or (strategy == "mixed" and es.name in eager)), as_is=strategy == "dirty")
     if strategy not in ("dirty", "clean_first"):
         state.sketch_all()
         if strategy == "select_then_clean":

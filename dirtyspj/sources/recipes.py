@@ -2,19 +2,20 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.window import Window
 
 from dirtyspj.functions.blocking import prefix_key
-from dirtyspj.functions.resolve import edit_match, exact_match, jaro_winkler_match, never
+from dirtyspj.functions.resolve import edit_match, jaro_winkler_match, never, token_jaccard_match
 from dirtyspj.model import AttrSpec, EntitySet
+from dirtyspj.operators.joins import broadcast_join
 from dirtyspj.sources.tables import load
 
-#: Entities that share a key prefix of so many characters, by the number of parts.
-PREFIXES = ((1_000, 1), (10_000, 2), (100_000, 3))
 _KEYS: dict[int, object] = {}
+_PARTS: dict[str, int] = {}
 
 
 def _prefix(n: int):
@@ -23,8 +24,15 @@ def _prefix(n: int):
 
 
 def scale_prefix(n_parts: int) -> int:
-    """Characters of the products' blocking key at this scale."""
-    return next((k for most, k in PREFIXES if n_parts <= most), 4)
+    """Characters of the products' blocking key: one more for ten times the parts, so that blocks stay small at any scale."""
+    return max(1, math.ceil(math.log10(max(1, n_parts))) - 2)
+
+
+def _n_parts(spark: SparkSession, sf_dir: str) -> int:
+    """Rows of part, read off the files' footers once for each folder."""
+    if sf_dir not in _PARTS:
+        _PARTS[sf_dir] = load(spark, sf_dir, "part").count()
+    return _PARTS[sf_dir]
 
 
 def _half(c, by: int):
@@ -54,7 +62,7 @@ def products(spark: SparkSession, sf_dir: str, maximum: str = "MAX") -> EntitySe
         "c_id": AttrSpec("identifier", "UNION"), "source": AttrSpec("categorical", "UNION"), "c_name": AttrSpec("categorical", "UNION"), "m_id": AttrSpec("reference", "UNION"),
         "c_reviews": AttrSpec("numeric", maximum), "c_ratings": AttrSpec("numeric", maximum), "c_qty": AttrSpec("numeric", "ADD"), "c_type": AttrSpec("categorical", "EXEMPLAR"),
     }
-    return EntitySet("C", df, "c_id", attrs, edit_match("c_name", 12), _prefix(scale_prefix(part.count())), "c_name")
+    return EntitySet("C", df, "c_id", attrs, edit_match("c_name", 12), _prefix(scale_prefix(_n_parts(spark, sf_dir))), "c_name")
 
 
 def makers(spark: SparkSession, sf_dir: str) -> EntitySet:
@@ -62,19 +70,17 @@ def makers(spark: SparkSession, sf_dir: str) -> EntitySet:
     supplier, nation, region = (load(spark, sf_dir, t) for t in ("supplier", "nation", "region"))
     ending = F.element_at(F.array(F.lit(""), F.lit(" Inc"), F.lit(" Inc.")), (F.col("s_suppkey") % 3 + 1).cast("int"))
     name = F.concat(F.substring(F.md5(F.concat(F.lit("m"), _half("s_suppkey", 3).cast("string")).cast("binary")), 1, 8), ending)
-    places = nation.join(F.broadcast(region), F.col("n_regionkey") == F.col("r_regionkey"))
-    df = supplier.join(F.broadcast(places), F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").alias("m_id"), name.alias("m_name"), F.col("n_name").alias("m_country"), F.col("r_name").alias("m_region"), F.col("s_acctbal").cast("decimal(15,2)").alias("m_bal"))
+    places = broadcast_join(nation, region, F.col("n_regionkey") == F.col("r_regionkey"))
+    df = broadcast_join(supplier, places, F.col("s_nationkey") == F.col("n_nationkey")).select(F.col("s_suppkey").alias("m_id"), name.alias("m_name"), F.col("n_name").alias("m_country"), F.col("r_name").alias("m_region"), F.col("s_acctbal").cast("decimal(15,2)").alias("m_bal"))
     attrs = {"m_id": AttrSpec("identifier", "UNION"), "m_name": AttrSpec("categorical", "UNION"), "m_country": AttrSpec("categorical", "UNION"), "m_region": AttrSpec("categorical", "UNION"), "m_bal": AttrSpec("numeric", "ADD")}
     return EntitySet("M", df, "m_id", attrs, jaro_winkler_match("m_name", 0.92), _prefix(2), "m_name")
 
 
 def listings(spark: SparkSession, sf_dir: str) -> EntitySet:
-    """English documents under the printable form of their first 120 characters: natural duplicates, and one large block."""
-    docs = load(spark, sf_dir, "documents").where("lang = 'en'")
-    name = F.regexp_replace(F.substring("text", 1, 120), "[^ -~]", "?")
-    df = docs.select("doc_id", name.alias("d_name"), "source", "lang", "n_chars")
+    """All documents under their whole text, alike if their words are: natural duplicates, and one large block."""
+    df = load(spark, sf_dir, "documents").select("doc_id", F.col("text").alias("d_name"), "source", "lang", "n_chars")
     attrs = {"doc_id": AttrSpec("identifier", "UNION"), "d_name": AttrSpec("categorical", "UNION"), "source": AttrSpec("categorical", "UNION"), "lang": AttrSpec("categorical", "UNION"), "n_chars": AttrSpec("numeric", "MAX")}
-    return EntitySet("DOC", df, "doc_id", attrs, edit_match("d_name", 15, longest=120), _prefix(12), "d_name", grid_cap=256)
+    return EntitySet("DOC", df, "doc_id", attrs, token_jaccard_match("d_name", 0.8, fold=False), _prefix(12), "d_name", grid_cap=256)
 
 
 def labels(spark: SparkSession, sf_dir: str) -> EntitySet:
@@ -83,15 +89,16 @@ def labels(spark: SparkSession, sf_dir: str) -> EntitySet:
     return EntitySet("LABELS", df, "doc_id", {"doc_id": AttrSpec("identifier", "UNION"), "quality": AttrSpec("numeric", "MAX"), "toxic": AttrSpec("numeric", "MAX")}, never(), key=F.col("doc_id").cast("string"))
 
 
-def synthetic(spark: SparkSession, sf_dir: str, name: str, r: int, level: int = 0, size: int | None = None, sb: float = 1.0, so: float = 1.0, unit_cost: float = 0.0, passes: str = "aj") -> EntitySet:
-    """r ids of orders in blocks of ``size`` (r / 10**level), none of which co-refer; each joins the same id of the other set.
+def synthetic(spark: SparkSession, sf_dir: str, name: str, r: int | None, level: int = 0, size: int | None = None, sb: float = 1.0, so: float = 1.0, unit_cost: float = 0.0, passes: str = "aj") -> EntitySet:
+    """r ids of orders (None: all) in blocks of ``size`` (r / 10**level), none of which co-refer; each joins the same id of the other set.
 
     ``passes`` is 1 where the block is among the first 10 sb of every ten and the id among the first 10 so.
     """
     size = size or r // 10**level
     block = F.floor(F.col("o_orderkey") / size).cast("bigint")
     ok = (block % 10 < 10 * sb) & (F.col("o_orderkey") % 10 < 10 * so)
-    df = load(spark, sf_dir, "orders").where(F.col("o_orderkey") < r).select(F.col("o_orderkey").alias("id"), block.alias("blk"), F.col("o_orderkey").alias("ai"), ok.cast("int").alias(passes))
+    orders = load(spark, sf_dir, "orders")
+    df = (orders if r is None else orders.where(F.col("o_orderkey") < r)).select(F.col("o_orderkey").alias("id"), block.alias("blk"), F.col("o_orderkey").alias("ai"), ok.cast("int").alias(passes))
     attrs = {"id": AttrSpec("identifier", "UNION"), "ai": AttrSpec("reference", "UNION"), passes: AttrSpec("numeric", "MAX")}
     return EntitySet(name, df, "id", attrs, never(unit_cost), key=F.col("blk").cast("string"))
 
@@ -148,10 +155,4 @@ def phone_makers(spark: SparkSession) -> EntitySet:
 def small_set(spark: SparkSession, rows: list[tuple], schema: str, id_col: str, attrs: dict[str, AttrSpec], resolve=None, key="block", **options) -> EntitySet:
     """Any in-memory entity-set whose block is a column."""
     df = spark.createDataFrame(rows, T._parse_datatype_string(schema))
-    return EntitySet(options.pop("name", "S"), df, id_col, attrs, resolve or exact_match(), key=F.col(key), **options)
-
-
-def rank_blocks(blocked: DataFrame) -> DataFrame:
-    """Blocks from the largest down."""
-    sizes = blocked.groupBy("block_id").agg(F.count("*").alias("n"))
-    return sizes.withColumn("rank", F.rank().over(Window.orderBy(F.desc("n"))))
+    return EntitySet(options.pop("name", "S"), df, id_col, attrs, resolve or never(), key=F.col(key), **options)

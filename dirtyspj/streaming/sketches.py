@@ -27,19 +27,26 @@ def sketch_folds(numbers: list[str] = (), sums: list[str] = (), sets: list[str]
 def stream_sketches(rows: DataFrame, block: str, time: str, folds: list[Column], window: str, slide: str | None = None, gap: str | None = None, late: str = "10 minutes") -> DataFrame:
     """Sketches of each block in tumbling or sliding windows, or in sessions that end after ``gap`` without rows.
 
-    On a stream, rows later than the watermark are dropped; the progress of the query counts them.
+    On a stream, rows later than the watermark are dropped; the progress of the query counts them. Times
+    without a zone are read in the session's on a stream, whose watermarks need one, and given back without.
     """
-    watched = rows.withWatermark(time, late) if rows.isStreaming else rows
+    plain = rows.schema[time].dataType.typeName() == "timestamp_ntz"
+    watched = _watched(rows, time, late) if rows.isStreaming else rows
     span = F.session_window(time, gap) if gap else F.window(time, window, slide) if slide else F.window(time, window)
     made = watched.groupBy(span.alias("span"), F.col(block).alias("block_id")).agg(*folds)
-    return made.select(F.col("span.start").alias("start"), F.col("span.end").alias("end"), *[c for c in made.columns if c != "span"])
+    edge = lambda c: F.col(c).cast("timestamp_ntz") if plain else F.col(c)
+    return made.select(edge("span.start").alias("start"), edge("span.end").alias("end"), *[c for c in made.columns if c != "span"])
+
+
+def _watched(rows: DataFrame, time: str, late: str) -> DataFrame:
+    return rows.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late)
 
 
 def drop_exact_copies(rows: DataFrame, keys: list[str], time: str, late: str = "10 minutes") -> DataFrame:
     """The first row of each key; on a stream the state of a key goes with the watermark."""
     if not rows.isStreaming:
         return rows.dropDuplicates(keys)
-    return rows.withWatermark(time, late).dropDuplicatesWithinWatermark(keys)
+    return _watched(rows, time, late).dropDuplicatesWithinWatermark(keys)
 
 
 def dropped_late(query) -> int:
