@@ -48,7 +48,7 @@ BROADCAST_BITS, PART_BITS = 1 << 30, 1 << 29
 #: Words sent to all executors with their counts, 32 bytes each.
 HEAD_WORDS = 1 << 21
 #: Keys that a task gathers before it sends them, and training tokens for each segment.
-RUN, TOKENS_PER_SEGMENT = 1 << 21, 1 << 20
+RUN, TOKENS_PER_SEGMENT = 1 << 20, 1 << 20
 START, END = _U(0x1D8E4E27C47D124F), _U(0xEB44ACCAB455D165)
 KEY_BITS = 58
 #: Stands for the history of a word by itself; its class, which no count of a history reaches.
