@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from dirtyspj.functions.combine import LEGAL, merged_type
+from dirtyspj.functions.combine import LEGAL, CombineFn, merged_type
 
 #: A value's column from one side of a pair, by attribute.
 Side = Callable[[str], Column]
@@ -20,10 +20,13 @@ class AttrSpec:
     """kind: numeric, categorical, identifier or reference; combine: how values of one object merge."""
 
     kind: str
-    combine: str
+    combine: str | CombineFn
 
     def __post_init__(self):
-        if self.combine not in LEGAL.get(self.kind, ()):
+        if isinstance(self.combine, CombineFn):
+            if self.kind != "numeric":
+                raise ValueError("own combine functions are for numbers")
+        elif self.combine not in LEGAL.get(self.kind, ()):
             raise ValueError(f"combine function {self.combine} is not defined for a {self.kind} attribute")
 
     @property

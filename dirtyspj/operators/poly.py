@@ -20,7 +20,13 @@ from dirtyspj.operators.joins import range_join, theta_join
 
 
 def select_condition(es: EntitySet, attr: str, op: str, const, mode: str | None = None) -> Column:
-    """Whether an item passes: exact for objects, never false for a block with a passing potential object."""
+    """Whether an item passes: exact for objects, never false for a block with a passing potential object.
+
+    Null tests are for relations without duplicates, whose items are objects only.
+    """
+    if op in ("is_null", "not_null"):
+        empty = F.col(f"lo_{attr}").isNull() if es.attrs[attr].is_range else F.size(f"set_{attr}") == 0
+        return empty if op == "is_null" else ~empty
     if es.attrs[attr].is_range:
         return may(F.col(f"lo_{attr}"), F.col(f"hi_{attr}"), op, const)
     constants = list(const) if op == "in" else [const]

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from dirtyspj.functions.combine import CombineFn
 from dirtyspj.model import EntitySet
 
 MODES = ("BKV", "U1", "U2")
@@ -37,7 +38,8 @@ def build_sketches(es: EntitySet, attrs: list[str], modes: dict[str, str] | None
     folds = [F.count("*").alias("n")]
     for a in attrs:
         if es.attrs[a].is_range:
-            lo, hi = add_range(F.col(a)) if es.attrs[a].combine == "ADD" else (F.min(a), F.max(a))
+            fn = es.attrs[a].combine
+            lo, hi = fn.bounds(F.col(a)) if isinstance(fn, CombineFn) else add_range(F.col(a)) if fn == "ADD" else (F.min(a), F.max(a))
             folds += [lo.alias(f"lo_{a}"), hi.alias(f"hi_{a}")]
         elif modes.get(a) != "BKV":
             value = F.col(a).cast("string")

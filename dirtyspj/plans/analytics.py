@@ -29,8 +29,9 @@ def topk_over_clean(es: EntitySet, by: str, k: int, first: int | None = None) ->
     total, size, steps = bounds.where("hi is not null").count(), first or max(1, k), []
     while (2 ** len(steps)) * size < total:
         steps.append(1 - (2 ** (len(steps) + 1) - 1) * size / total)
-    cuts = bounds.agg(F.percentile_approx("hi", F.array(*map(F.lit, steps)), F.lit(10_000))).first()[0] if any(s > 0 for s in steps) else []
-    steps = sorted({c for c, s in zip(cuts, steps, strict=False) if s > 0}, reverse=True)
+    steps = [x for x in steps if x > 0]
+    cuts = bounds.agg(F.percentile_approx("hi", F.array(*map(F.lit, steps)), F.lit(10_000))).first()[0] if steps else []
+    steps = sorted(set(cuts), reverse=True)
     waves = [F.col("hi") >= c if not n else (F.col("hi") >= c) & (F.col("hi") < steps[n - 1]) for n, c in enumerate(steps)]
     waves += [F.col("hi") < steps[-1] if steps else F.col("hi").isNotNull(), F.col("hi").isNull()]
     kept, best = None, [*steps, None]
@@ -56,7 +57,7 @@ def cube_report(rows: DataFrame, dimensions: list[str], measures: list[Column])
 def block_profile(es: EntitySet) -> DataFrame:
     """One row: blocks, entities, the largest block, the median and 99th percentile of block sizes, pairs, duplicate rate."""
     sizes = es.blocked().groupBy("block_id").agg(F.count("*").alias("n"))
-    shape = sizes.agg(F.count("*").alias("blocks"), F.sum("n").alias("entities"), F.max("n").alias("largest"), F.percentile_approx("n", F.array(F.lit(0.5), F.lit(0.99))).alias("p50_p99"), F.sum(F.col("n") * (F.col("n") - 1) / 2).cast("bigint").alias("pairs"))
+    shape = sizes.agg(F.count("*").alias("blocks"), F.sum("n").alias("entities"), F.max("n").alias("largest"), F.percentile("n", 0.5).alias("p50"), F.percentile("n", 0.99).alias("p99"), F.sum(F.col("n") * (F.col("n") - 1) / 2).cast("bigint").alias("pairs"))
     objects = clean(es).agg(F.count("*").alias("objects"))
     return shape.crossJoin(objects).withColumn("duplicate_rate", 1 - F.col("objects") / F.col("entities"))
 

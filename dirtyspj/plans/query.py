@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from dirtyspj.functions.predicates import COMPARE
 from dirtyspj.model import EntitySet
 
-SELECT_OPS = {*COMPARE, "in"}
+NULL_OPS = {"is_null", "not_null"}
+SELECT_OPS = {*COMPARE, "in", *NULL_OPS}
 
 
 @dataclass(frozen=True)
@@ -85,6 +86,10 @@ class SPJQuery:
             spec = self.set_of(s.alias).attrs[s.attr]
             if s.op not in SELECT_OPS:
                 raise ValueError(f"unknown comparison {s.op}")
+            if s.op in NULL_OPS:
+                if self.set_of(s.alias).name not in self.clean:
+                    raise ValueError(f"{s.alias} may hold duplicates: whether a merged value is null can't be told from its block")
+                continue
             if not spec.is_range and s.op not in ("=", "in"):
                 raise ValueError(f"{s.attr} is no number: it can be compared by equality only")
         for j in self.joins:

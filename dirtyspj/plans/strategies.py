@@ -36,7 +36,7 @@ from dirtyspj.operators.poly import ITEM, poly_join, poly_select
 from dirtyspj.operators.sketch import block_items, build_sketches, object_items, too_large
 from dirtyspj.plans.cost import CostBook
 from dirtyspj.plans.picking import ALL_BLOCKS, PickPolicy
-from dirtyspj.plans.query import SPJQuery
+from dirtyspj.plans.query import NULL_OPS, SPJQuery
 
 STRATEGIES = ("dirty", "clean_first", "select_then_clean", "mixed", "static", "lazy", "adaptive")
 #: Defaults of the sampling phase: shares of all blocks cleaned and evaluated, and the most of either.
@@ -374,6 +374,22 @@ def assert_equivalent(q: SPJQuery, strategies=("clean_first", "lazy"), **options
             raise AssertionError(f"{name} and {strategies[0]} differ")
 
 
+def prune_report(q: SPJQuery) -> DataFrame:
+    """(alias, step, predicate, read, passed): blocks that each selection reads and lets pass, in order."""
+    state = Run(q)
+    state.sketch_all()
+    out = []
+    for alias, _ in q.aliases:
+        o = state.owner[alias]
+        items = block_items(state.sets[o], state.sketches[o], state.attrs[o])
+        for step, s in enumerate(s for s in q.selects if s.alias == alias):
+            passed = poly_select(items, state.sets[o], [(s.attr, s.op, s.const)], state.modes[o])
+            n, k = items.agg(F.count("*").alias("read")), passed.agg(F.count("*").alias("passed"))
+            out.append(n.crossJoin(k).select(F.lit(alias).alias("alias"), F.lit(step).alias("step"), F.lit(f"{s.attr} {s.op} {s.const}").alias("predicate"), "read", "passed"))
+            items = passed
+    return reduce(DataFrame.unionByName, out)
+
+
 def explain_plan(q: SPJQuery, strategy: str) -> str:
     """Our tree with its operators, then Spark's plan of the first composites."""
     polymorphic = strategy in ("lazy", "static", "adaptive", "select_then_clean", "mixed")
@@ -410,6 +426,9 @@ def reference_answer(q: SPJQuery) -> DataFrame:
         for s in (s for s in q.selects if s.alias == alias):
             spec, c = es.attrs[s.attr], F.col(f"{alias}__{s.attr}")
             values = list(s.const) if s.op == "in" else [s.const]
+            if s.op in NULL_OPS:
+                side = side.where(c.isNull() if s.op == "is_null" else c.isNotNull())
+                continue
             side = side.where(compare(c, s.op, s.const) if spec.is_range else reduce(lambda x, y: x | y, (eq(Operand(c, spec.is_set), Operand(F.lit(v))) for v in values)))
         if out is None:
             out = side

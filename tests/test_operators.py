@@ -124,11 +124,12 @@ def test_late_rows_are_dropped_and_counted(spark, tmp_path):
 
     early = [(1, D(2024, 1, 1, 0, 5), "u", 1.0)]
     later = [(2, D(2024, 1, 1, 6, 0), "u", 2.0)]
-    late = [(3, D(2024, 1, 1, 0, 10), "u", 9.0), (4, D(2024, 1, 1, 7, 0), "u", 3.0)]
-    df = stream_sketches(stream(spark, [early, later, late], tmp_path, "late"), "user", "ts", sketch_folds(numbers=["value"]), "1 hour", late="10 minutes")
+    still = [(5, D(2024, 1, 1, 6, 30), "u", 2.5)]  # a batch drops rows by the watermark that the batch before it ran with
+    late = [(3, D(2024, 1, 1, 0, 10), "u", 9.0), (4, D(2024, 1, 1, 9, 0), "u", 3.0)]
+    df = stream_sketches(stream(spark, [early, later, still, late], tmp_path, "late"), "user", "ts", sketch_folds(numbers=["value"]), "1 hour", late="10 minutes")
     q, got = run_stream(df, "late_rows", tmp_path)
-    assert dropped_late(q) >= 1
-    assert {(r["start"].hour, r["n"], r["hi_value"]) for r in got.collect()} >= {(0, 1, 1.0)}
+    assert dropped_late(q) == 1
+    assert {(r["start"].hour, r["n"], r["hi_value"]) for r in got.collect()} == {(0, 1, 1.0), (6, 2, 2.5)}
 
 
 def test_sessions_copies_state_and_batches(spark, tmp_path):
