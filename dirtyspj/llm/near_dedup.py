@@ -255,11 +255,21 @@ def verified(pairs: DataFrame, bags: DataFrame, threshold: float) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", F.arrow_udf(_similarities, "double")("bag_a", "bag_b").alias("similarity")).where(F.col("similarity") >= threshold)
 
 
+def _numbered(exact: DataFrame) -> DataFrame:
+    """Texts with a number of their own as ``id``: that of their least document, in whose order leaders are picked, but new numbers where an id is the least of several texts."""
+    several = checkpointed(exact.groupBy(F.col("best.id").alias("doc")).agg(F.count("*").alias("n")).where("n > 1"))
+    if several.isEmpty():
+        return exact.withColumn("id", F.col("best.id"))
+    low = exact.agg(F.min("best.id")).first()[0]
+    joined = exact.join(several, exact["best"]["id"] == several["doc"], "left")
+    return checkpointed(joined.withColumn("id", F.when(F.col("n").isNull(), F.col("best.id")).otherwise(F.lit(low) - 1 - F.monotonically_increasing_id())).drop("doc", "n"))
+
+
 def _classes(docs: DataFrame, threshold: float, size: int, bands: int, rows: int, id_col: str, text_col: str) -> DataFrame:
-    """(id, t, best) for each document: the least (id, t) of its class, null for a null id. Within, a text goes by a number of its own."""
+    """(id, t, best) for each document: the least (id, t) of its class, null for a null id."""
     made = checkpointed(sketches(docs, id_col, text_col, size, bands * rows))
     exact = made.where("h1 is not null and id is not null").groupBy("h1", "h2").agg(F.min(F.struct("id", "t")).alias("best"), F.first("signature").alias("signature"))
-    exact = checkpointed(exact.withColumn("id", F.monotonically_increasing_id()))
+    exact = _numbered(checkpointed(exact))
     led = checkpointed(_led(exact.select("id", "signature"), bands, rows))
     pairs = checkpointed(_with_leaders(led))
     ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
