@@ -20,8 +20,8 @@ _U = np.uint64
 #: Largest allowed share of characters: inside the most frequent n-gram; inside repeated n-grams; inside repeated lines.
 TOP_LIMITS = {2: 0.20, 3: 0.18, 4: 0.16}
 LINE_LIMIT = 0.20
-#: No lower than for lines: a repeated line is repeated n-grams too, and one alone shall not reject a short text.
-REPEAT_LIMITS = dict.fromkeys(range(5, 11), LINE_LIMIT)
+#: Words of repeated lines, which have a limit of their own, are left out of repeated n-grams: one line alone shall not reject a short text.
+REPEAT_LIMITS = {5: 0.15, 6: 0.14, 7: 0.13, 8: 0.12, 9: 0.11, 10: 0.10}
 #: The base rule of the contract.
 LEAST_WORDS, REPEAT_WINDOW, REPEAT_PERCENT = 50, 3, 50
 SYMBOLS = tk._class(b"#*$%&|<>")
@@ -70,6 +70,10 @@ def measure(data: np.ndarray, off: np.ndarray) -> dict[str, np.ndarray]:
     out["n_dup_lines"] = np.bincount(lowner[again], minlength=n)
     total = np.maximum(out["word_chars"], 1)
     out["line_share"] = np.bincount(lowner[again], weights=ink[again], minlength=n) / total
+    edge = np.zeros(len(words) + 1, np.int32)
+    np.add.at(edge, np.searchsorted(starts, ls[again]), 1)
+    np.add.at(edge, np.searchsorted(starts, le[again]), -1)
+    first_time = np.cumsum(edge[:-1]) == 0  # words outside repeated lines
 
     seed = owner.astype(_U) * _U(0xC2B2AE3D27D4EB4F)
     for size in sorted({*TOP_LIMITS, *REPEAT_LIMITS, REPEAT_WINDOW}):
@@ -90,7 +94,7 @@ def measure(data: np.ndarray, off: np.ndarray) -> dict[str, np.ndarray]:
                 np.maximum.at(best, owner[lead], held)
             out[f"top_share_{size}"] = np.minimum(best / total, 1.0)
         if size in REPEAT_LIMITS:
-            hit = _covered(at[order[same]], size, len(words))
+            hit = _covered(at[order[same]], size, len(words)) & first_time
             out[f"repeat_share_{size}"] = np.bincount(owner[hit], weights=chars[hit], minlength=n) / total
     return out
 

@@ -518,11 +518,12 @@ def test_quality(docs, texts):
     got = by_id(quality_rules.judge(docs))
     for k, t in enumerate(texts):
         w, r = SPACED.findall(t or ""), got[k]
-        seen, dup, dup_ink = set(), 0, 0
+        seen, dup, dup_ink, again = set(), 0, 0, []
         for line in (t or "").split("\n"):
             if SPACED.search(line):
                 dup += line in seen
                 dup_ink += len("".join(SPACED.findall(line))) * (line in seen)
+                again += [line in seen] * len(SPACED.findall(line))
                 seen.add(line)
         windows = Counter(tuple(w[i : i + 3]) for i in range(len(w) - 2))
         rep = {j for i in range(len(w) - 2) if windows[tuple(w[i : i + 3])] > 1 for j in range(i, i + 3)}
@@ -537,7 +538,7 @@ def test_quality(docs, texts):
                 if tuple(w[i : i + n]) in before:
                     cover.update(range(i, i + n))
                 before.add(tuple(w[i : i + n]))
-            assert r[f"repeat_share_{n}"] == pytest.approx(sum(len(w[i]) for i in cover) / max(1, chars)), (k, n)
+            assert r[f"repeat_share_{n}"] == pytest.approx(sum(len(w[i]) for i in cover if not again[i]) / max(1, chars)), (k, n)
         for n in quality_rules.TOP_LIMITS:
             grams = Counter(tuple(w[i : i + n]) for i in range(len(w) - n + 1))
             top = max((c * sum(map(len, g)) for g, c in grams.items() if c > 1), default=0)
