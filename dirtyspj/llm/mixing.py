@@ -1,8 +1,9 @@
 """Mixing by iterative proportional fitting: token weights raked to source, language and topic shares.
 
 All of it is DataFrame expressions. Documents are counted into cells (source, language, topic) with
-map-side sums; a fixed number of rounds scales the cells' weights to one marginal after the other;
-then the fitted shares become keep-probabilities whose expected tokens meet a budget, where a
+map-side sums; rounds scale the cells' weights to one marginal after the other, ``ROUNDS`` at a time until
+no marginal is further than ``TOLERANCE`` from its target or a lot of rounds brings it no closer (targets
+that no weights can meet together leave a gap, which ``gap`` tells); then the fitted shares become keep-probabilities whose expected tokens meet a budget, where a
 cell that would need more than all of its tokens keeps all and the others share the rest. A document
 stays if a hash of its id is below its cell's probability, so the choice doesn't depend on how
 rows are laid out, and copies of a row are treated alike.
@@ -21,6 +22,7 @@ from pyspark.sql import functions as F
 from dirtyspj.llm.shared import all_of, checkpointed, fresh
 
 ROUNDS, KEEP_SHARE, SEED, EXPONENT = 12, 0.5, 17, 0.5
+TOLERANCE, MOST_LOTS = 1e-5, 20
 MARGINS = ("source", "lang", "topic")
 #: Cells which one task fits; beyond these they are dealt out by each marginal in turn.
 ONE_TASK_CELLS = 200_000
@@ -58,16 +60,34 @@ def _aimed(cells: DataFrame, margin: str, target) -> DataFrame:
     return cells.withColumn(f"to_{margin}", F.col("aim") / total).drop("have", "aim", "first")
 
 
-def rake(cells: DataFrame, targets: dict, rounds: int = ROUNDS) -> DataFrame:
-    """cells (source, lang, topic, tokens) with ``share``, the fitted share of all tokens."""
-    total = F.sum("tokens").over(Window.partitionBy())
-    fitted = cells.withColumn("w", F.col("tokens") / total)
+def aimed(cells: DataFrame, targets: dict) -> DataFrame:
+    """cells (source, lang, topic, tokens) with ``w``, their shares of all tokens, and the share that each value shall have."""
+    fitted = cells.withColumn("w", F.col("tokens") / F.sum("tokens").over(Window.partitionBy()))
     for margin in MARGINS:
         fitted = _aimed(fitted, margin, targets.get(margin, EXPONENT))
-    for _ in range(rounds):
-        for margin in MARGINS:
-            fitted = fitted.withColumn("w", F.col("w") * F.col(f"to_{margin}") / F.sum("w").over(Window.partitionBy(margin)))
-    return fitted.select(*MARGINS, "docs", "tokens", F.col("w").alias("share"))
+    return fitted
+
+
+def gap(fitted: DataFrame) -> float:
+    """How far the shares of any value of a marginal are from what they shall be."""
+    over = [F.max(f"gap_{m}") for m in MARGINS]
+    apart = fitted.select(*(F.abs(F.sum("w").over(Window.partitionBy(m)) - F.col(f"to_{m}")).alias(f"gap_{m}") for m in MARGINS))
+    return max((x for x in apart.agg(*over).first() if x is not None), default=0.0)
+
+
+def rake(fitted: DataFrame, rounds: int = ROUNDS, tolerance: float = TOLERANCE) -> DataFrame:
+    """``aimed`` cells whose ``w`` meet the marginals."""
+    before = float("inf")
+    for _ in range(MOST_LOTS):
+        for _ in range(rounds):
+            for margin in MARGINS:
+                fitted = fitted.withColumn("w", F.col("w") * F.col(f"to_{margin}") / F.sum("w").over(Window.partitionBy(margin)))
+        fitted = checkpointed(fitted)
+        now = gap(fitted)
+        if now <= tolerance or now > 0.9 * before:
+            break
+        before = now
+    return fitted
 
 
 def calibrate(fitted: DataFrame, keep_share: float = KEEP_SHARE) -> DataFrame:
@@ -101,7 +121,8 @@ def fit(marked: DataFrame, targets: dict | None = None, keep_share: float = KEEP
     """
     cells = checkpointed(cells_of(marked))
     few = cells.count() <= ONE_TASK_CELLS
-    fitted = checkpointed(calibrate(rake(cells.coalesce(1) if few else cells, targets or {}, rounds), keep_share).select(*(F.col(m).alias(f"__{m}") for m in MARGINS), F.col("share").alias("__share"), F.col("p").alias("__p")))
+    shares = rake(aimed(cells.coalesce(1) if few else cells, targets or {}), rounds).select(*MARGINS, "docs", "tokens", F.col("w").alias("share"))
+    fitted = checkpointed(calibrate(shares.coalesce(1) if few else shares, keep_share).select(*(F.col(m).alias(f"__{m}") for m in MARGINS), F.col("share").alias("__share"), F.col("p").alias("__p")))
     return F.broadcast(fitted) if few else fitted
 
 
@@ -122,9 +143,8 @@ def _same_cell(source: str, lang: str, kind: str) -> Column:
     return F.col(source).eqNullSafe(F.col("__source")) & F.col(lang).eqNullSafe(F.col("__lang")) & F.col(kind).eqNullSafe(F.col("__topic"))
 
 
-def sample(docs: DataFrame, **options) -> DataFrame:
+def sample(docs: DataFrame, targets: dict | None = None, keep_share: float = KEEP_SHARE, rounds: int = ROUNDS, seed: int = SEED) -> DataFrame:
     """The documents that the mix keeps, with all their columns."""
-    targets, keep_share, rounds, seed = (options.get(k, v) for k, v in (("targets", None), ("keep_share", KEEP_SHARE), ("rounds", ROUNDS), ("seed", SEED)))
     kind, cell = fresh(docs, "kind"), fresh(docs, "cell")
     fitted = fit(mark(docs), targets, keep_share, rounds)
     few = fitted.select(F.struct(*fitted.columns).alias(cell))
