@@ -8,7 +8,11 @@ match inside them. The weights of the distinct entries found, divided by the log
 text's length, give the score through a logistic curve fitted on the same rows.
 
 Only text is an input of the score. At most ``max_rows`` labelled rows are learned from, chosen by
-a hash of their id, copies of a text counted once; the lexicon has at most ``max_entries`` entries, the best supported first.
+a hash of their id, copies of a text counted once. Candidates are all entries in at least ``MIN_SUPPORT``
+texts and ``MIN_SHARE`` of the texts labelled toxic, which are at most 1 / ``MIN_SHARE`` times the entries
+of an average text; all of them are compared with the clean texts, and the lexicon keeps the
+``max_entries`` best supported of those that are far more frequent in toxic ones. All words of clean
+texts that an entry matches can become exceptions; there are no more of them than the sample has words.
 Null and empty texts score as a text without matches; rows with a null label teach nothing; with
 no toxic rows to learn from, every text scores low. Repeated rows of a table are scored alike.
 """
@@ -151,7 +155,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entr
         support = max(MIN_SUPPORT, math.ceil(MIN_SHARE * n_toxic))
         layout = "entry string, toxic int, n bigint"
         frequent = rows.where("toxic = 1").mapInArrow(_count(lambda text, _: _entries(text)), layout).groupBy("entry").agg(F.sum("n").alias("n")).where(F.col("n") >= support)
-        toxic = {r["entry"]: r["n"] for r in frequent.orderBy(F.desc("n"), "entry").limit(8 * max_entries).collect()}
+        toxic = {r["entry"]: r["n"] for r in frequent.collect()}
         shared = spark.sparkContext.broadcast(frozenset(toxic))
         clean_rows = rows.where("toxic = 0").mapInArrow(_count(lambda text, _: _entries(text) & shared.value), layout).groupBy("entry").agg(F.sum("n").alias("n"))
         clean = {r["entry"]: r["n"] for r in clean_rows.collect()}
@@ -174,7 +178,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_entr
             words = set(fold(text).split())
             return {f" {w} " for w in words if any(f" {w} "[:k] in known.value.weights for k in range(5, len(w) + 3))}
 
-        spared = rows.where("toxic = 0").mapInArrow(_count(matched), layout).groupBy("entry").agg(F.sum("n").alias("n")).where("n >= 1").orderBy(F.desc("n"), "entry").limit(max_entries).collect()
+        spared = rows.where("toxic = 0").mapInArrow(_count(matched), layout).groupBy("entry").agg(F.sum("n").alias("n")).collect()
         exceptions = frozenset(r["entry"] for r in spared if r["n"] * n_toxic > toxic.get(r["entry"], 0) * n_clean)
         lexicon = Lexicon(entries, exceptions)
         ready = spark.sparkContext.broadcast(lexicon)
@@ -219,8 +223,9 @@ def scorer(spark, lexicon: Lexicon):
     return score
 
 
-def reject(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **bounds) -> DataFrame:
+def reject(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, id_col: str = "doc_id", text_col: str = "text", **bounds) -> DataFrame:
     """The documents that score below the threshold, with all their columns."""
-    score = scorer(docs.sparkSession, learn(docs, labels, **bounds))
+    named = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    score = scorer(docs.sparkSession, learn(named, labels, **bounds))
     name = fresh(docs, "toxicity")
-    return docs.withColumn(name, score(F.col("text"))).where(F.col(name) < threshold).select(*all_of(docs))
+    return docs.withColumn(name, score(F.col(text_col))).where(F.col(name) < threshold).select(*all_of(docs))
