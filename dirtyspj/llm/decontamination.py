@@ -5,7 +5,7 @@ window. Words are ordered by how rare they are in all documents. As a window occ
 all its words do, its rarest word alone is a sufficient prefix: only document words which are the
 rarest word of some window are candidates. The place of that word within the window then fixes
 where the window would lie, which must be inside the text (length and position bounds); what
-remains is compared word by word through a hash of the whole window.
+remains is compared as a whole, by 64-bit hashes of the window's words in order.
 
 The windows are sent to all executors in blocks of a bounded size. A benchmark beyond one block is
 matched block by block over the same documents, and the marks of the blocks are united by document.
@@ -65,9 +65,8 @@ class Windows:
             k = min(size, len(words))
             if k == 0:
                 continue
-            for s in range(len(words) - k + 1):
-                key = (k, int(_join(words, np.array([s]), k)[0]))
-                found.setdefault(key, (words[s : s + k], set()))[1].add(item)
+            for s, h in enumerate(_join(words, np.arange(len(words) - k + 1), k).tolist()):
+                found.setdefault((k, h), (words[s : s + k], set()))[1].add(item)
         return cls(np.array([h for _, h in found], _U), np.array([k for k, _ in found], np.int64), [w for w, _ in found.values()], [sorted(i) for _, i in found.values()])
 
     def vocabulary(self) -> np.ndarray:

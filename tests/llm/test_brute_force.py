@@ -242,20 +242,26 @@ def test_filter_errors_do_not_grow_and_probing_ends():
 def rake(cells, targets, rounds=12):
     total = sum(cells.values())
     w = {c: n / total for c, n in cells.items()}
-    aims = []
-    for m in range(3):
-        have = Counter()
+
+    def margins():
+        out = [Counter() for _ in range(3)]
         for c, x in w.items():
-            have[c[m]] += x
-        aim = {k: targets[m].get(k, x) if isinstance(targets[m], dict) else x ** targets[m] for k, x in have.items()}
-        aims.append({k: x / sum(aim.values()) for k, x in aim.items()})
-    for _ in range(rounds):
-        for m in range(3):
-            have = Counter()
-            for c, x in w.items():
-                have[c[m]] += x
-            w = {c: x * aims[m][c[m]] / have[c[m]] for c, x in w.items()}
-    return w, aims
+            for m in range(3):
+                out[m][c[m]] += x
+        return out
+
+    aims = [{k: targets[m].get(k, x) if isinstance(targets[m], dict) else x ** targets[m] for k, x in have.items()} for m, have in enumerate(margins())]
+    aims = [{k: x / sum(aim.values()) for k, x in aim.items()} for aim in aims]
+    before = math.inf
+    while True:
+        for _ in range(rounds):
+            for m in range(3):
+                have = margins()[m]
+                w = {c: x * aims[m][c[m]] / have[c[m]] for c, x in w.items()}
+        gap = max(abs(x - aims[m][k]) for m, have in enumerate(margins()) for k, x in have.items())
+        if gap <= mixing.TOLERANCE or gap > 0.9 * before:
+            return w, aims, gap, margins()
+        before = gap
 
 
 @pytest.mark.parametrize("targets", [{}, {"source": {"s0": 0.7, "s1": 0.1, "zz": 9.0}, "lang": 1.0}])
@@ -265,15 +271,16 @@ def test_mixing(spark, docs, targets):
     for r in got:
         cells[r["source"], r["lang"], r["topic"]] += r["n_tokens"]
         tokens += r["n_tokens"]
-    w, aims = rake(cells, [targets.get(m, 0.5) for m in mixing.MARGINS])
+    w, aims, gap, margins = rake(cells, [targets.get(m, 0.5) for m in mixing.MARGINS])
     for r in got:
         assert r["share"] == pytest.approx(w[r["source"], r["lang"], r["topic"]])
         u = int(hashlib.md5(f"17:{r['doc_id']}".encode()).hexdigest()[:13], 16) / 2**52
         assert r["kept"] == (u < r["p"]) and 0 <= r["p"] <= 1
-    last = Counter()
-    for c, x in w.items():
-        last[c[2]] += x
-    assert last == pytest.approx(aims[2])
+    assert gap <= mixing.TOLERANCE  # all three marginals, not just the last one
+    for have, aim in zip(margins, aims, strict=True):
+        assert have == pytest.approx(aim, abs=1e-4)
+    fitted = mixing.rake(mixing.aimed(mixing.cells_of(mixing.mark(docs)), targets))
+    assert mixing.gap(fitted) == pytest.approx(gap, abs=1e-9)
     assert sum(r["p"] * r["n_tokens"] for r in got) == pytest.approx(0.5 * tokens)
     kept = {r["doc_id"] for r in got if r["kept"]}
     sampled = mixing.sample(docs, targets=targets)
@@ -446,6 +453,12 @@ def test_code_lengths(sizes):
 
 # -- 7 --
 
+def test_targets_that_cannot_be_met_end_with_a_gap(spark):
+    cells = spark.createDataFrame([("a", "x", "t", 1, 10), ("b", "y", "t", 1, 10)], "source string, lang string, topic string, docs long, tokens long")
+    fitted = mixing.rake(mixing.aimed(cells, {"source": {"a": 0.9, "b": 0.1}, "lang": {"x": 0.2, "y": 0.8}, "topic": 1.0}))
+    assert mixing.gap(fitted) == pytest.approx(0.7, abs=1e-6)
+
+
 def test_folding():
     assert toxicity.fold("Ѕс\u200buм, 1D10T!") == " scum idiot " and toxicity.fold(None) == "  " and toxicity.fold("ＡＢ") == " ab "
 
@@ -474,6 +487,29 @@ def test_toxicity_learns_words_beginnings_and_exceptions(spark):
     assert kept.columns == ["doc_id", "text", "toxicity"] and kept.count() == 480
 
 
+@pytest.mark.parametrize("seed", [1, 2])
+def test_scores_equal_a_plain_search(seed):
+    """The lexicon's score by looking at every entry and word, without an automaton."""
+    rng = random.Random(seed)
+    letters = "abc0é"
+    word = lambda: "".join(rng.choice(letters) for _ in range(rng.randint(1, 9)))
+    texts = [" ".join(word() for _ in range(rng.randint(0, 60))) + rng.choice(["", "!", " "]) for _ in range(80)]
+    every = [w for t in texts for w in toxicity.fold(t).split()]
+    entries = {f" {w} ": rng.random() for w in rng.sample(every, 25)} | {f" {w[:4]}": rng.random() for w in every if len(w) > 5 and rng.random() < 0.1} | {f" {w[:4]}\x02": rng.random() for w in every if len(w) > 5 and rng.random() < 0.1}
+    spared = frozenset(f" {w} " for w in rng.sample(every, 40))
+    lexicon = toxicity.Lexicon(entries, spared, 2.0, -1.0)
+    for t in texts:
+        folded, hits = toxicity.fold(t), {}
+        padded = folded.split()
+        for e in {x.rstrip("\x02\x03") for x in entries}:
+            for w in padded:
+                span = f" {w} "
+                if span.startswith(e) and not (span in spared and len(span) > len(e)) and not (e in spared):
+                    hits.setdefault(e, set()).add(f" {w}")
+        total = sum(max([entries.get(e, 0.0), *(entries.get(e + m, 0.0) for m, n in toxicity.SEVERAL.items() if len(some) >= n)]) for e, some in hits.items())
+        assert lexicon.feature(t) == pytest.approx(total / math.log2(8 + folded.count(" "))), t
+
+
 def test_nothing_to_learn(spark, docs):
     labels = spark.createDataFrame([(1, None), (None, 1), (2, 0)], "doc_id long, toxic int")
     assert toxicity.reject(docs, labels).count() == docs.count()
