@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -88,15 +89,21 @@ _LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxy
 def _op1_sql() -> str:
     rules = sorted(((r.name, r.verdict) for r in url_filters.RULES), key=lambda r: -len(r[0]))
     fits = [(f"(('.' || host) LIKE '%.{n.partition('/')[0]}' AND starts_with(path, '/{n.partition('/')[2]}'))", n, v) for n, v in rules]
-    extra = "(contains(host, 'spam-farm') OR contains(host, 'cheap-pills') OR ends_with(path, '/wp-login.php') OR ends_with(path, '/xmlrpc.php') OR (path <> '' AND (contains(host, 'casino') OR contains(host, '-warez.'))))"
+    glob = {"**": ".*", "*": "[^/]*", "?": "[^/]"}
+    extra = "regexp_full_match(folded, '" + "|".join(re.sub(r"\*\*|[*?]|[^\w*?]", lambda m: glob.get(m[0], "\\" + m[0]), g) for r in url_filters.EXTRA_RULES for g in r.globs) + "', 's')"
+    path = "path"
+    for code, char in url_filters.ESCAPES:
+        path = f"regexp_replace({path}, '{code}', '{char}', 'gi')"
+    folded = f"""regexp_replace(regexp_replace(regexp_replace(host, '^.*@', ''), ':[0-9]*$', ''), '\\.+$', '') || {_LOWER.format(f"regexp_replace(regexp_replace(regexp_replace({path}, '/{{2,}}', '/', 'g'), '(/\\.)+/', '/', 'g'), '/\\.$', '/')")}"""
     rule = " ".join(f"WHEN {f} THEN '{n}'" for f, n, _ in fits)
     verdict = " ".join(f"WHEN {f} THEN '{v}'" for f, _, v in fits)
     by = " ".join(f"WHEN {f} THEN 'rule'" for f, _, _ in fits)
     return f"""
     WITH u AS (SELECT page_id, CASE WHEN url LIKE '%://%' THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest FROM pages),
-    p AS (SELECT page_id, {_LOWER.format("regexp_extract(rest, '^[^/?#]*')")} AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u)
+    p AS (SELECT page_id, {_LOWER.format("regexp_extract(rest, '^[^/?#]*')")} AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u),
+    f AS (SELECT *, {folded} AS folded FROM p)
     SELECT page_id, host, path, CASE {rule} END AS rule, CASE {verdict} WHEN {extra} THEN 'block' ELSE 'allow' END AS verdict,
-    CASE {by} WHEN {extra} THEN 'glob' ELSE 'default' END AS decided_by FROM p"""
+    CASE {by} WHEN {extra} THEN 'glob' ELSE 'default' END AS decided_by FROM f"""
 
 
 def _op4_sql() -> str:

@@ -5,9 +5,11 @@ pattern and one bit for each literal. Reading a byte shifts the row by one and k
 literal is that byte; bits before a wildcard also keep themselves. One numpy step advances every
 pattern over one byte of every url of a batch.
 
-Globs are matched against the canonical url, which is host + path: ``?`` is one byte other than
-``/``, ``*`` any number of those, ``**`` any number of any bytes. As a host holds no ``/``, the
-first ``/`` is where the path begins.
+Globs are matched against host + path: ``?`` is one byte other than ``/``, ``*`` any number of those,
+``**`` any number of any bytes. As a host holds no ``/``, the first ``/`` is where the path begins.
+Named rules see the host and path as the contract cuts them; the method's own globs see the canonical
+url: no user, port or trailing dot in the host, escapes of plain characters undone and slashes and
+single dots folded in the path, and the path in lower case.
 
 Nulls and urls without ``://`` have an empty host and path; they fit no rule and get the default
 verdict. Rows are judged one by one, so repeated rows, ties and empty tables need no care.
@@ -56,13 +58,13 @@ RULES = (
     host_rule("com", "/fr/", "allow"),
     host_rule("com", "/de/", "block"),
 )
-#: Globs of the method's own, for urls that no named rule fits.
-EXTRA_RULES = (
-    Rule(("*spam-farm*", "*spam-farm*/**"), "block"),
-    Rule(("*cheap-pills*", "*cheap-pills*/**"), "block"),
-    Rule(("**/wp-login.php", "**/xmlrpc.php"), "block"),
-    Rule(("*casino*/**", "*-warez.*/**"), "block"),
-)
+#: Globs of the method's own, all of which block, for urls that no named rule fits: hosts, then places that hold no text, then files that are none.
+OWN_GLOBS = """
+*spam-farm* *spam-farm*/** *cheap-pills* *cheap-pills*/** *casino*/** *-warez.*/** *.doubleclick.net/** ads.*/** adserver.*/** *.adserver.*/** tracker.*/** tracking.*/** pixel.*/** stats.*/pixel** *.xxx/** *porn*/** *-escorts.*/** *torrent*/** *crackz*/**
+**/wp-login.php **/xmlrpc.php **/wp-admin/** **/wp-json/** **/cgi-bin/** **/phpmyadmin/** **/admin/login** **/user/login **/login **/logout **/signin **/signup **/register **/cart **/cart/** **/checkout/** **/basket **/my-account/** **/password/reset** **/oauth/** **/sso/** **/captcha** **/trackback/ **/feed/ **/print/ **/share/** **/calendar/????-??-?? **;jsessionid=**
+**.jpg **.jpeg **.png **.gif **.webp **.svg **.ico **.bmp **.mp3 **.mp4 **.avi **.mov **.wav **.flv **.zip **.gz **.tgz **.rar **.7z **.exe **.dmg **.iso **.apk **.msi **.jar **.woff **.woff2 **.ttf **.css **.js
+""".split()
+EXTRA_RULES = tuple(Rule((g,), "block") for g in OWN_GLOBS)
 
 
 class Automaton:
@@ -133,23 +135,37 @@ def path_of(url: Column) -> Column:
     return F.coalesce(F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1), F.lit(""))
 
 
+def canonical(host: Column, path: Column) -> Column:
+    """Host and path with their spellings folded."""
+    plain = F.regexp_replace(F.regexp_replace(F.regexp_replace(host, "^.*@", ""), ":[0-9]*$", ""), r"\.+$", "")
+    for code, char in ESCAPES:
+        path = F.regexp_replace(path, f"(?i){code}", char)
+    folded = F.regexp_replace(F.regexp_replace(F.regexp_replace(path, "/{2,}", "/"), r"(/\.)+/", "/"), r"/\.$", "/")
+    return F.concat(plain, ascii_lower(folded))
+
+
+#: Escapes of characters that need none.
+ESCAPES = (("%2d", "-"), ("%2e", "."), ("%5f", "_"), ("%7e", "~"))
+
+
 def judge(pages: DataFrame, rules=RULES, extra=EXTRA_RULES, default: str = "allow", id_col: str = "page_id", url_col: str = "url") -> DataFrame:
     """(id, host, path, rule, verdict, decided_by) for every url; decided_by is rule, glob or default."""
     ranked = sorted([*rules, *extra], key=lambda r: r.rank)
-    globs = [(g, k) for k, r in enumerate(ranked) for g in r.globs]
-    automaton = Automaton([g for g, _ in globs])
+    sides = [[(g, k) for k, r in enumerate(ranked) if bool(r.name) == named for g in r.globs] for named in (True, False)]
+    automata = [Automaton([g for g, _ in globs]) for globs in sides]
 
     @F.arrow_udf("struct<rule:string,verdict:string,decided_by:string>")
-    def fit(canonical: pa.Array) -> pa.Array:
-        best = np.full(len(canonical), -1)
-        for lo, hi, data, off in tk.chunks(canonical):
-            fits = automaton.match(data, off)
-            for column, (_, k) in enumerate(globs):  # in ascending rank: the last that fits wins
-                best[lo:hi][fits[:, column]] = np.maximum(best[lo:hi][fits[:, column]], k)
+    def fit(given: pa.Array, folded: pa.Array) -> pa.Array:
+        best = np.full(len(given), -1)
+        for texts, globs, automaton in zip((given, folded), sides, automata, strict=True):
+            for lo, hi, data, off in tk.chunks(texts) if globs else ():
+                fits = automaton.match(data, off)
+                for column, (_, k) in enumerate(globs):  # in ascending rank: the last that fits wins
+                    best[lo:hi][fits[:, column]] = np.maximum(best[lo:hi][fits[:, column]], k)
         names = [r.name for r in ranked] + [None]
         verdicts = [r.verdict for r in ranked] + [default]
         by = ["rule" if r.name else "glob" for r in ranked] + ["default"]
         return pa.StructArray.from_arrays([pa.array([x[k] for k in best], pa.string()) for x in (names, verdicts, by)], ["rule", "verdict", "decided_by"])
 
     parts = pages.select(F.col(id_col), host_of(F.col(url_col)).alias("host"), path_of(F.col(url_col)).alias("path"))
-    return parts.withColumn("fit", fit(F.concat("host", "path"))).select(id_col, "host", "path", "fit.rule", "fit.verdict", "fit.decided_by")
+    return parts.withColumn("fit", fit(F.concat("host", "path"), canonical(F.col("host"), F.col("path")))).select(id_col, "host", "path", "fit.rule", "fit.verdict", "fit.decided_by")

@@ -91,6 +91,11 @@ def test_urls(spark):
         best = max(fits, key=len, default=None)
         assert (r["host"], r["path"], r["rule"]) == (host, path, best), url
         assert r["verdict"] == (rules[best] if best else "block" if "spam-farm" in host else "allow")
+    odd = {"http://me:pw@CART.Example.net:8080//a/./%2E/%7eb/logIN": "block", "http://x.net./shop//cart": "block", "http://x.net/a/login/b": "allow", "http://x.net/pic.JPG?x=1": "block", "http://x.net/jpg": "allow", "http://tracker.x.net/": "block", "http://x.net/calendar/2024-01-02": "block", "http://x.net/calendar/2024": "allow"}
+    got = url_filters.judge(spark.createDataFrame(list(enumerate(odd)), "page_id int, url string"))
+    assert {list(odd)[r["page_id"]]: r["verdict"] for r in got.collect()} == odd
+    folded = spark.createDataFrame([("u@h.com.:80", "//a/././%2E/%7eB/.")], "h string, p string").select(url_filters.canonical(F.col("h"), F.col("p"))).first()[0]
+    assert folded == "h.com/a/~b/"
     assert url_filters.judge(pages.limit(0)).count() == 0
 
 
