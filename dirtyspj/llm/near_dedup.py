@@ -228,7 +228,8 @@ def _bags(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, size:
                 yield pa.RecordBatch.from_arrays([*(pa.array(h.view(np.int64)) for h in whole), pa.array(bags, pa.binary())], ["h1", "h2", "bag"])
 
     made = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col)).where("id is not null").mapInArrow(run, "h1 bigint, h2 bigint, bag binary")
-    return made.join(wanted.select("id", "h1", "h2"), ["h1", "h2"]).groupBy("id").agg(F.first("bag").alias("bag"))  # copies have the same bag
+    once = made.groupBy("h1", "h2").agg(F.first("bag").alias("bag"))  # copies have the same bag; dealt out as the join wants it
+    return once.join(wanted.select("id", "h1", "h2"), ["h1", "h2"]).select("id", "bag")
 
 
 def _unbag(bag: bytes) -> tuple[np.ndarray, np.ndarray]:
