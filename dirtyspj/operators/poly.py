@@ -55,23 +55,30 @@ def poly_join(left: DataFrame, right: DataFrame, left_attr: str, right_attr: str
     """(l, r) of the item pairs that may join, once each: block-block, block-object, object-block and object-object in one join.
 
     Sets meet in a hash join on their entries; two objects must also have the same value. With
-    ``exhaustive`` all pairs are tested by comparing strings, which is the deliberately dear baseline.
+    ``exhaustive`` all pairs with a block are tested by comparing strings, which is the deliberately dear baseline.
     """
+    if exhaustive:
+        kinds = lambda df: (df.where("kind = 'B'"), df.where("kind = 'O'"))
+        (lb, lo), (rb, ro) = kinds(left), kinds(right)
+        return _every_pair(lb, right, left_attr, right_attr).unionByName(_every_pair(lo, rb, left_attr, right_attr)).unionByName(poly_join(lo, ro, left_attr, right_attr))
     if f"set_{left_attr}" not in left.columns:
         one = left.select(_item().alias("l"), F.col(f"lo_{left_attr}").alias("a"), F.col(f"hi_{left_attr}").alias("b"))
         other = right.select(_item().alias("r"), F.col(f"lo_{right_attr}").alias("c"), F.col(f"hi_{right_attr}").alias("d"))
         return range_join(one, other, ("a", "b"), ("c", "d")).select("l", "r")
     one, other = left.select(_item().alias("l"), F.col(f"set_{left_attr}").alias("x")), right.select(_item().alias("r"), F.col(f"set_{right_attr}").alias("y"))
-    if exhaustive:
-        width = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-        one, other = (side.select(k, F.transform(v, lambda e: e["v"]).alias(v)) for side, k, v in ((one, "l", "x"), (other, "r", "y")))
-        return theta_join(one.repartition(width), other, F.arrays_overlap("x", "y")).select("l", "r")
     one, other = one.select("l", F.explode("x").alias("x")), other.select("r", F.explode("y").alias("y"))
     same = F.col("x.h") == F.col("y.h")
     exact = F.col("x.v").isNull() | F.col("y.v").isNull() | (F.col("x.v") == F.col("y.v"))
     return one.join(other, same & (exact | (F.col("l.kind") == "B") | (F.col("r.kind") == "B"))).select("l", "r").distinct()
 
 
+def _every_pair(left: DataFrame, right: DataFrame, left_attr: str, right_attr: str) -> DataFrame:
+    """(l, r) by a nested loop over all pairs, in time of the product of the sides."""
+    width = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    one, other = (side.select(_item().alias(k), F.transform(f"set_{a}", lambda e: e["v"]).alias(v)) for side, k, v, a in ((left, "l", "x", left_attr), (right, "r", "y", right_attr)))
+    return theta_join(one.repartition(width), other, F.arrays_overlap("x", "y")).select("l", "r")
+
+
 def potential_objects(rows: list[dict], merge: Callable[[list[dict]], dict]) -> list[dict]:
     """Every merge of a non-empty subset of a block; exponential, for tests of small blocks."""
     return [merge(list(some)) for k in range(1, len(rows) + 1) for some in combinations(rows, k)]

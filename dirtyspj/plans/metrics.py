@@ -5,14 +5,11 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
-
 from dirtyspj.operators.lineage import checkpointed
-from dirtyspj.operators.poly import poly_join
 from dirtyspj.plans.cost import CostBook
 from dirtyspj.plans.picking import PickPolicy
 from dirtyspj.plans.query import SPJQuery
-from dirtyspj.plans.strategies import QueryReport, Run, run
+from dirtyspj.plans.strategies import QueryReport, TimedRun, run
 
 
 @dataclass(frozen=True)
@@ -31,27 +28,15 @@ def counted_cost(report: QueryReport, prices: Prices, tests: str = "logical") ->
     return prices.resolve * sum(report.resolves.values()) + sum(per_kind[t["kind"]] * t[tests] for t in report.tests)
 
 
-class TimedRun(Run):
-    """A run whose joins are made kind by kind, each written out and timed."""
-
-    def _edges(self, left: DataFrame, right: DataFrame, attr: str, own: str, exhaustive: bool) -> DataFrame:
-        out = None
-        left, right = checkpointed(left), checkpointed(right)
-        for a in "BO":
-            for b in "BO":
-                one, other = left.where(f"kind = '{a}'"), right.where(f"kind = '{b}'")
-                phase = {"BB": "block-block", "OO": "object-object"}.get(a + b, "block-object")
-                made = self._timed(phase, lambda one=one, other=other: checkpointed(poly_join(one, other, attr, own, exhaustive)))
-                out = made if out is None else out.unionByName(made)
-        return out
-
-
-def time_breakdown(q: SPJQuery, policy: PickPolicy | None = None) -> dict[str, float]:
-    """Seconds of a lazy run: initialisation, resolution, the three kinds of joins, and iteration, which is the rest."""
+def time_breakdown(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None) -> dict[str, float]:
+    """Seconds of a lazy or clean-first run: initialisation, resolution, the three kinds of joins, and iteration, which is the rest."""
     began = time.perf_counter()
     state = TimedRun(q)
-    state.sketch_all()
-    state.rounds(policy or PickPolicy.rightmost())
+    if strategy == "clean_first":
+        state.clean_all(*state.sets)
+    else:
+        state.sketch_all()
+        state.rounds(policy or PickPolicy.rightmost())
     checkpointed(state.answers())
     total = time.perf_counter() - began
     parts = {k: state.phases.get(k, 0.0) for k in ("initialisation", "resolution", "block-block", "block-object", "object-object")}

@@ -34,7 +34,7 @@ from dirtyspj.operators.clean import clean, unclean
 from dirtyspj.operators.lineage import checkpointed, side_by_side
 from dirtyspj.operators.poly import ITEM, poly_join, poly_select
 from dirtyspj.operators.sketch import block_items, build_sketches, object_items, too_large
-from dirtyspj.plans.cost import CostBook
+from dirtyspj.plans.cost import CostBook, cost_evaluate, cost_tree_block, cost_tree_objects
 from dirtyspj.plans.picking import ALL_BLOCKS, PickPolicy
 from dirtyspj.plans.query import NULL_OPS, SPJQuery
 
@@ -246,6 +246,21 @@ class Run:
         return resolves, blocks, cleaned
 
 
+class TimedRun(Run):
+    """A run whose joins are made kind by kind, each written out and timed."""
+
+    def _edges(self, left: DataFrame, right: DataFrame, attr: str, own: str, exhaustive: bool) -> DataFrame:
+        out = None
+        left, right = checkpointed(left), checkpointed(right)
+        for a in "BO":
+            for b in "BO":
+                one, other = left.where(f"kind = '{a}'"), right.where(f"kind = '{b}'")
+                phase = {"BB": "block-block", "OO": "object-object"}.get(a + b, "block-object")
+                made = self._timed(phase, lambda one=one, other=other: checkpointed(poly_join(one, other, attr, own, exhaustive)))
+                out = made if out is None else out.unionByName(made)
+        return out
+
+
 def _select_pass(run: Run, alias: str) -> DataFrame:
     """Blocks of an alias that pass its selections."""
     return run.frontier(alias).where("kind = 'B'").select("block_id")
@@ -275,16 +290,16 @@ def sampling_phase(run: Run, f1: float = F1, f2: float = F2, seed: int = 7) -> C
         spent = time.perf_counter() - began
         pairs = run.sketches[o].join(run.done[o], "block_id", "left_semi").agg(F.sum(F.col("n") * (F.col("n") - 1) / 2)).first()[0] if run.done[o] is not None else 0
         book.resolve[o] = spent / pairs if pairs else 0.0
-    trial = Run(q, run.shared, count_tests=True)
+    trial = TimedRun(q, run.shared, count_tests=True)
     chosen = {o: checkpointed(b) for o, b in sampled_blocks(run, f2, seed + 1).items()}
     trial.sketches = {o: run.sketches[o].join(chosen[o], "block_id", "left_semi") for o in run.sets}
     trial.objects, trial.is_complete = run.objects, run.is_complete
-    began = time.perf_counter()
     top = checkpointed(trial.composites())
-    spent = time.perf_counter() - began
-    logical = {kind: sum(t["logical"] for t in trial.tests if t["kind"] in kinds) for kind, kinds in (("bb", ("BB",)), ("bo", ("BO", "OB")), ("oo", ("OO",)))}
-    each = spent / max(1, sum(logical.values()))
-    book.bb = book.bo = book.oo = each
+    for kind, phase, kinds in (("bb", "block-block", ("BB",)), ("bo", "block-object", ("BO", "OB")), ("oo", "object-object", ("OO",))):
+        made = sum(t["logical"] for t in trial.tests if t["kind"] in kinds)
+        setattr(book, kind, trial.phases.get(phase, 0.0) / made if made else 0.0)
+    known = [x for x in (book.bb, book.bo, book.oo) if x]
+    book.bb, book.bo, book.oo = (x or (min(known) if known else 0.0) for x in (book.bb, book.bo, book.oo))  # a kind that the sample never met
     for alias, _ in q.aliases:
         o = run.owner[alias]
         plain = Run(q, run.shared)
@@ -315,20 +330,36 @@ def _path(q: SPJQuery, alias: str) -> list[tuple[str, int]]:
         out.append(step)
 
 
-def decisions(run: Run, book: CostBook) -> dict[str, DataFrame]:
-    """(block_id, n, decision) of every sketch, by entity-set. Shared sets are decided for their first alias."""
+DECIDE_AT = ("scan", "select", "join")
+
+
+def decisions(run: Run, book: CostBook, at: str = "scan") -> dict[str, DataFrame]:
+    """(block_id, n, decision) of sketches, by entity-set. Shared sets are decided for their first alias.
+
+    at: where in the tree the decision stands: above the scans, for all sketches; above the selections, for
+    those that pass them; or above the joins, for those that a first round of tests leaves, in which case
+    the tests made so far are no longer a cost of evaluating.
+    """
     out = {}
+    top = checkpointed(run.marks(run.composites(), ALL_BLOCKS)) if at == "join" else None
     for o in run.sets:
-        alias = next(a for a, _ in run.q.aliases if run.owner[a] == o)
-        t_b, t_o = book.expected_tests(alias, _path(run.q, alias))
-        out[o] = run.sketches[o].select("block_id", "n", book.decision(o, F.col("n"), t_b, t_o).alias("decision"))
+        if run.is_complete[o]:
+            continue
+        mine = [a for a, _ in run.q.aliases if run.owner[a] == o]
+        t_b, t_o = book.expected_tests(mine[0], _path(run.q, mine[0]))
+        rows = run.sketches[o]
+        if at == "select":
+            rows = rows.join(reduce(DataFrame.unionByName, [_select_pass(run, a) for a in mine]).distinct(), "block_id", "left_semi")
+        if at == "join":
+            rows, t_b = rows.join(top.where((F.col("o") == o) & F.col("picked")).select("block_id").distinct(), "block_id", "left_semi"), 0.0
+        out[o] = rows.select("block_id", "n", book.decision(o, F.col("n"), t_b, t_o).alias("decision"))
     return out
 
 
-def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, waves: int = 1, eager: Iterable[str] = (), share_aliases: bool = True, count_tests: bool = False, book: CostBook | None = None, f1: float = F1, f2: float = F2, measure: bool = False) -> QueryReport:
+def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, waves: int = 1, eager: Iterable[str] = (), share_aliases: bool = True, count_tests: bool = False, book: CostBook | None = None, f1: float = F1, f2: float = F2, decide_at: str = "scan", measure: bool = False) -> QueryReport:
     """Answers the query; with ``measure`` also counts blocks and resolve calls."""
-    if strategy not in STRATEGIES:
-        raise ValueError(f"unknown strategy {strategy}")
+    if strategy not in STRATEGIES or decide_at not in DECIDE_AT:
+        raise ValueError(f"unknown strategy {strategy} or place {decide_at}")
     began, policy = time.perf_counter(), policy or PickPolicy.rightmost()
     state = Run(q, share_aliases, count_tests)
     report = QueryReport(None, strategy)
@@ -341,9 +372,8 @@ def run(q: SPJQuery, strategy: str = "lazy", policy: PickPolicy | None = None, w
                 state.clean(o, passing)
         if strategy == "adaptive":
             book = book or sampling_phase(state, f1, f2)
-            for o, rows in decisions(state, book).items():
-                if not state.is_complete[o]:
-                    state.clean(o, rows.where("decision = 'CLEAN'"))
+            for o, rows in decisions(state, book, decide_at).items():
+                state.clean(o, rows.where("decision = 'CLEAN'"))
         chosen = ALL_BLOCKS if strategy == "static" else policy
         for w in range(waves):
             part = (w, waves) if waves > 1 else None
@@ -390,8 +420,22 @@ def prune_report(q: SPJQuery) -> DataFrame:
     return reduce(DataFrame.unionByName, out)
 
 
-def explain_plan(q: SPJQuery, strategy: str) -> str:
-    """Our tree with its operators, then Spark's plan of the first composites."""
+def predicted_costs(run: Run, book: CostBook) -> list[tuple[str, int, float, float, float, float]]:
+    """(entity-set, blocks, cost of cleaning them all, of their objects' tests, of their sketches' tests, of evaluating them) at the book's prices."""
+    out = []
+    for o in run.sets:
+        if run.is_complete[o]:
+            continue
+        alias = next(a for a, _ in run.q.aliases if run.owner[a] == o)
+        t_b, t_o = book.expected_tests(alias, _path(run.q, alias))
+        blocks, pairs, n = run.sketches[o].agg(F.count("*"), F.sum(F.col("n") * (F.col("n") - 1) / 2), F.sum("n")).first()
+        clean, objects, block = book.unit(o) * (pairs or 0.0), cost_tree_objects(n or 0, t_b, t_o, book.bo, book.oo), blocks * cost_tree_block(t_b, t_o, book.bb, book.bo)
+        out.append((o, blocks, clean, objects, block, cost_evaluate(book.reach(o), clean, objects, block)))
+    return out
+
+
+def explain_plan(q: SPJQuery, strategy: str, book: CostBook | None = None) -> str:
+    """Our tree with its operators, predicted costs where prices are given, then Spark's plan of the first composites."""
     polymorphic = strategy in ("lazy", "static", "adaptive", "select_then_clean", "mixed")
     lines = [f"Project[{', '.join(name for name, _, _ in q.output)}]"]
     if polymorphic:
@@ -403,11 +447,12 @@ def explain_plan(q: SPJQuery, strategy: str) -> str:
         chain = ([f"{'Poly' if polymorphic else ''}Select[{tests}]"] if tests else []) + (["Decide"] if strategy == "adaptive" else []) + (["Clean"] if strategy == "clean_first" else []) + [f"Scan[{a}: {es.name}]"]
         lines.append("    " + " <- ".join(chain))
     state = Run(q)
-    for o in state.sets:
-        if strategy in ("dirty", "clean_first"):
-            state.clean_all(o, as_is=strategy == "dirty")
+    if strategy in ("dirty", "clean_first"):
+        state.clean_all(*state.sets, as_is=strategy == "dirty")
     if polymorphic:
         state.sketches = {o: build_sketches(es, state.attrs[o], state.modes[o]) for o, es in state.sets.items()}
+    if polymorphic and book is not None:
+        lines += [f"Costs[{o}: {n} blocks, clean now {clean + objects:.6g}, evaluate {evaluate:.6g}]" for o, n, clean, objects, _, evaluate in predicted_costs(state, book)]
     plan = state.composites()._jdf.queryExecution().explainString(q.aliases[0][1].df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
     return "\n".join(lines) + "\n" + plan
 

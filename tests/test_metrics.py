@@ -10,8 +10,10 @@ def test_counted_cost_and_breakdown(spark, sf_dir):
     dear, cheap = Prices(resolve=1.0, bb=0, bo=0, oo=0), Prices(resolve=0, bb=1.0, bo=1.0, oo=0)
     assert counted_cost(lazy, dear) == counted_cost(first, dear) == 99_000
     assert counted_cost(first, cheap) == 0 < counted_cost(lazy, cheap, "physical") <= counted_cost(lazy, cheap)
-    parts = time_breakdown(q)
-    assert parts["total"] > 0 and abs(parts["total"] - sum(v for k, v in parts.items() if k != "total")) < 1e-6
+    for strategy in ("lazy", "clean_first"):
+        parts = time_breakdown(q, strategy)
+        assert parts["total"] > 0 and abs(parts["total"] - sum(v for k, v in parts.items() if k != "total")) < 1e-6
+        assert (parts["block-block"] > 0) == (strategy == "lazy") and parts["object-object"] > 0
 
 
 def test_adaptive_goes_with_the_cheaper_strategy(spark, sf_dir):

@@ -1,6 +1,7 @@
 """All strategies give the clean-first answer; what they clean keeps the order that the method promises."""
 
 import random
+import re
 
 import pytest
 
@@ -108,3 +109,41 @@ def test_assert_equivalent_and_explain(spark, sf_dir):
 def test_sampled_adaptive_run_with_aliases_apart(spark, sf_dir):
     q = workloads.pair_query(spark, sf_dir, 32, "U1")
     assert rows(answer(q, "adaptive", share_aliases=False).drop("x_names")) == rows(answer(q, "clean_first").drop("x_names"))
+
+
+def test_decisions_follow_prices_at_every_place(spark):
+    from dirtyspj.plans.strategies import DECIDE_AT, Run, decisions
+
+    q = random_query(spark, 4)
+    want = rows(reference_answer(q))
+    sizes = {"X": 8, "Y": 8, "Z": 8}
+    for at in DECIDE_AT:
+        state = Run(q)
+        state.sketch_all()
+        picked = {}
+        for name, prices in (("dear blocks", {"bb": 5.0, "bo": 5.0, "oo": 1e-6}), ("dear resolves", {"bb": 1e-6, "bo": 1e-6, "oo": 1e-6})):
+            book = CostBook.fixed(1e-6 if name == "dear blocks" else 5.0, p=0.2, blocks=sizes, objects=sizes, **prices)
+            picked[name] = sum(d.where("decision = 'CLEAN' and n > 1").count() for d in decisions(state, book, at).values())
+        assert picked["dear resolves"] == 0 and (picked["dear blocks"] > 0 or at == "join")
+        assert rows(answer(q, "adaptive", book=book, decide_at=at)) == want
+
+
+def test_explained_costs(spark, sf_dir):
+    q = workloads.pair_query(spark, sf_dir, 32, "BKV")
+    text = explain_plan(q, "adaptive", CostBook.fixed(1e-3, bb=1e-4, bo=1e-5, oo=1e-6, blocks={"Cx": 16, "Cy": 16}))
+    assert re.search(r"Costs\[C: 16 blocks, clean now 1\.\d+, evaluate ", text)
+
+
+def test_overlapping_blocks_give_each_answer_once(spark):
+    from pyspark.sql import functions as F
+
+    calls = [(1, "p q", "x", 5), (2, "p q", "x", 7), (3, "q", "y", 9)]
+    es = small_set(spark, calls, "id int, block string, name string, v int", "id", {"name": AttrSpec("categorical", "UNION"), "v": AttrSpec("numeric", "MAX"), "id": AttrSpec("identifier", "UNION")}, exact_match("name"))
+    es = es.but(key=F.split("block", " "), overlapping=True)
+    q = SPJQuery().scan("X", es).where("X", "v", ">=", 6).project(("x", "X", "obj_id"), ("v", "X", "v"))
+    assert rows(answer(q, "lazy")) == rows(answer(q, "clean_first")) == [(1, 7), (3, 9)]
+
+
+def test_sampled_unit_costs_are_apart(spark, sf_dir):
+    got = run(workloads.pair_query(spark, sf_dir, 0, "U1"), "adaptive")
+    assert min(got.book.bb, got.book.bo, got.book.oo) > 0 and len({got.book.bb, got.book.bo, got.book.oo}) > 1
