@@ -11,7 +11,7 @@ from dirtyspj.functions.combine import combine
 from dirtyspj.functions.resolve import cosine_match, edit_match, exact_match, jaro_winkler, jaro_winkler_match, token_jaccard_match
 from dirtyspj.model import AttrSpec
 from dirtyspj.operators.clean import candidate_pairs, clean, match_edges, sorted_window_pairs, transitive_closure
-from dirtyspj.operators.components import components
+from dirtyspj.operators.components import components, more_components
 from dirtyspj.sources.recipes import small_set
 
 UNION = AttrSpec("categorical", "UNION")
@@ -51,6 +51,16 @@ def test_components_of_random_graphs(spark, seed):
     assert got == {x: r for x, r in root.items() if any(a != b and x in (a, b) for a, b in edges)}
 
 
+@pytest.mark.parametrize("seed", range(2))
+def test_further_edges(spark, seed):
+    rng = random.Random(seed)
+    edges = [(rng.randrange(80), rng.randrange(80)) for _ in range(50)]
+    frame = lambda some: spark.createDataFrame(some, "a long, b long")
+    whole = {r["id"]: r["root"] for r in components(frame(edges)).collect()}
+    got = more_components(components(frame(edges[:25])), frame(edges[25:]))
+    assert {r["id"]: r["root"] for r in got.collect()} == whole and got.count() == len(whole)
+
+
 def test_no_edges(spark):
     empty = spark.createDataFrame([], "a long, b long")
     assert components(empty).count() == 0
