@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 
 from dirtyspj.llm import textkernel as tk
 from dirtyspj.llm.shared import all_of, checkpointed, fresh, id_filter, maybe_in
-from dirtyspj.operators.components import components
+from dirtyspj.operators.components import components, more_components
 
 _U = np.uint64
 SHINGLE, THRESHOLD = 5, 0.8
@@ -277,20 +277,18 @@ def _classes(docs: DataFrame, threshold: float, size: int, bands: int, rows: int
     wanted = checkpointed(exact.join(ends, "id").select("id", F.col("best.id").alias("doc"), "h1", "h2"))
     bags = checkpointed(_bags(docs, wanted, id_col, text_col, size))
     nearest = pairs.groupBy("b").agg(F.min("a").alias("a"))
-    links = checkpointed(verified(nearest, bags, threshold).select("a", "b"))
-    roots = components(links)
+    roots = checkpointed(components(verified(nearest, bags, threshold).select("a", "b")))
     for c in "ab":  # pairs within a class need no look
         pairs = pairs.join(roots.select(F.col("id").alias(c), F.col("root").alias(f"root_{c}")), c, "left")
     rest = pairs.where("coalesce(root_a, a) <> coalesce(root_b, b)").select("a", "b")
     more = checkpointed(verified(rest, bags, threshold).select("a", "b"))
     if not more.isEmpty():
-        links = checkpointed(links.unionByName(more))
-        roots = components(links)
+        roots = more_components(roots, more)
     members = checkpointed(_open(led, roots))
     if not members.isEmpty():
         hidden = checkpointed(verified(checkpointed(hidden_pairs(members, bags, threshold)), bags, threshold).select("a", "b"))
         if not hidden.isEmpty():
-            roots = components(links.unionByName(hidden))
+            roots = more_components(roots, hidden)
     joined = checkpointed(exact.select("id", "best").join(roots, "id"))
     least = joined.groupBy("root").agg(F.min("best").alias("class"))
     named = exact.join(joined.select("id", "root").join(least, "root"), "id", "left").select("h1", "h2", F.coalesce("class", "best").alias("best"))
