@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from dirtyspj.functions.combine import LEGAL, CombineFn, merged_type
+from dirtyspj.operators.lineage import checkpointed
 
 #: A value's column from one side of a pair, by attribute.
 Side = Callable[[str], Column]
@@ -76,6 +77,8 @@ class EntitySet:
     sketch_cap: int = 100_000
     #: Duplicate pairs of a block that one task may close; larger blocks are closed in distributed rounds. None: any number.
     most_edges: int | None = 200_000
+    #: For a relation that is dear to derive: its blocks are written once to the checkpoint folder when they are first asked for.
+    keep: bool = False
     #: pairs, sorted_window or iterative_merge.
     dedup: str = "pairs"
     window: int = 5
@@ -105,6 +108,8 @@ class EntitySet:
                 self._blocked = self.df.select(*self.columns, F.explode(keys).alias("block_id"))
             else:
                 self._blocked = self.df.select(*self.columns, F.coalesce(self.key.cast("string"), alone).alias("block_id"))
+            if self.keep:
+                self._blocked = checkpointed(self._blocked)
         return self._blocked
 
     def largest_block(self) -> int:

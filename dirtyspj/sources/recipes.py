@@ -62,7 +62,7 @@ def products(spark: SparkSession, sf_dir: str, maximum: str = "MAX") -> EntitySe
         "c_id": AttrSpec("identifier", "UNION"), "source": AttrSpec("categorical", "UNION"), "c_name": AttrSpec("categorical", "UNION"), "m_id": AttrSpec("reference", "UNION"),
         "c_reviews": AttrSpec("numeric", maximum), "c_ratings": AttrSpec("numeric", maximum), "c_qty": AttrSpec("numeric", "ADD"), "c_type": AttrSpec("categorical", "EXEMPLAR"),
     }
-    return EntitySet("C", df, "c_id", attrs, edit_match("c_name", 12), _prefix(scale_prefix(_n_parts(spark, sf_dir))), "c_name")
+    return EntitySet("C", df, "c_id", attrs, edit_match("c_name", 12), _prefix(scale_prefix(_n_parts(spark, sf_dir))), "c_name", keep=True)
 
 
 def makers(spark: SparkSession, sf_dir: str) -> EntitySet:
