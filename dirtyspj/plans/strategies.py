@@ -62,6 +62,9 @@ class QueryReport:
 class Run:
     """The state of one query under way."""
 
+    #: Whether joins are written out as soon as they are made.
+    eager_joins = False
+
     def __init__(self, q: SPJQuery, share_aliases: bool = True, count_tests: bool = False):
         self.q, self.shared, self.count_tests = q.validate(), share_aliases, count_tests
         self.owner = {a: es.name if share_aliases else a for a, es in q.aliases}
@@ -196,12 +199,13 @@ class Run:
         """Cleans until no composite holds a sketch."""
         n, self.alive = 0, {}
         while not all(self.is_complete.values()):
-            found = self._timed("tree", lambda: checkpointed(self.composites(part)))
-            if found.where(self._dirty()).isEmpty():
-                self.finals.append(found)
-                break
-            marks = self._timed("tree", lambda: checkpointed(self.marks(found, policy)))
+            found = self.composites(part)
+            marks = self._timed("tree", lambda found=found: checkpointed(self.marks(found, policy)))
             todo = [r["o"] for r in marks.where("picked").select("o").distinct().collect()]
+            if not todo:  # every composite is of objects; those of the next line are all there will be
+                self.alive = {a: marks.where(F.col("alias") == a).select("block_id") for a, _ in self.q.aliases}
+                self.finals.append(found if self.eager_joins or self.count_tests else self.composites(part))
+                break
             self._clean_new({o: marks.where((F.col("o") == o) & F.col("picked")).select("block_id").distinct() for o in self.sets if o in todo})
             self.alive = {a: marks.where(F.col("alias") == a).select("block_id") for a, _ in self.q.aliases}
             n += 1
@@ -249,11 +253,16 @@ class Run:
 class TimedRun(Run):
     """A run whose joins are made kind by kind, each written out and timed."""
 
+    eager_joins = True
+
     def _edges(self, left: DataFrame, right: DataFrame, attr: str, own: str, exhaustive: bool) -> DataFrame:
         out = None
         left, right = checkpointed(left), checkpointed(right)
-        for a in "BO":
-            for b in "BO":
+        kinds = [sorted(r["kind"] for r in side.select("kind").distinct().collect()) for side in (left, right)]
+        if not all(kinds):
+            return poly_join(left, right, attr, own, exhaustive)
+        for a in kinds[0]:
+            for b in kinds[1]:
                 one, other = left.where(f"kind = '{a}'"), right.where(f"kind = '{b}'")
                 phase = {"BB": "block-block", "OO": "object-object"}.get(a + b, "block-object")
                 made = self._timed(phase, lambda one=one, other=other: checkpointed(poly_join(one, other, attr, own, exhaustive)))
