@@ -46,6 +46,11 @@ def uniform(id_col: Column, seed: int = SEED) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws(":", F.lit(str(seed)), id_col.cast("string"))), 1, 13), 16, 10).cast("double") / F.lit(float(1 << 52))
 
 
+def _ratio(x: Column, y: Column) -> Column:
+    """x / y, 0 where there is nothing to divide by, as in groups without a token."""
+    return F.when(y > 0, x / y).otherwise(F.lit(0.0))
+
+
 def _aimed(cells: DataFrame, margin: str, target) -> DataFrame:
     """cells with the share that each value of a marginal shall have."""
     over = Window.partitionBy(margin)
@@ -57,12 +62,12 @@ def _aimed(cells: DataFrame, margin: str, target) -> DataFrame:
         aim = F.pow("have", F.lit(float(target)))
     cells = cells.withColumn("aim", aim).withColumn("first", F.row_number().over(over.orderBy(*(F.col(m) for m in MARGINS))) == 1)
     total = F.sum(F.when(F.col("first"), F.col("aim"))).over(Window.partitionBy())
-    return cells.withColumn(f"to_{margin}", F.col("aim") / total).drop("have", "aim", "first")
+    return cells.withColumn(f"to_{margin}", _ratio(F.col("aim"), total)).drop("have", "aim", "first")
 
 
 def aimed(cells: DataFrame, targets: dict) -> DataFrame:
     """cells (source, lang, topic, tokens) with ``w``, their shares of all tokens, and the share that each value shall have."""
-    fitted = cells.withColumn("w", F.col("tokens") / F.sum("tokens").over(Window.partitionBy()))
+    fitted = cells.withColumn("w", _ratio(F.col("tokens"), F.sum("tokens").over(Window.partitionBy())))
     for margin in MARGINS:
         fitted = _aimed(fitted, margin, targets.get(margin, EXPONENT))
     return fitted
@@ -81,7 +86,7 @@ def rake(fitted: DataFrame, rounds: int = ROUNDS, tolerance: float = TOLERANCE)
     for _ in range(MOST_LOTS):
         for _ in range(rounds):
             for margin in MARGINS:
-                fitted = fitted.withColumn("w", F.col("w") * F.col(f"to_{margin}") / F.sum("w").over(Window.partitionBy(margin)))
+                fitted = fitted.withColumn("w", _ratio(F.col("w") * F.col(f"to_{margin}"), F.sum("w").over(Window.partitionBy(margin))))
         fitted = checkpointed(fitted)
         now = gap(fitted)
         if now <= tolerance or now > 0.9 * before:
