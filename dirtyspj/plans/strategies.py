@@ -25,7 +25,7 @@ from collections.abc import Iterable
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from dirtyspj.functions.predicates import Operand, compare, eq
@@ -136,14 +136,15 @@ class Run:
         sides = []
         if not self.is_complete[o]:
             sketches = self.sketches[o]
-            if self.done[o] is not None:
+            if self.done[o] is not None and alias not in self.alive:
                 sketches = sketches.join(self.done[o], "block_id", "left_anti")
             sides.append(block_items(es, sketches, attrs))
         if self.objects[o] is not None:
             sides.append(object_items(es, self.objects[o], attrs, modes))
-        if alias in self.alive:
-            sides = [s.join(self.alive[alias], "block_id", "left_semi") for s in sides]
         items = reduce(DataFrame.unionByName, sides)
+        if alias in self.alive:  # sketches of live blocks that are not cleaned, and objects of those that are
+            live = self.alive[alias].select(F.col("block_id").alias("__block"), "done")
+            items = items.join(live, (F.col("block_id") == F.col("__block")) & ((F.col("kind") == "O") == F.col("done")), "left_semi")
         if part is not None:
             items = items.where(F.pmod(F.xxhash64("block_id"), F.lit(part[1])) == part[0])
         return poly_select(items, es, [(s.attr, s.op, s.const) for s in self.q.selects if s.alias == alias], modes)
@@ -188,12 +189,13 @@ class Run:
         return reduce(lambda x, y: x | y, (F.col(f"it_{a}.kind") == "B" for a, _ in self.q.aliases))
 
     def marks(self, composites: DataFrame, policy: PickPolicy) -> DataFrame:
-        """(alias, o, block_id, picked) of the blocks in composites, and whether they are to be cleaned."""
+        """(alias, o, block_id, picked, done) of the blocks in composites: whether they are to be cleaned, and whether they are then clean."""
         names = [a for a, _ in self.q.aliases]
         chosen = composites.withColumn("__a", F.when(self._dirty(), policy.choose(names)))
         picked = lambda a: (F.col(f"it_{a}.kind") == "B") if policy is ALL_BLOCKS else F.coalesce(F.col("__a") == a, F.lit(False))
-        each = F.array(*(F.struct(F.lit(a).alias("alias"), F.lit(self.owner[a]).alias("o"), F.col(f"it_{a}.block_id").alias("block_id"), picked(a).alias("picked")) for a in names))
-        return chosen.select(F.explode(each).alias("x")).groupBy("x.alias", "x.o", "x.block_id").agg(F.max("x.picked").alias("picked"))
+        each = F.array(*(F.struct(F.lit(a).alias("alias"), F.lit(self.owner[a]).alias("o"), F.col(f"it_{a}.block_id").alias("block_id"), picked(a).alias("picked"), (F.col(f"it_{a}.kind") == "O").alias("clean")) for a in names))
+        found = chosen.select(F.explode(each).alias("x")).groupBy("x.alias", "x.o", "x.block_id").agg(F.max("x.picked").alias("picked"), F.max("x.clean").alias("clean"))
+        return found.withColumn("done", F.max(F.col("picked") | F.col("clean")).over(Window.partitionBy("o", "block_id"))).drop("clean")
 
     def rounds(self, policy: PickPolicy, part: tuple[int, int] | None = None) -> int:
         """Cleans until no composite holds a sketch."""
@@ -203,15 +205,18 @@ class Run:
             marks = self._timed("tree", lambda found=found: checkpointed(self.marks(found, policy)))
             todo = [r["o"] for r in marks.where("picked").select("o").distinct().collect()]
             if not todo:  # every composite is of objects; those of the next line are all there will be
-                self.alive = {a: marks.where(F.col("alias") == a).select("block_id") for a, _ in self.q.aliases}
+                self.alive = self._live(marks)
                 self.finals.append(found if self.eager_joins or self.count_tests else self.composites(part))
                 break
             self._clean_new({o: marks.where((F.col("o") == o) & F.col("picked")).select("block_id").distinct() for o in self.sets if o in todo})
-            self.alive = {a: marks.where(F.col("alias") == a).select("block_id") for a, _ in self.q.aliases}
+            self.alive = self._live(marks)
             n += 1
         self.alive = {}
         return n
 
+    def _live(self, marks: DataFrame) -> dict[str, DataFrame]:
+        return {a: marks.where(F.col("alias") == a).select("block_id", "done") for a, _ in self.q.aliases}
+
     def answers(self) -> DataFrame:
         """Composites of objects with the query's columns."""
         found = reduce(DataFrame.unionByName, self.finals) if self.finals else self.composites().where(~self._dirty())
