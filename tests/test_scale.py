@@ -3,8 +3,13 @@
 import random
 
 import duckdb
+from pyspark.sql import functions as F
 
-from dirtyspj.functions.resolve import jaro_winkler
+from dirtyspj.functions.resolve import jaro_winkler, token_jaccard_match
+from dirtyspj.model import AttrSpec
+from dirtyspj.operators.clean import candidate_pairs, clean, closure_edges, match_edges, resolved, transitive_closure
+from dirtyspj.operators.wordjoin import joins_by_words
+from dirtyspj.sources.recipes import small_set
 
 
 def test_jaro_winkler_is_that_of_the_sql():
@@ -21,3 +26,29 @@ def test_jaro_winkler_is_that_of_the_sql():
     con.execute("CREATE TABLE p (a VARCHAR, b VARCHAR)")
     con.executemany("INSERT INTO p VALUES (?, ?)", pairs)
     assert [(a, b, jaro_winkler(a, b)) for a, b, _ in con.execute("SELECT a, b, 0 FROM p").fetchall()] == con.execute("SELECT a, b, jaro_winkler_similarity(a, b) FROM p").fetchall()
+
+
+def test_alike_words_meet_without_all_pairs(spark):
+    rng = random.Random(5)
+    base = [[rng.choice("abcdefghijklmnopqrstuvwxyz") * rng.randint(1, 3) for _ in range(rng.randint(1, 30))] for _ in range(40)]
+    texts = [" ".join(w) for w in base]
+    for w in base:
+        for _ in range(3):
+            near = list(w)
+            near[rng.randrange(len(near))] = rng.choice(["zzzz", w[0], ""])
+            texts.append(" ".join(near))
+    texts += ["", "", " ", "a b", "b  a", "b a b", None, None]
+    rows = [(k, "xy"[k % 2], t) for k, t in enumerate(texts)]
+    es = small_set(spark, rows, "id int, block string, t string", "id", {"id": AttrSpec("identifier", "UNION"), "t": AttrSpec("categorical", "UNION")}, token_jaccard_match("t", 0.8))
+    plain = resolved(es, candidate_pairs(es.blocked(), "id", ["t"]))
+    edges = lambda df: sorted((r["block_id"], r["a"], r["b"]) for r in df.collect())
+    roots = lambda df: sorted(map(tuple, transitive_closure(df).select("block_id", "id", "cluster_id").collect()))
+    assert joins_by_words(es) and len(edges(plain)) >= 100
+    assert edges(match_edges(es)) == edges(plain)
+    assert roots(closure_edges(es)) == roots(plain) == roots(match_edges(es))
+
+
+def test_copies_make_few_edges(spark):
+    rows = [(k, "x", "the same words" if k % 2 else "words same the the") for k in range(300)]
+    es = small_set(spark, rows, "id int, block string, t string", "id", {"id": AttrSpec("identifier", "UNION"), "t": AttrSpec("categorical", "UNION")}, token_jaccard_match("t", 0.8))
+    assert closure_edges(es).count() == 299 and {r["members"] for r in clean(es).select(F.size("members").alias("members")).collect()} == {300}
