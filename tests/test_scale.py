@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from dirtyspj.functions.resolve import jaro_winkler, token_jaccard_match
 from dirtyspj.model import AttrSpec
+from dirtyspj.operators import joins
 from dirtyspj.operators.clean import candidate_pairs, clean, closure_edges, match_edges, resolved, transitive_closure
 from dirtyspj.operators.wordjoin import joins_by_words
 from dirtyspj.sources.recipes import small_set
@@ -52,3 +53,13 @@ def test_copies_make_few_edges(spark):
     rows = [(k, "x", "the same words" if k % 2 else "words same the the") for k in range(300)]
     es = small_set(spark, rows, "id int, block string, t string", "id", {"id": AttrSpec("identifier", "UNION"), "t": AttrSpec("categorical", "UNION")}, token_jaccard_match("t", 0.8))
     assert closure_edges(es).count() == 299 and {r["members"] for r in clean(es).select(F.size("members").alias("members")).collect()} == {300}
+
+
+def test_a_packed_side_is_not_broadcast(spark, tmp_path):
+    spark.range(200_000).selectExpr("id div 1000 as id", "'always the same' as v").coalesce(1).write.parquet(str(tmp_path / "packed"))
+    packed, left = spark.read.parquet(str(tmp_path / "packed")), spark.range(10)
+    limit = 1 << 20
+    assert joins.plan_bytes(packed) < limit < joins.row_bytes(packed)
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan(joins.broadcast_join(left, packed, "id", limit=limit))
+    assert "BroadcastHashJoin" in plan(joins.broadcast_join(left, packed, "id"))
