@@ -5,11 +5,16 @@ import random
 import duckdb
 from pyspark.sql import functions as F
 
+from dirtyspj import workloads
 from dirtyspj.functions.resolve import jaro_winkler, token_jaccard_match
 from dirtyspj.model import AttrSpec
 from dirtyspj.operators import joins
 from dirtyspj.operators.clean import candidate_pairs, clean, closure_edges, match_edges, resolved, transitive_closure
+from dirtyspj.operators.poly import poly_join
+from dirtyspj.operators.sketch import block_items, build_sketches, object_items
 from dirtyspj.operators.wordjoin import joins_by_words
+from dirtyspj.plans.strategies import Run
+from dirtyspj.sources import recipes
 from dirtyspj.sources.recipes import small_set
 
 
@@ -63,3 +68,15 @@ def test_a_packed_side_is_not_broadcast(spark, tmp_path):
     plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" not in plan(joins.broadcast_join(left, packed, "id", limit=limit))
     assert "BroadcastHashJoin" in plan(joins.broadcast_join(left, packed, "id"))
+
+
+def test_plain_strings_meet_in_hash_joins(spark, sf_dir):
+    q = workloads.pair_query(spark, sf_dir, 0, "U2")
+    state = Run(q)
+    state.sketch_all()
+    plan = state.composites()._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    m = recipes.makers(spark, sf_dir)
+    items = block_items(m, build_sketches(m, ["m_country"], {"m_country": "U2"}), ["m_country"]).unionByName(object_items(m, clean(m), ["m_country"]))
+    met = lambda **how: sorted((r["l"]["kind"], r["l"]["ref"], r["r"]["kind"], r["r"]["ref"]) for r in poly_join(items, items, "m_country", "m_country", **how).collect())
+    assert met(plain=True) == met(exhaustive=True)
