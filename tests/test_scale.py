@@ -80,3 +80,12 @@ def test_plain_strings_meet_in_hash_joins(spark, sf_dir):
     items = block_items(m, build_sketches(m, ["m_country"], {"m_country": "U2"}), ["m_country"]).unionByName(object_items(m, clean(m), ["m_country"]))
     met = lambda **how: sorted((r["l"]["kind"], r["l"]["ref"], r["r"]["kind"], r["r"]["ref"]) for r in poly_join(items, items, "m_country", "m_country", **how).collect())
     assert met(plain=True) == met(exhaustive=True)
+
+
+def test_one_bin_is_dealt_to_many_tasks(spark):
+    left = spark.range(4000).selectExpr("id as i", "0 as a", "cast(id % 7 as int) as b")
+    right = spark.range(50).selectExpr("id as j", "cast(id % 9 as int) as c", "9 as d")
+    got = joins.range_join(left, right, ("a", "b"), ("c", "d"), width=100.0)
+    assert got.count() == sum(1 for i in range(4000) for j in range(50) if j % 9 <= i % 7)
+    tasks = got.withColumn("task", F.spark_partition_id()).groupBy("task").count().collect()
+    assert len(tasks) > 1
