@@ -3,6 +3,8 @@
 import random
 
 import duckdb
+import pytest
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
 from dirtyspj import workloads
@@ -89,3 +91,9 @@ def test_one_bin_is_dealt_to_many_tasks(spark):
     assert got.count() == sum(1 for i in range(4000) for j in range(50) if j % 9 <= i % 7)
     tasks = got.withColumn("task", F.spark_partition_id()).groupBy("task").count().collect()
     assert len(tasks) > 1
+
+
+@pytest.mark.parametrize("name", ["cost_model", "factor_directions", "q1_fig2"])
+def test_reads_given_tables(spark, tmp_path, name):
+    with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
+        workloads.queries()[name](spark, str(tmp_path))
