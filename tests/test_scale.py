@@ -1,6 +1,7 @@
 """What larger tables showed: results that differ only there, and plans that must not grow with the square of the input."""
 
 import random
+import re
 
 import duckdb
 import pytest
@@ -93,6 +94,25 @@ def test_one_bin_is_dealt_to_many_tasks(spark):
     assert len(tasks) > 1
 
 
+def test_one_bin_is_not_sent_to_each_cell(spark):
+    left = spark.range(4000).selectExpr("id as i", "cast(id % 50 * 2 as int) as a", "cast(id % 50 * 2 as int) as b")
+    right = spark.range(4000).selectExpr("id as j", "cast(if(id < 3, id, id % 50) * 2 + if(id < 3, 0, 1) as int) as c", "cast(id % 50 * 2 + if(id < 3, 0, 1) as int) as d")
+    got = joins.range_join(left, right, ("a", "b"), ("c", "d"), width=100.0, cell=16)
+    assert sorted((r["i"], r["j"]) for r in got.collect()) == [(i, i % 50) for i in range(4000) if i % 50 < 3]
+    plan = got._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    sent = re.findall(r"ShuffleQueryStage.*?rowCount=([\d.E+]+)", plan)
+    assert sent and max(map(float, sent)) <= 16 * 4000
+
+
+@pytest.mark.parametrize(("width", "cell", "cells"), [(None, 512, 16), (0.9, 1, 1), (4.0, 2, 16), (300.0, 1, 16), (300.0, 5, 3)])
+def test_each_overlap_is_made_once(spark, width, cell, cells):
+    rng = random.Random(11)
+    make = lambda k: [(i, a, a + rng.choice([0.0, 1.0, 3.0, 25.0]) * rng.choice([1, 1, 1, rng.random()])) for i, a in enumerate(float(rng.randint(-30, 30)) for _ in range(k))] + [(900, None, 3.0), (901, 5.0, None), (902, 9.0, -9.0), (903, 0.0, 0.0), (904, 0.0, 0.0)]
+    left, right = make(120), make(70)
+    got = joins.range_join(spark.createDataFrame(left, "i int, a double, b double"), spark.createDataFrame(right, "j int, c double, d double"), ("a", "b"), ("c", "d"), width, cell=cell, cells=cells)
+    assert sorted((r["i"], r["j"]) for r in got.collect()) == sorted((i, j) for i, a, b in left for j, c, d in right if None not in (a, b, c, d) and a <= d and c <= b)
+
+
 @pytest.mark.parametrize("name", ["cost_model", "factor_directions", "q1_fig2"])
 def test_reads_given_tables(spark, tmp_path, name):
     with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
